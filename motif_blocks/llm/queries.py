@@ -5,8 +5,11 @@ from __future__ import annotations
 from importlib import import_module
 
 MODULES = (
+    "op2_packing",
     "op3_sharding",
+    "op4_decontamination",
     "op5_token_counts",
+    "op6_quality",
     "op9_warc",
 )
 
