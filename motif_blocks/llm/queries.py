@@ -5,6 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 MODULES = (
+    "op7_language_model",
     "op1_nn_descent",
     "op8_jaccard_join",
     "op10_suffix_dedup",
