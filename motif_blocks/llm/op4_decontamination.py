@@ -123,15 +123,20 @@ class Matcher:
         return out
 
 
-def contaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """A row per document and item with a passage within the budget: distance and the passage's words."""
+def _blocks(items: DataFrame, block_bytes: int) -> Iterator[list[tuple[int, str]]]:
+    """The test items with text, in blocks of about the given size."""
     chosen = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).filter(F.length("text") > 0)
     size = chosen.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
     blocks = -(-size // block_bytes) or 1
+    for b in range(blocks):
+        yield [(r.item_id, r.text) for r in chosen.filter(F.pmod(F.xxhash64("text"), F.lit(blocks)) == b).collect()]
+
+
+def contaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """A row per document and item with a passage within the budget: distance and the passage's words."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     results = []
-    for b in range(blocks):
-        own = [(r.item_id, r.text) for r in chosen.filter(F.pmod(F.xxhash64("text"), F.lit(blocks)) == b).collect()]
+    for own in _blocks(items, block_bytes):
 
         def find(batches: Iterator[pa.RecordBatch], own=own) -> Iterator[pa.RecordBatch]:
             matcher = Matcher(own, budget)
@@ -147,6 +152,21 @@ def contaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, bloc
     return out
 
 
+def decontaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """``docs`` without the rows that ``contaminated`` finds, in one pass for each block of items and without a join."""
+    schema = docs.schema
+    at = docs.columns.index("text")
+    for own in _blocks(items, block_bytes):
+
+        def keep(batches: Iterator[pa.RecordBatch], own=own) -> Iterator[pa.RecordBatch]:
+            matcher = Matcher(own, budget)
+            for batch in batches:
+                yield batch.filter(pa.array([not matcher.matches(t) for t in batch.column(at).to_pylist()], pa.bool_()))
+
+        docs = docs.mapInArrow(keep, schema)
+    return docs
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 

@@ -264,8 +264,8 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
 def one_of_each(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """The rows of ``docs`` whose doc_id names their component; repeated rows of it stay once, rows without id stay."""
     keep = linked(docs, size, percent).filter("doc_id = component_id").select("doc_id").distinct()
-    named = docs.join(keep, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return named.union(docs.filter("doc_id is null"))
+    named = docs.join(keep, "doc_id", "left_semi").withColumn("__text", F.xxhash64("text")).dropDuplicates(["doc_id", "__text"])
+    return named.select(*docs.columns).union(docs.filter("doc_id is null"))
 
 
 def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
