@@ -12,7 +12,7 @@ where this can hold:
    identifiers of the positions one length further, and the refined identifiers serve for the next,
    twice as long refinement, until a bucket stands for LENGTH bytes. Windows in buckets with two places are repeated.
 4. Anchors with very many places are salted into groups of bounded size; one window of each bucket of such a group meets
-   those of the other groups by a hash of the window.
+   those of the other groups by a hash of the window, packed into as many parts as the anchor has groups.
 
 Texts that are equal as a whole are one class: it is searched once, and removed as a whole where it is long enough.
 
@@ -123,7 +123,7 @@ def _keyed(docs: DataFrame) -> DataFrame:
 
 
 CONTEXT = "anchor long, salt int, salts int, k1 long, k2 int, lo long, starts int, context binary"
-FOUND = "k1 long, k2 int, lo long, hi long, seal long, own boolean"
+FOUND = "k1 long, k2 int, lo long, hi long, anchor long, part int, pack binary"
 
 
 def _emit_anchors(length: int, q: int):
@@ -196,32 +196,31 @@ def _search(length: int, q: int):
         starts = np.array([r[6] for r in rows])
         bucket, size = repeated([r[7] for r in rows], starts, length, q)
         again, out, at = size >= 2, [], 0
+        packs: dict[tuple, list[list]] = {}
         sent: set = set()
-        for (_, salt, salts, k1, k2, lo, n, context), a in zip(rows, np.concatenate([[0], np.cumsum(starts)])[:-1], strict=True):
+        for (anchor, salt, salts, k1, k2, lo, n, context), a in zip(rows, np.concatenate([[0], np.cumsum(starts)])[:-1], strict=True):
             flags = again[a : a + n]
-            out += [(k1, k2, lo + int(x), lo + int(y) - 1 + length, None, True) for x, y in _runs(flags)]
-            if salts > 1:  # meet the other groups of this anchor
+            out += [(k1, k2, lo + int(x), lo + int(y) - 1 + length, None, None, None) for x, y in _runs(flags)]
+            if salts > 1:  # meet the other groups of this anchor, in as many parts as there are groups
                 for i in range(n):
                     if not flags[i] or (b := int(bucket[a + i])) not in sent:
                         if flags[i]:
                             sent.add(b)
                         seal = int.from_bytes(hashlib.blake2b(context[i : i + length], digest_size=8).digest(), "little", signed=True)
-                        out.append((k1, k2, lo + i, lo + i + length, seal, not flags[i]))
+                        packs.setdefault((anchor, salt, seal % salts), []).append((seal, not flags[i], k1, k2, lo + i))
             at += n
+        out += [(None, None, None, None, anchor, part, np.array(got, np.int64).tobytes()) for (anchor, _, part), got in packs.items()]
         return out
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.bool_()]
-        names = [x.split()[0] for x in FOUND.split(", ")]
-
         def send(found: list[tuple]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found, strict=True) if found else [[]] * 6, types, strict=True)], names)
+            return _found(found)
 
         held, size, done = [], 0, []
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if row[7] is None:
-                    done.append((row[3], row[4], row[5], row[6], None, True))
+                    done.append((row[3], row[4], row[5], row[6], None, None, None))
                     continue
                 if size > CHUNK_BYTES and (held[-1][0], held[-1][1]) != (row[0], row[1]):
                     yield send(done + chunk(held))
@@ -234,6 +233,35 @@ def _search(length: int, q: int):
     return run
 
 
+def _found(rows: list[tuple]) -> pa.RecordBatch:
+    types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 7, types, strict=True)], [x.split()[0] for x in FOUND.split(", ")])
+
+
+def _meet(length: int):
+    """Windows that are single in their own group, but not among all groups of the anchor."""
+
+    def settle(blobs: list[bytes]) -> list[tuple]:
+        seal, own, k1, k2, lo = np.concatenate([np.frombuffer(b, np.int64).reshape(-1, 5) for b in blobs]).T
+        _, inverse, n = np.unique(seal, return_inverse=True, return_counts=True)
+        return [(int(k1[i]), int(k2[i]), int(lo[i]), int(lo[i]) + length, None, None, None) for i in np.flatnonzero((own == 1) & (n[inverse] > 1))]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, blobs = None, []
+        for batch in batches:
+            out = []
+            for anchor, part, pack in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if now != (anchor, part):
+                    out += settle(blobs) if blobs else []
+                    now, blobs = (anchor, part), []
+                blobs.append(pack)
+            yield _found(out)
+        if blobs:
+            yield _found(settle(blobs))
+
+    return run
+
+
 def spans(docs: DataFrame, length: int = LENGTH, group: int = GROUP) -> DataFrame:
     """(k1, k2, spans): for each class of equal texts, the byte ranges that are repeated, in order."""
     q = length // 4
@@ -252,10 +280,10 @@ def spans(docs: DataFrame, length: int = LENGTH, group: int = GROUP) -> DataFram
     contexts = bodies.join(chosen, ["k1", "k2", "first"]).select("__text", "k1", "k2", "kept").mapInArrow(_emit_contexts(length, q), CONTEXT)
     dealt = contexts.repartition("anchor", "salt").sortWithinPartitions("anchor", "salt")
     seen, _ = materialize(dealt.mapInArrow(_search(length, q), FOUND), "op10-found")
-    meet = seen.filter("seal is not null").groupBy("seal").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    across = seen.filter("seal is not null and own").join(meet, "seal").select("k1", "k2", "lo", "hi")
+    parts = seen.filter("pack is not null").select("anchor", "part", "pack").repartition("anchor", "part").sortWithinPartitions("anchor", "part")
+    across = parts.mapInArrow(_meet(length), FOUND).select("k1", "k2", "lo", "hi")
     whole = classes.filter("copies > 1").select("k1", "k2", F.lit(0).cast("long").alias("lo"), F.lit((1 << 62)).alias("hi"))
-    rows = seen.filter("seal is null").select("k1", "k2", "lo", "hi").union(across).union(whole)
+    rows = seen.filter("pack is null").select("k1", "k2", "lo", "hi").union(across).union(whole)
     return rows.groupBy("k1", "k2").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("spans"))
 
 
