@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .plans.pattern import Pattern, parse
+from .plans.pattern import parse
 from .plans.symmetry import precedences
 from .sources.graphs import SQL
 
@@ -16,9 +16,9 @@ r AS (SELECT id, deg, row_number() OVER (ORDER BY deg, id) AS rk FROM g),
 x AS (SELECT p.rk AS s, q.rk AS d FROM a JOIN r p ON a.s = p.id JOIN r q ON a.d = q.id)"""
 
 
-def edge_order(p: Pattern) -> list[tuple[int, int]]:
+def edge_order(edges) -> list[tuple[int, int]]:
     """Pattern edges so that each after the first has an end seen before, those between two seen ends first."""
-    left, seen, out = list(p.edges), set(), []
+    left, seen, out = list(edges), set(), []
     while left:
         e = min(left, key=lambda e: (-len(seen & set(e)), e))
         left.remove(e)
@@ -27,40 +27,48 @@ def edge_order(p: Pattern) -> list[tuple[int, int]]:
     return out
 
 
-def matches_from(p: Pattern, prec=None) -> str:
-    """FROM and WHERE of all matches, with the column of each vertex by ``vertex_columns``."""
-    prec = precedences(p) if prec is None else prec
+def joined(edges, prec, x: str = "x", extra: str = "") -> tuple[str, dict[int, str]]:
+    """FROM and WHERE of all matches of ``edges``, and the column of each vertex; ``extra``: a column that all arcs must share."""
+    present = {frozenset(e) for e in edges}
     at: dict[int, str] = {}
-    text, seen_pairs = "", set()
-    for k, (a, b) in enumerate(edge_order(p)):
-        on = []
+    tables, where, done = [], [], set()
+    for k, (a, b) in enumerate(edge_order(edges)):
+        on = [f"t{k}.{extra} = t0.{extra}"] if extra and k else []
         for v, c in ((a, f"t{k}.s"), (b, f"t{k}.d")):
             if v in at:
                 on.append(f"{at[v]} = {c}")
             else:
                 at[v] = c
-        done = [(x, y) for x in at for y in at if x < y and (x, y) not in seen_pairs]
-        seen_pairs |= set(done)
-        for x, y in done:
-            if (x, y) in prec:
-                on.append(f"{at[x]} < {at[y]}")
-            elif (y, x) in prec:
-                on.append(f"{at[y]} < {at[x]}")
-            elif not p.adjacent(x, y):
-                on.append(f"{at[x]} <> {at[y]}")
-        text += f" FROM x t{k}" + (f" WHERE {' AND '.join(on)}" if on and len(p.edges) == 1 else "") if not k else f" JOIN x t{k} ON {' AND '.join([*first, *on])}"
-        first = on if not k else []
-    return text, at
+        for u in sorted(at):
+            for v in sorted(at):
+                if u < v and (u, v) not in done:
+                    done.add((u, v))
+                    if (u, v) in prec:
+                        on.append(f"{at[u]} < {at[v]}")
+                    elif (v, u) in prec:
+                        on.append(f"{at[v]} < {at[u]}")
+                    elif frozenset((u, v)) not in present:
+                        on.append(f"{at[u]} <> {at[v]}")
+        if k:
+            tables.append(f" JOIN {x} t{k} ON {' AND '.join(on)}")
+        else:
+            tables.append(f" FROM {x} t0")
+            where = on
+    return "".join(tables) + (f" WHERE {' AND '.join(where)}" if where else ""), at
+
+
+def count_of(edges, prec) -> str:
+    return f"SELECT count(*){joined(edges, prec)[0]}"
 
 
 def count_sql(pattern: str, graph: str, alias: str = "n") -> str:
-    text, _ = matches_from(parse(pattern))
-    return f"{ranked_arcs(graph)} SELECT count(*) AS {alias}{text}"
+    p = parse(pattern)
+    return f"{ranked_arcs(graph)} SELECT count(*) AS {alias}{joined(p.edges, precedences(p))[0]}"
 
 
 def match_sql(pattern: str, graph: str) -> str:
     p = parse(pattern)
-    text, at = matches_from(p)
+    text, at = joined(p.edges, precedences(p))
     names = "".join(f" JOIN r r{v} ON r{v}.rk = {at[v]}" for v in p.vertices)
     head, _, where = text.partition(" WHERE ")
     return f"{ranked_arcs(graph)} SELECT {', '.join(f'r{v}.id AS u{v}' for v in p.vertices)}{head}{names}{' WHERE ' + where if where else ''}"

@@ -3,13 +3,18 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import oracle
-from .operators import engine
+from . import apps, estimate, oracle
+from .baselines import joins, searches
+from .operators import blocks, budget, engine, frontier, growth, held, large_degree, order, slices
 from .operators.order import Store, store
+from .plans.pattern import parse
 from .plans.plan import prepare
+from .plans.symmetry import precedences
 from .sources import graphs
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -55,3 +60,384 @@ add_count("count_path4_G9", "path4", "G9")
 for _key, _opts in (("nogroup", {"group": False}), ("worstorder", {"pick": "worst"}), ("norules", {"rules": ()}), ("rule1", {"rules": ("inside",)}), ("rule2", {"rules": ("dense",)}), ("anycover", {"connected": False})):
     add_count(f"ablate_{_key}_house_G6", "house", "G6", **_opts)
     add_count(f"ablate_{_key}_square_G6", "square", "G6", **_opts)
+
+# the engines on the same answers
+
+PER_BLOCK = 64
+Q = {"q1": "triangle", "q2": "square", "q3": "chordal", "q4": "clique4", "q5": "house"}
+
+
+def add(key: str, query, sql: str | None = None) -> None:
+    QUERIES[key] = query
+    if sql is not None:
+        ORACLES[key] = sql
+
+
+def _rows_of(df: DataFrame) -> DataFrame:
+    return df.agg(F.count(F.lit(1)).alias("n"))
+
+
+def _ranked(spark: SparkSession, d: str, g: str) -> tuple[DataFrame, DataFrame]:
+    """(edges between ranks, ranks) of a graph."""
+    e = graphs.edges(spark, d, g)
+    ranks = order.rank_vertices(e)
+    return order.relabel(e, ranks), ranks
+
+
+def _rank_store(spark: SparkSession, d: str, g: str) -> Store:
+    return Store(_ranked(spark, d, g)[0].toDF("s", "d"))
+
+
+def _block(c, per: int = PER_BLOCK):
+    return F.floor((c - 1) / per).cast("long")
+
+
+BASES = {
+    "bfs": joins.bfs_expand,
+    "wedge": joins.wedge_join,
+    "wedgemerge": lambda p, st: joins.wedge_join(p, st, hint="merge"),
+    "wedgehash": lambda p, st: joins.wedge_join(p, st, hint="shuffle_hash"),
+    "oneround": joins.one_round,
+    "edges": joins.edge_join,
+    "brute": joins.brute_force,
+}
+for _q in ("q1", "q4"):
+    for _name, _fn in BASES.items():
+        _g = "G6" if _name == "brute" and _q == "q4" else "G1"
+        add(f"base_{_name}_{_q}_{_g}", lambda spark, d, _q=_q, _fn=_fn, _g=_g: _rows_of(_fn(parse(Q[_q]), graph(spark, d, _g))), oracle.count_sql(Q[_q], _g))
+for _q in ("q2", "q3", "q5"):
+    for _name in ("bfs", "wedge", "oneround", "edges"):
+        add(f"base_{_name}_{_q}_G6", lambda spark, d, _q=_q, _fn=BASES[_name]: _rows_of(_fn(parse(Q[_q]), graph(spark, d, "G6"))), oracle.count_sql(Q[_q], "G6"))
+
+
+def dfs(q: str, frames: int = 4):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return searches.fixed_order_dfs(parse(Q[q]), _ranked(spark, d, "G6")[0], PER_BLOCK, frames).agg(F.coalesce(F.sum("matches"), F.lit(0)).cast("long").alias("n"))
+
+    return run
+
+
+for _q in ("q1", "q4"):
+    add(f"base_dfs_{_q}_G6", dfs(_q), oracle.count_sql(Q[_q], "G6"))
+
+
+def exttri(split: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e, ranks = _ranked(spark, d, "G1")
+        n_blocks = -(-ranks.count() // PER_BLOCK)
+        rows, _ = searches.external_triangles(Store(e.toDF("s", "d")), n_blocks, _block, max(3, n_blocks // 5), split)
+        return rows.agg(F.count(F.lit(1)).alias("n"), F.count_if("resident").alias("inside"))
+
+    return run
+
+
+for _split in ("equal", "front_heavy"):
+    _total = f"greatest(3, (SELECT (count(*) + {PER_BLOCK - 1}) // {PER_BLOCK} FROM r) // 5)"
+    _first = f"greatest(1, {_total} - least(2, greatest(1, {_total} - 1)))"
+    _text, _at = oracle.joined(parse("triangle").edges, {(1, 2), (1, 3), (2, 3)})
+    add(f"base_exttri_{_split}_G1", exttri(_split), f"{oracle.ranked_arcs('G1')}, f AS (SELECT {_first} AS f) SELECT count(*) AS n, count(*) FILTER (WHERE (({_at[1]} - 1) // {PER_BLOCK}) // f = (({_at[2]} - 1) // {PER_BLOCK}) // f) AS inside" + _text.replace(" WHERE ", " CROSS JOIN f WHERE "))
+
+# slices: resident and crossing matches, loop and declaration, all settings
+
+for _p, _g, _per in (("triangle", "G1", 8), ("house", "G6", 8), ("square", "G6", 16), ("clique4", "G1", 40)):
+    def _both(spark, d, _p=_p, _g=_g, _per=_per):
+        plan, st = prepare(_p), _rank_store(spark, d, _g)
+        return held.with_slices(plan, st, lambda c: _block(c, _per)).agg(F.count_if("resident").alias("resident"), F.count_if(~F.col("resident")).alias("crossing"))
+
+    _plan = prepare(_p)
+    _selects = []
+    for _c in _plan.classes:
+        for _s in _c.sequences:
+            _pairs = [(_s[i - 1], _s[j - 1]) for i, j in _c.topology]
+            _total = {(_s[i], _s[j]) for i in range(len(_s)) for j in range(i + 1, len(_s))}
+            _t, _a = oracle.joined(_pairs, _total)
+            _same = " AND ".join(f"({_a[v]} - 1) // {_per} = ({_a[_s[_plan.order[0] - 1]]} - 1) // {_per}" for v in _s)
+            _selects.append(f"SELECT {_same} AS res{_t}")
+    add(f"slices_{_p}_{_g}", _both, f"{oracle.ranked_arcs(_g)} SELECT count(*) FILTER (WHERE res) AS resident, count(*) FILTER (WHERE NOT res) AS crossing FROM ({' UNION ALL '.join(_selects)})")
+    add(f"core_{_p}_{_g}", lambda spark, d, _p=_p, _g=_g: _rows_of(engine.core_matches(prepare(_p), graph(spark, d, _g))), f"{oracle.ranked_arcs(_g)} SELECT count(*) AS n FROM ({' UNION ALL '.join(_selects)})")
+
+
+def looped(pattern: str, g: str, per: int, share: int):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e, ranks = _ranked(spark, d, g)
+        n_blocks = -(-ranks.count() // per)
+        cut = slices.ranges(n_blocks, max(1, n_blocks * share // 100))
+        return _rows_of(held.looped(prepare(pattern), Store(e.toDF("s", "d")), cut, lambda c: _block(c, per)))
+
+    return run
+
+
+for _p, _g in (("triangle", "G3"), ("square", "G6"), ("house", "G6")):
+    add(f"loop_{_p}_{_g}_b25", looped(_p, _g, 16, 25), oracle.count_sql(_p, _g))
+
+
+def rounds_query(pattern: str, g: str, cap: int):
+    return lambda spark, d: large_degree.rounds(parse(pattern), graph(spark, d, g).up, cap).agg(F.count(F.lit(1)).alias("n"))
+
+
+for _p, _g, _cap in (("triangle", "G1", 4), ("clique4", "G6", 2), ("square", "G6", 2), ("star4", "G9", 1), ("path4", "G9", 1)):
+    add(f"rounds_{_p}_{_g}", rounds_query(_p, _g, _cap), oracle.count_sql(_p, _g))
+
+
+def growth_query(pattern: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e = graphs.edges(spark, d, "G1")
+        late = (F.col("u") % 20 == 19) | (F.col("v") % 20 == 19)
+        return engine.count(prepare(pattern), growth.appended_store(e.filter(~late), e.filter(late)))
+
+    return run
+
+
+def growth_new(pattern: str):
+    """Matches that the appended edges add, found from them alone."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e = graphs.edges(spark, d, "G1")
+        late = (F.col("u") % 20 == 19) | (F.col("v") % 20 == 19)
+        st = e.select(F.col("u").alias("s"), F.col("v").alias("d"), F.when(late, 1).otherwise(0).alias("batch"))
+        return _rows_of(growth.new_matches(parse(pattern), st, "batch", 0))
+
+    return run
+
+
+for _q in ("q1", "q4"):
+    add(f"growth_{_q}_G1", growth_query(Q[_q]), oracle.count_sql(Q[_q], "G1"))
+    _old = oracle.ranked_arcs("G1").replace(f"WITH e AS ({graphs.SQL['G1']})", f"WITH e AS (SELECT * FROM ({graphs.SQL['G1']}) WHERE u % 20 <> 19 AND v % 20 <> 19)")
+    add(f"growth_new_{_q}_G1", growth_new(Q[_q]), f"SELECT ({oracle.count_sql(Q[_q], 'G1')}) - ({_old} SELECT count(*) AS n{oracle.joined(parse(Q[_q]).edges, precedences(parse(Q[_q])))[0]}) AS n")
+
+# storage
+
+add("rank_G1", lambda spark, d: order.rank_vertices(graphs.edges(spark, d, "G1")).select("id", "deg", "rank"), f"{oracle.ranked_arcs('G1')} SELECT id, deg, rk AS rank FROM r")
+add("relabel_G1", lambda spark, d: _ranked(spark, d, "G1")[0], f"{oracle.ranked_arcs('G1')} SELECT s AS u, d AS v FROM x WHERE s < d")
+add("orient_G1", lambda spark, d: order.orient(graphs.edges(spark, d, "G1"), order.rank_vertices(graphs.edges(spark, d, "G1"))), f"{oracle.ranked_arcs('G1')} SELECT s, d FROM x WHERE s < d")
+
+
+def packed(spark: SparkSession, d: str, cap: int = 8, target: int = 128) -> DataFrame:
+    return blocks.pack(blocks.split_long(blocks.adjacency(_ranked(spark, d, "G1")[0]), cap), target)
+
+
+_pieces = f"{oracle.ranked_arcs('G1')}, n AS (SELECT s AS vid, d, row_number() OVER (PARTITION BY s ORDER BY d) - 1 AS i FROM x), p AS (SELECT vid, i // 8 AS piece, count(*) AS c, sum(d) AS total FROM n GROUP BY 1, 2), b AS (SELECT *, (sum(c + 1) OVER (ORDER BY vid, piece) - c - 1) // 128 AS block FROM p)"
+add("blocks_G1", lambda spark, d: packed(spark, d).select("block", "vid", F.col("piece").cast("long").alias("piece"), F.size("nbrs").cast("long").alias("entries"), F.aggregate("nbrs", F.lit(0).cast("long"), lambda a, x: a + x).alias("total")), f"{_pieces} SELECT CAST(block AS BIGINT) AS block, vid, CAST(piece AS BIGINT) AS piece, c AS entries, CAST(total AS BIGINT) AS total FROM b")
+add("blocks_monotone_G1", lambda spark, d: blocks.check_monotone(packed(spark, d)).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(0 AS BIGINT) AS n")
+add("block_graph_G1", lambda spark, d: blocks.block_graph(_ranked(spark, d, "G1")[0], _block), f"{oracle.ranked_arcs('G1')} SELECT DISTINCT (s - 1) // {PER_BLOCK} AS b1, (d - 1) // {PER_BLOCK} AS b2 FROM x WHERE s < d")
+
+
+def tuples(pattern: str, g: str, per: int):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return _rows_of(held.block_tuples(prepare(pattern), blocks.block_graph(_ranked(spark, d, g)[0], lambda c: _block(c, per))))
+
+    return run
+
+
+_bg = "{arcs}, bg AS (SELECT DISTINCT (s - 1) // {per} AS b1, (d - 1) // {per} AS b2 FROM x WHERE s < d)"
+for _p, _g, _per in (("triangle", "G1", 64), ("clique4", "G6", 16)):
+    _k = len(prepare(_p).core)
+    _sql = _bg.format(arcs=oracle.ranked_arcs(_g), per=_per)
+    _sql += " SELECT count(*) AS n FROM (SELECT DISTINCT b1, b2 FROM bg)" if _k == 2 else " SELECT count(*) AS n FROM (SELECT DISTINCT p.b1, p.b2, q.b2 FROM bg p JOIN bg q ON p.b2 = q.b1 JOIN bg z ON z.b1 = p.b1 AND z.b2 = q.b2)"
+    add(f"block_tuples_{_p}_{_g}", tuples(_p, _g, _per), _sql)
+
+
+def frontier_query(pattern: str, g: str, merged: bool):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        st = _rank_store(spark, d, g)
+        f = frontier.walk(prepare(pattern), st.vertices, st.arcs)
+        return frontier.merge(f).groupBy("level").agg(F.count(F.lit(1)).alias("candidates")) if merged else f.groupBy("class", "level").agg(F.count(F.lit(1)).alias("candidates"))
+
+    return run
+
+
+_f = []
+_house = prepare("house")
+for _k, _c in enumerate(_house.classes):
+    _names: dict[int, str] = {}
+    for _level, _pos, _parent in _house.forest(_k):
+        if _parent is None:
+            _names[_level] = "(SELECT DISTINCT s AS v FROM x)"
+        else:
+            _cmp = ">" if _house.order[_parent - 1] < _pos else "<"
+            _names[_level] = f"(SELECT DISTINCT x.d AS v FROM x JOIN {_names[_parent]} f{_level} ON x.s = f{_level}.v WHERE x.d {_cmp} x.s)"
+        _f.append(f"SELECT {_k + 1} AS class, {_level} AS level, v FROM {_names[_level]} z{_k}{_level}")
+_f = " UNION ALL ".join(_f)
+add("frontier_house_G6", frontier_query("house", "G6", False), f"{oracle.ranked_arcs('G6')} SELECT class, level, count(*) AS candidates FROM ({_f}) GROUP BY class, level")
+add("frontier_merged_house_G6", frontier_query("house", "G6", True), f"{oracle.ranked_arcs('G6')} SELECT level, count(DISTINCT v) AS candidates FROM ({_f}) GROUP BY level")
+
+# measures
+
+
+def blockreads(q: str, percent: int):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e, ranks = _ranked(spark, d, "G1")
+        n_blocks = -(-ranks.count() // PER_BLOCK)
+        plan = prepare(Q[q])
+        share = budget.split(max(len(plan.core) + 1, n_blocks * percent // 100), len(plan.core))
+        return held.read_counts(plan, e, [(lambda c, s=s: F.floor(_block(c) / s).cast("long")) for s in share], _block).orderBy("level")
+
+    return run
+
+
+def blockreads_sql(q: str, percent: int) -> str:
+    k = len(prepare(Q[q]).core)
+    total = f"greatest({k + 1}, (SELECT (count(*) + {PER_BLOCK - 1}) // {PER_BLOCK} FROM r) * {percent} // 100)"
+    last = f"least(2, greatest(1, t - {k - 1}))"
+    rest = f"greatest({k - 1}, t - {last})"
+    mid = f"greatest(1, {rest} // 3 // {max(1, k - 2)})"
+    share = [rest, last] if k == 2 else [f"greatest(1, {rest} - {mid} * {k - 2})", mid, last]
+    head = f"{oracle.ranked_arcs('G1')}, t AS (SELECT {total} AS t), sh AS (SELECT {', '.join(f'{s} AS s{i + 1}' for i, s in enumerate(share))} FROM t), n AS (SELECT DISTINCT s AS v, (s - 1) // {PER_BLOCK} AS b FROM x)"
+    head += ", h1 AS (SELECT v, b // s1 AS p1 FROM n, sh), f2 AS (SELECT DISTINCT x.d AS v, p1, (x.d - 1) // 64 AS b FROM h1 JOIN x ON x.s = h1.v)"
+    rows = ["SELECT 1 AS level, count(DISTINCT b) AS reads FROM n", "SELECT 2, count(*) FROM (SELECT DISTINCT p1, b FROM f2, sh WHERE b // s1 <> p1)"]
+    if k == 3:
+        head += ", f3 AS (SELECT DISTINCT x.d AS v, p1, f2.b // s2 AS p2, (x.d - 1) // 64 AS b FROM f2 JOIN x ON x.s = f2.v, sh)"
+        rows.append("SELECT 3, count(*) FROM (SELECT DISTINCT p1, p2, b FROM f3, sh WHERE b // s1 <> p1 AND b // s2 <> p2)")
+    return f"{head} SELECT * FROM ({' UNION ALL '.join(rows)}) z"
+
+
+for _q in ("q1", "q4"):
+    for _pc in (5, 10, 15, 20, 25):
+        add(f"blockreads_{_q}_G1_b{_pc}", blockreads(_q, _pc), blockreads_sql(_q, _pc))
+
+
+def partials(engine_name: str, q: str, g: str = "G1"):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        p, st = parse(Q[q]), graph(spark, d, g)
+        steps = joins.bfs_levels(p, st) if engine_name == "bfs" else joins.wedge_steps(p, st)
+        return reduce(DataFrame.unionByName, (df.agg(F.count(F.lit(1)).alias("rows")).select(F.lit(engine_name).alias("engine"), F.lit(q).alias("pattern"), F.lit(k).alias("step"), "rows") for k, df in enumerate(steps, 1)))
+
+    return run
+
+
+def partials_sql(engine_name: str, q: str, g: str = "G1") -> str:
+    p = parse(Q[q])
+    prec, parts = precedences(p), []
+    if engine_name == "bfs":
+        seq = joins.expansion_order(p)
+        prefixes = [[e for e in p.edges if set(e) <= set(seq[:k])] for k in range(1, p.n + 1)]
+    else:
+        units = joins.cherry_plan(p)
+        prefixes = [[e for u in units[:k] for e in u] for k in range(1, len(units) + 1)]
+    for k, es in enumerate(prefixes, 1):
+        parts.append(f"SELECT '{engine_name}' AS engine, '{q}' AS pattern, {k} AS step, ({oracle.count_of(es, prec) if es else 'SELECT count(*) FROM r'}) AS rows")
+    return f"{oracle.ranked_arcs(g)} {' UNION ALL '.join(parts)}"
+
+
+for _e in ("bfs", "wedge"):
+    for _q in ("q1", "q4"):
+        add(f"partials_{_e}_{_q}_G1", partials(_e, _q), partials_sql(_e, _q))
+    for _q in ("q2", "q5"):
+        add(f"partials_{_e}_{_q}_G6", partials(_e, _q, "G6"), partials_sql(_e, _q, "G6"))
+
+
+def estimates(q: str, g: str = "G1"):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        p = parse(Q[q])
+        mom = estimate.moments(graphs.edges(spark, d, g)).first().asDict()
+        grown = estimate.expansion(mom, p)
+        flat = estimate.uniform_steps(mom["n"], mom["m"], p, joins.cherry_plan(p))
+        rows = [("expansion", k, round(v)) for k, v in enumerate(grown, 1)] + [("uniform", k, round(v)) for k, v in enumerate(flat, 1)]
+        return spark.createDataFrame(rows, "model string, step int, rows long")
+
+    return run
+
+
+def estimates_sql(q: str, g: str = "G1") -> str:
+    p = parse(Q[q])
+    placed, terms, expr = {1}, [], ""
+    for v in p.vertices:
+        open_ = len(p.neighbours[v] - placed) if v in placed else 0
+        if open_:
+            expr = f"s{open_}" if not expr else f"{expr} * s{open_ + 1} / s1"
+            placed |= p.neighbours[v]
+            terms.append(("expansion", expr))
+    edges: set = set()
+    for u in joins.cherry_plan(p):
+        edges |= set(u)
+        k = len({v for e in edges for v in e})
+        terms.append(("uniform", "1.0 * " + " * ".join(f"(n - {i})" for i in range(k)) + f" * pow(s1 / (n * (n - 1.0)), {len(edges)})"))
+    steps: dict[str, int] = {}
+    rows = []
+    for model, t in terms:
+        steps[model] = steps.get(model, 0) + 1
+        rows.append(f"SELECT '{model}' AS model, {steps[model]} AS step, CAST(round({t}) AS BIGINT) AS rows FROM m")
+    sums = ", ".join(f"CAST(sum(CAST({' * '.join(['CAST(deg AS HUGEINT)'] * j)} AS HUGEINT)) AS DOUBLE) AS s{j}" for j in range(1, 5))
+    return f"{oracle.ranked_arcs(g)}, m AS (SELECT CAST(count(*) AS DOUBLE) AS n, {sums} FROM g) {' UNION ALL '.join(rows)}"
+
+
+for _q in Q:
+    add(f"estimates_{_q}_G1", estimates(_q), estimates_sql(_q))
+
+
+def replication(buckets: int):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        st = graph(spark, d, "G6")
+        return reduce(DataFrame.unionByName, (joins.replicated(parse(Q[q]), st, buckets).agg(F.count(F.lit(1)).alias("rows")).select(F.lit(q).alias("pattern"), "rows") for q in Q))
+
+    return run
+
+
+add("replication_G6_b2", replication(2), f"{oracle.ranked_arcs('G6')} {' UNION ALL '.join(f'SELECT {chr(39)}{q}{chr(39)} AS pattern, count(*) * {len(parse(p).edges) * 2 ** (parse(p).n - 2)} AS rows FROM x' for q, p in Q.items())}")
+
+
+def prep_rows(name: str, **opts):
+    plan = prepare(name, **opts)
+    return [(plan.pattern.name, ",".join(f"{a}<{b}" for a, b in sorted(plan.precedences)), ",".join(map(str, plan.core)), len(plan.classes), sum(len(c.sequences) for c in plan.classes), plan.cartesian_steps)]
+
+
+# fixed values: the plans of the experiment patterns, worked out by hand
+WORKED = {
+    "q1": "'triangle', '1<2,1<3,2<3', '1,2', 1, 1, 0",
+    "q2": "'square', '1<2,1<3,1<4,2<4', '1,2,4', 1, 1, 0",
+    "q3": "'chordal', '1<3,2<4', '1,3', 1, 1, 0",
+    "q4": "'clique4', '1<2,1<3,1<4,2<3,2<4,3<4', '1,2,3', 1, 1, 0",
+    "q5": "'house', '1<2', '1,2,3', 2, 3, 0",
+}
+_prep = "pattern string, precedences string, core string, classes int, orderings int, cartesian_steps int"
+for _q, _v in WORKED.items():
+    add(f"prep_{_q}", lambda spark, d, _q=_q: spark.createDataFrame(prep_rows(Q[_q]), _prep), f"SELECT * FROM (VALUES ({_v})) t(pattern, precedences, core, classes, orderings, cartesian_steps)")
+add("prep_example", lambda spark, d: spark.createDataFrame(prep_rows("1-2,2-3,1-5,2-5,1-4,3-4", precedences={(2, 1)}, core=(1, 2, 3)), _prep).drop("pattern"), "SELECT * FROM (VALUES ('2<1', '1,2,3', 2, 3, 0)) t(precedences, core, classes, orderings, cartesian_steps)")
+
+# applications
+
+_tri = oracle.joined(parse("triangle").edges, {(1, 2), (1, 3), (2, 3)})
+_t = f"tri AS (SELECT {_tri[1][1]} AS a, {_tri[1][2]} AS b, {_tri[1][3]} AS c{_tri[0]})"
+_vs = "vs AS (SELECT v, count(*) AS n FROM (SELECT a AS v FROM tri UNION ALL SELECT b FROM tri UNION ALL SELECT c FROM tri) GROUP BY v)"
+_local = "lc AS (SELECT r.id, r.deg, coalesce(vs.n, 0) AS n, CASE WHEN r.deg > 1 THEN round(coalesce(vs.n, 0) / (r.deg * (r.deg - 1) / 2.0), 6) ELSE 0.0 END AS coefficient FROM r LEFT JOIN vs ON vs.v = r.rk)"
+_es = "es AS (SELECT v1, v2, count(*) AS n FROM (SELECT a AS v1, b AS v2 FROM tri UNION ALL SELECT b, c FROM tri UNION ALL SELECT a, c FROM tri) GROUP BY 1, 2)"
+
+
+SMALL = ["cherry", "triangle", "path4", "star4", "square", "tailed", "chordal", "clique4"]
+
+
+def _counts(g: str, head: bool = True) -> str:
+    return (oracle.ranked_arcs(g) + " " if head else "") + " UNION ALL ".join(f"SELECT '{p}' AS pattern, ({oracle.count_of(parse(p).edges, precedences(parse(p)))}) AS n" for p in SMALL)
+
+
+add("freq_G6", lambda spark, d: apps.frequencies(graph(spark, d, "G6"), SMALL), _counts("G6"))
+add("freq_G3", lambda spark, d: apps.frequencies(graph(spark, d, "G3"), SMALL), _counts("G3"))
+add("support_vertex_G1", lambda spark, d: apps.support(graph(spark, d, "G1")), f"{oracle.ranked_arcs('G1')}, {_t}, {_vs} SELECT r.id, vs.n FROM vs JOIN r ON r.rk = vs.v")
+add("support_edge_G1", lambda spark, d: apps.support(graph(spark, d, "G1"), "edge"), f"{oracle.ranked_arcs('G1')}, {_t}, {_es} SELECT least(p.id, q.id) AS u, greatest(p.id, q.id) AS v, n FROM es JOIN r p ON p.rk = v1 JOIN r q ON q.rk = v2")
+add("truss3_G1", lambda spark, d: apps.truss(graphs.edges(spark, d, "G1"), 3), f"{oracle.ranked_arcs('G1')}, {_t}, {_es} SELECT least(p.id, q.id) AS u, greatest(p.id, q.id) AS v FROM es JOIN r p ON p.rk = v1 JOIN r q ON q.rk = v2")
+add("clustering_local_G1", lambda spark, d: apps.clustering_local(graphs.edges(spark, d, "G1")), f"{oracle.ranked_arcs('G1')}, {_t}, {_vs}, {_local} SELECT * FROM lc")
+add("clustering_global_G1", lambda spark, d: apps.clustering_global(graphs.edges(spark, d, "G1")), f"{oracle.ranked_arcs('G1')}, {_t}, {_vs}, {_local} SELECT CAST(sum(n) / 3 AS BIGINT) AS triangles, CAST(sum(deg * (deg - 1) / 2) AS BIGINT) AS cherries, round(sum(n) / sum(deg * (deg - 1) / 2.0), 6) AS transitivity, round(avg(coefficient), 4) AS average FROM lc")
+add("induced4_G6", lambda spark, d: apps.induced4(apps.frequencies(graph(spark, d, "G6"), SMALL)), f"""{oracle.ranked_arcs('G6')}, c AS ({_counts('G6', False)}), w AS (SELECT {', '.join(f"max(n) FILTER (WHERE pattern = '{p}') AS {p}" for p in SMALL)} FROM c),
+i1 AS (SELECT *, clique4 AS k4, chordal - 6 * clique4 AS kd FROM w), i2 AS (SELECT *, square - kd - 3 * k4 AS sq, tailed - 4 * kd - 12 * k4 AS tt FROM i1),
+i3 AS (SELECT *, path4 - 4 * sq - 2 * tt - 6 * kd - 12 * k4 AS p4, star4 - tt - 2 * kd - 4 * k4 AS s4 FROM i2)
+SELECT 'clique4' AS pattern, k4 AS n FROM i3 UNION ALL SELECT 'chordal', kd FROM i3 UNION ALL SELECT 'square', sq FROM i3 UNION ALL SELECT 'tailed', tt FROM i3 UNION ALL SELECT 'path4', p4 FROM i3 UNION ALL SELECT 'star4', s4 FROM i3""")
+def _kernel_part(g: str, tag: str) -> str:
+    inner = oracle.ranked_arcs(g) + " " + " UNION ALL ".join(f"SELECT '{p}' AS pattern, ({oracle.count_of(parse(p).edges, precedences(parse(p)))}) AS n" for p in SMALL)
+    return f"(SELECT * FROM ({inner})) {tag}"
+
+
+add("kernel_G3_G6", lambda spark, d: apps.graphlet_kernel(graph(spark, d, "G3"), graph(spark, d, "G6")), f"SELECT round(sum(CAST(a.n AS DOUBLE) * b.n) / sqrt(sum(CAST(a.n AS DOUBLE) * a.n) * sum(CAST(b.n AS DOUBLE) * b.n)), 6) AS kernel FROM {_kernel_part('G3', 'a')} JOIN {_kernel_part('G6', 'b')} USING (pattern)")
+
+
+def yearly(spark: SparkSession, d: str) -> DataFrame:
+    o = graphs.orders_of(spark, d, None).select(F.col("o_orderkey").alias("l_orderkey"), F.year("o_orderdate").cast("long").alias("period"))
+    lines = graphs.table(spark, d, "lineitem").select("l_orderkey", "l_partkey").join(o, "l_orderkey")
+    sets = lines.groupBy("period", "l_orderkey").agg(F.sort_array(F.collect_set("l_partkey")).alias("m"))
+    return sets.select("period", F.explode("m").alias("u"), "m").select("period", "u", F.explode(F.filter("m", lambda x: x > F.col("u"))).alias("v")).distinct()
+
+
+add("evolution_triangles_G1_by_year", lambda spark, d: apps.evolution(yearly(spark, d)), "WITH t AS (SELECT year(o_orderdate) AS y, l_orderkey AS o, l_partkey AS p FROM lineitem JOIN orders ON l_orderkey = o_orderkey), e AS (SELECT DISTINCT a.y, a.p AS u, b.p AS v FROM t a JOIN t b ON a.o = b.o AND a.p < b.p) SELECT CAST(a.y AS BIGINT) AS period, count(*) AS n FROM e a JOIN e b ON a.y = b.y AND a.v = b.u JOIN e c ON c.y = a.y AND c.u = a.u AND c.v = b.v GROUP BY a.y")
+add("rewired_degrees_G6", lambda spark, d: order.degrees(apps.rewire(graphs.edges(spark, d, "G6"), 5)), f"{oracle.ranked_arcs('G6')} SELECT id, deg FROM g")
+add("labels_G6", lambda spark, d: apps.label_propagation(graphs.edges(spark, d, "G6"), 2), f"""WITH e AS ({graphs.SQL['G6']}), a AS (SELECT u AS id, v AS o FROM e UNION ALL SELECT v, u FROM e),
+l1 AS (SELECT id, label FROM (SELECT id, o AS label, row_number() OVER (PARTITION BY id ORDER BY count(*) DESC, o) AS k FROM a GROUP BY id, o) WHERE k = 1),
+l2 AS (SELECT id, label FROM (SELECT a.id, l1.label, row_number() OVER (PARTITION BY a.id ORDER BY count(*) DESC, l1.label) AS k FROM a JOIN l1 ON l1.id = a.o GROUP BY a.id, l1.label) WHERE k = 1) SELECT * FROM l2""")
