@@ -4,8 +4,8 @@ Documents are sets of word shingles, compared by 64-bit hashes. Two documents li
 similarity reaches the threshold; the result is the class of each document under links.
 
 1. Documents with equal sets form one row of all that follows.
-2. Similar documents are partitioned into groups: min-hash bands name for each document a few leaders, and it joins those
-   that it links with (checked on the sets themselves). Groups hold documents that are already connected, and
+2. Similar documents are partitioned into groups: min-hash bands name some leaders each for their documents, which join those
+   that they link with (checked on the sets themselves). Groups hold documents that are already connected, and
    are cut to at most ``GROUP`` members.
 3. The matrix has a row for each token and group in which some member's prefix holds the token. A prefix holds a
    document's rarest shingles, as many as it can miss and one more; the order comes from a counting sketch of
@@ -39,6 +39,7 @@ PERCENT = 80
 GROUP = 64
 QUERIES_A_TASK = 256
 BANDS, BAND_ROWS = 5, 2
+LEADERS = 4  # of each band, so that a document that misses one leader of its copies meets others
 NO_ID = -(1 << 62)
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _ODD = 0x9E3779B97F4A7C15
@@ -224,7 +225,8 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
 
     # groups: leaders of min-hash bands, checked
     banded = classes.select("cid", "n", F.explode("bands").alias("band"))
-    lead = banded.groupBy("band").agg(F.min(F.struct("cid", "n")).alias("lead"), F.count(F.lit(1)).alias("k")).filter("k > 1").select("band", F.col("lead.cid").alias("grp"), F.col("lead.n").alias("m"))
+    leaders = [F.min(F.struct(F.xxhash64("cid", F.lit(r)).alias("h"), "cid", "n")).alias(f"l{r}") for r in range(LEADERS)]
+    lead = banded.groupBy("band").agg(F.count(F.lit(1)).alias("k"), *leaders).filter("k > 1").select("band", F.explode(F.array_distinct(F.array(*(f"l{r}" for r in range(LEADERS))))).alias("lead")).select("band", F.col("lead.cid").alias("grp"), F.col("lead.n").alias("m"))
     posed = banded.join(lead, "band").filter(F.col("cid") != F.col("grp")).filter(100 * F.least("n", "m") >= percent * F.greatest("n", "m")).select("grp", "cid").distinct()
     first, _ = materialize(_links(posed.select("grp", F.col("grp").alias("cid")).distinct(), posed, classes, docs, size, percent), "op8-links")
     part1, _ = materialize(components(first), "op8-parts")
