@@ -15,3 +15,21 @@ def local_session(cores: int = 8, partitions: int = 8, memory: str = "12g") -> S
         SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", str(partitions)).config("spark.driver.memory", memory)
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
+
+
+_own: list[str] = []
+
+
+def scratch(spark: SparkSession, tag: str) -> str:
+    """A fresh path in the folder all share (spark.checkpoint.dir), or in a temporary one in local mode."""
+    import tempfile
+    import uuid
+
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        if not _own:
+            _own.append(tempfile.mkdtemp(prefix="motif_"))
+        root = f"file://{_own[0]}"
+    return f"{root.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
