@@ -65,7 +65,7 @@ def parallelism(spark: SparkSession) -> int:
 
 
 def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
-    """(node, component_id) for every node of ``edges(a, b)``; component_id is the smallest node reachable.
+    """(node, component_id) for every node of ``edges(a, b)`` with an edge to another; component_id is the smallest node reachable.
 
     Alternates the two star contractions: each node hands its larger neighbours to its smallest
     one, then its smaller ones. Every round is written to the shared folder; nothing but a
@@ -99,4 +99,4 @@ def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
         seen = now
     else:
         raise RuntimeError("components did not settle")
-    return cur.select(F.col("hi").alias("node"), F.col("lo").alias("component_id"))
+    return cur.select(F.col("hi").alias("node"), F.col("lo").alias("component_id")).union(cur.select("lo", "lo").distinct())
