@@ -8,6 +8,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+BATCH_ROWS = 1000  # whole texts travel to Python workers in batches of so many rows
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _own_root: list[str] = []
 
@@ -56,6 +57,13 @@ def materialize(df: DataFrame, tag: str, partition_by: list[str] | None = None)
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Keep Arrow batches of whole texts small, in workers and beside the heap. A setting of the session, free to change at run time."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(name)) > BATCH_ROWS or int(spark.conf.get(name)) <= 0:
+        spark.conf.set(name, BATCH_ROWS)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -31,13 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, table
+from .common import materialize, small_batches, table
 
 LENGTH = 400
 Q = 100  # LENGTH is four q-grams
 GROUP = 4096  # places of an anchor that meet in one group
 SEGMENT = 1 << 22
-CHUNK_BYTES = 3 << 20
+CHUNK_BYTES = 1 << 20
 _POSITION = np.uint64((1 << 24) - 1)
 _odd = 0x9E3779B97F4A7C15  # fixed value: odd multiplier of the rolling hash
 _table = np.random.default_rng(20240229).integers(1, 2**63, 256, dtype=np.uint64)
@@ -264,6 +264,7 @@ def _meet(length: int):
 
 def spans(docs: DataFrame, length: int = LENGTH, group: int = GROUP) -> DataFrame:
     """(k1, k2, spans): for each class of equal texts, the byte ranges that are repeated, in order."""
+    small_batches(docs.sparkSession)
     q = length // 4
     if length % 4:
         raise ValueError("the length must be a multiple of four")

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe_text
-from .common import materialize, table
+from .common import materialize, small_batches, table
 
 CAPACITY = 1024
 PIECE = 256  # leftovers are cut to this
@@ -140,6 +140,7 @@ def tokenised(docs: DataFrame, vocab: str, capacity: int = CAPACITY, piece: int
             row += len(n)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, pa.int64()), pa.array(n, pa.int64()), pa.array(whole, pa.list_(pa.int64())), pa.array(lengths, pa.list_(pa.int32())), pa.array(crcs, pa.list_(pa.int64()))], [x.split()[0] for x in TOKENS.split(", ")])
 
+    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(encode, TOKENS)
 
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import small_batches, table
 
 BUDGET = 0.2  # errors allowed, as a share of an item's words
 BLOCK_BYTES = 8 << 20  # test-item text that one automaton holds
@@ -134,6 +134,7 @@ def _blocks(items: DataFrame, block_bytes: int) -> Iterator[list[tuple[int, str]
 
 def contaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """A row per document and item with a passage within the budget: distance and the passage's words."""
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     results = []
     for own in _blocks(items, block_bytes):
@@ -154,6 +155,7 @@ def contaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, bloc
 
 def decontaminated(docs: DataFrame, items: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """``docs`` without the rows that ``contaminated`` finds, in one pass for each block of items and without a join."""
+    small_batches(docs.sparkSession)
     schema = docs.schema
     at = docs.columns.index("text")
     for own in _blocks(items, block_bytes):

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import small_batches, table
 
 TRAIN_ROWS = 20_000
 CUT = 0.7
@@ -132,6 +132,7 @@ def _matrix(texts: list) -> np.ndarray:
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Trees:
     """Fitted on at most ``rows`` labelled documents that are not held out."""
+    small_batches(docs.sparkSession)
     marked = labels.filter(F.col("quality").isNotNull() & F.col("doc_id").isNotNull() & ~is_held_out(F.col("doc_id"))).groupBy("doc_id").agg((F.avg("quality") > 0.5).cast("int").alias("y"))
     chosen = F.broadcast(marked.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows))
 
@@ -149,15 +150,18 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Trees:
 
 def scored(docs: DataFrame, model: Trees, cut: float = CUT, keep: list[str] | None = None) -> DataFrame:
     """``docs`` with held_out, score and predicted; only doc_id and the columns of ``keep`` stay."""
+    small_batches(docs.sparkSession)
     names = ["doc_id", *(c for c in keep or [] if c != "doc_id")]
+    own = "text" in names and dict(docs.dtypes)["text"] == "string"  # then the text that is kept is scored, and not sent twice
+    at = names.index("text") if own else len(names) + 1
     schema = ", ".join([*(f"`{n}` {t}" for n, t in docs.select(*names).dtypes), "held_out boolean", "score double"])
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            s = [model.score(_matrix(batch.column(batch.num_columns - 1).slice(a, 2000).to_pylist())) for a in range(0, batch.num_rows, 2000)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(np.concatenate(s) if s else [], pa.float64())], [*names, "held_out", "score"])
+            s = model.score(_matrix(batch.column(at).to_pylist()))
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(names) + 1], pa.array(s, pa.float64())], [*names, "held_out", "score"])
 
-    rows = docs.select(*names, is_held_out(F.col("doc_id")).alias("held_out"), F.col("text").cast("string").alias("__text"))
+    rows = docs.select(*names, is_held_out(F.col("doc_id")).alias("held_out"), *([] if own else [F.col("text").cast("string").alias("__text")]))
     return rows.mapInArrow(score, schema).withColumn("predicted", F.when(F.col("score") >= cut, 1).otherwise(0))
 
 

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import components, materialize, table
+from .common import components, materialize, small_batches, table
 
 SHINGLE = 5
 PERCENT = 80
@@ -215,6 +215,7 @@ def _links(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: Dat
 def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group: int = GROUP) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of ``docs``."""
     spark = docs.sparkSession
+    small_batches(spark)
     bits = min(22, max(14, docs.count().bit_length() + 4))
     parts = max(1, (1 << bits) >> 16)
     texts = _texts(docs)
