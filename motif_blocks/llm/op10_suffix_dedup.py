@@ -127,6 +127,8 @@ FOUND = "k1 long, k2 int, lo long, hi long, anchor long, part int, pack binary"
 
 
 def _emit_anchors(length: int, q: int):
+    """A row for each anchor of a text: least and greatest place (as hashes) and how many."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out, k1, k2 = [], batch.column(1).to_numpy(), batch.column(2).to_numpy()
@@ -136,10 +138,14 @@ def _emit_anchors(length: int, q: int):
                     continue
                 seen.add(key)
                 for h, at, _, _ in anchors(_bytes(text), length, q):
-                    place = (at.astype(np.uint64) + np.uint64(key[0] & (2**64 - 1))) * np.uint64(_odd) ^ np.uint64(key[1] & 0xFFFFFFFF)
-                    out.append((h.astype(np.int64), place.astype(np.int64), np.full(len(h), key[0], np.int64), np.full(len(h), key[1], np.int32)))
-            cols = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.int32)]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["anchor", "place", "k1", "k2"])
+                    place = ((at.astype(np.uint64) + np.uint64(key[0] & (2**64 - 1))) * np.uint64(_odd) ^ np.uint64(key[1] & 0xFFFFFFFF)).astype(np.int64)
+                    order = np.argsort(h, kind="stable")
+                    h, place = h[order], place[order]
+                    edge = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+                    n = np.diff(np.append(edge, len(h)))
+                    out.append((h[edge].astype(np.int64), np.minimum.reduceat(place, edge), np.maximum.reduceat(place, edge), n, np.full(len(edge), key[0], np.int64), np.full(len(edge), key[1], np.int32)))
+            cols = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [np.zeros(0, t) for t in (np.int64,) * 5 + (np.int32,)]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["anchor", "a", "b", "n", "k1", "k2"])
 
     return run
 
@@ -270,9 +276,10 @@ def spans(docs: DataFrame, length: int = LENGTH, group: int = GROUP) -> DataFram
         raise ValueError("the length must be a multiple of four")
     keyed = _keyed(docs)
     texts = keyed.filter(F.octet_length("__text") >= length)
-    found, _ = materialize(texts.select("__text", "__k1", "__k2").mapInArrow(_emit_anchors(length, q), "anchor long, place long, k1 long, k2 int"), "op10-anchors")
-    kept = found.groupBy("anchor").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n")).filter("a != b")
-    kept = kept.select("anchor", F.ceil(F.col("n") / group).cast("int").alias("salts"))
+    found, _ = materialize(texts.select("__text", "__k1", "__k2").mapInArrow(_emit_anchors(length, q), "anchor long, a long, b long, n long, k1 long, k2 int"), "op10-anchors")
+    kept = found.groupBy("anchor").agg(F.min("a").alias("a"), F.max("b").alias("b"), F.sum("n").alias("n")).filter("a != b")
+    # written, so that the join has plain exchanges on both sides and a common anchor can be split there
+    kept, _ = materialize(kept.select("anchor", F.ceil(F.col("n") / group).cast("int").alias("salts")), "op10-kept")
     wanted = found.select("anchor", "k1", "k2").join(kept, "anchor").groupBy("k1", "k2").agg(F.collect_set(F.struct("anchor", "salts")).alias("kept"))
     first = F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 62)))
     classes = texts.groupBy(F.col("__k1").alias("k1"), F.col("__k2").alias("k2")).agg(F.min(first).alias("first"), F.count(F.lit(1)).alias("copies"))
