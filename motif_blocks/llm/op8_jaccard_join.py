@@ -5,7 +5,8 @@ similarity reaches the threshold; the result is the class of each document under
 
 1. Documents with equal sets form one row of all that follows.
 2. Similar documents are partitioned into groups: min-hash bands name some leaders each for their documents, which join those
-   that they link with (checked on the sets themselves). Groups hold documents that are already connected, and
+   that they link with (checked on the sets themselves). Copies of one text may be too far from each other though all are near the text itself;
+   so the document whose shingles are the most common around a leader leads in a second round. Groups hold documents that are already connected, and
    are cut to at most ``GROUP`` members.
 3. The matrix has a row for each token and group in which some member's prefix holds the token. A prefix holds a
    document's rarest shingles, as many as it can miss and one more; the order comes from a counting sketch of
@@ -39,7 +40,9 @@ PERCENT = 80
 GROUP = 64
 QUERIES_A_TASK = 256
 BANDS, BAND_ROWS = 5, 2
-LEADERS = 4  # of each band, so that a document that misses one leader of its copies meets others
+LEADERS = 2  # of each band, so that a document that misses one leader of its copies meets another
+MANY = 8  # queries of a leader from which a more central one is looked for
+SAMPLE = 256  # least shingle hashes of a document by which that is judged
 NO_ID = -(1 << 62)
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 _ODD = 0x9E3779B97F4A7C15
@@ -171,20 +174,44 @@ def _prefixes(size: int, bits: int, percent: int, level):
     return run
 
 
+def _most_central(around: list[tuple[int, np.ndarray]]) -> tuple[int, float]:
+    """The index of the document whose shingles most of the others have, and the mean share that has them."""
+    _, inverse, n = np.unique(np.concatenate([s for _, s in around]), return_inverse=True, return_counts=True)
+    sizes = np.array([len(s) for _, s in around])
+    share = np.add.reduceat(n[inverse], np.concatenate([[0], np.cumsum(sizes)[:-1]])) / sizes / len(around)
+    best = int(np.argmax(share))
+    return best, float(share[best])
+
+
 def _open(size: int, percent: int):
+    """Links (a, b) of queries with members; for a group with one member and many queries also its most central query (grp, a, share)."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, members, union = None, [], np.zeros(0, np.uint64)
+        now, members, union, around, found = None, [], None, [], []
+
+        def close() -> None:
+            if len(members) == 1 and len(around) > MANY and (best := _most_central(around))[0]:
+                found.append((around[best[0]][0], None, now[0], best[1]))
+
+        def send() -> pa.RecordBatch:
+            cols = list(zip(*found, strict=True)) if found else [[]] * 4
+            found.clear()
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["a", "b", "grp", "share"])
+
         for batch in batches:
-            found = []
             for grp, salt, role, cid, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if now != (grp, salt):
-                    now, members, union = (grp, salt), [], None
+                    close()
+                    now, members, union, around = (grp, salt), [], None, []
                 s = shingles(text, size)
                 if class_of(s) != cid:  # another text under the same id
                     continue
                 if role == 0:
                     members.append((cid, s))
+                    around = [(cid, s[:SAMPLE].copy())]  # of use where it is the only one
                     continue
+                if len(members) == 1:
+                    around.append((cid, s[:SAMPLE].copy()))
                 if union is None:
                     union = np.unique(np.concatenate([m for _, m in members])) if members else np.zeros(0, np.uint64)
                 need = needed(len(s), percent)
@@ -194,22 +221,24 @@ def _open(size: int, percent: int):
                     if len(m) >= need and needed(len(m), percent) <= len(s):
                         both = len(np.intersect1d(s, m, assume_unique=True))
                         if 100 * both >= percent * (len(s) + len(m) - both):
-                            found.append((cid, other))
+                            found.append((cid, other, None, None))
                             break
-            a, b = zip(*found, strict=True) if found else ([], [])
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            yield send()
+        close()
+        yield send()
 
     return run
 
 
 def _links(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """(a, b): a query and a member of a group that link. members(grp, cid), queries(grp, cid)."""
-    asked = queries.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / QUERIES_A_TASK).cast("int").alias("salts"))
+    """What ``_open`` finds in groups: members(grp, cid), queries(grp, cid)."""
+    # written, so that the joins have plain exchanges on both sides and a common group can be split there
+    asked, _ = materialize(queries.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / QUERIES_A_TASK).cast("int").alias("salts")), "op8-asked")
     held = members.join(asked, "grp").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).select("grp", "salt", F.lit(0).alias("role"), "cid")
     posed = queries.join(asked, "grp").select("grp", F.pmod(F.xxhash64("cid"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "cid")
     rows = held.union(posed).join(classes.select("cid", F.col("rep").alias("doc_id")), "cid")
     full = rows.join(_texts(docs), "doc_id").select("grp", "salt", "role", "cid", "text")
-    return full.repartition("grp", "salt").sortWithinPartitions("grp", "salt", "role").mapInArrow(_open(size, percent), "a long, b long")
+    return full.repartition("grp", "salt").sortWithinPartitions("grp", "salt", "role").mapInArrow(_open(size, percent), "a long, b long, grp long, share double")
 
 
 def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group: int = GROUP) -> DataFrame:
@@ -229,8 +258,14 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
     leaders = [F.min(F.struct(F.xxhash64("cid", F.lit(r)).alias("h"), "cid", "n")).alias(f"l{r}") for r in range(LEADERS)]
     lead = banded.groupBy("band").agg(F.count(F.lit(1)).alias("k"), *leaders).filter("k > 1").select("band", F.explode(F.array_distinct(F.array(*(f"l{r}" for r in range(LEADERS))))).alias("lead")).select("band", F.col("lead.cid").alias("grp"), F.col("lead.n").alias("m"))
     posed = banded.join(lead, "band").filter(F.col("cid") != F.col("grp")).filter(100 * F.least("n", "m") >= percent * F.greatest("n", "m")).select("grp", "cid").distinct()
-    first, _ = materialize(_links(posed.select("grp", F.col("grp").alias("cid")).distinct(), posed, classes, docs, size, percent), "op8-links")
-    part1, _ = materialize(components(first), "op8-parts")
+    posed, _ = materialize(posed, "op8-posed")
+    alone = lambda asks: asks.select("grp", F.col("grp").alias("cid")).distinct()
+    first, _ = materialize(_links(alone(posed), posed, classes, docs, size, percent), "op8-links")
+    central, _ = materialize(first.filter("b is null").groupBy("grp").agg(F.max(F.struct("share", "a")).alias("best")).select("grp", F.col("best.a").alias("lead")), "op8-central")
+    again = posed.union(alone(posed)).join(central, "grp").filter("cid != lead").select(F.col("lead").alias("grp"), "cid").distinct()
+    again, _ = materialize(again, "op8-posed")
+    nearer, _ = materialize(_links(alone(again), again, classes, docs, size, percent), "op8-links")
+    part1, _ = materialize(components(first.union(nearer).filter("b is not null").select("a", "b")), "op8-parts")
     sized = part1.groupBy("component_id").agg(F.ceil(F.count(F.lit(1)) / group).alias("chunks"))
     chunk = part1.join(sized, "component_id").select(F.col("node").alias("cid"), F.col("component_id").alias("comp"), F.xxhash64("component_id", F.pmod(F.xxhash64("node"), F.col("chunks"))).alias("grp"))
     grouped = classes.select("cid", "n").join(chunk, "cid", "left").select("cid", "n", F.coalesce("comp", "cid").alias("comp"), F.coalesce("grp", F.xxhash64("cid", F.lit("alone"))).alias("grp"))
@@ -249,7 +284,7 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
     second = asks.join(matrix, "token").filter((F.col("own") < F.col("comp")) & fit).select("grp", "cid").distinct()
     second, _ = materialize(second, "op8-queries")
     opened = grouped.join(second.select("grp").distinct(), "grp", "left_semi").select("grp", "cid")
-    more, _ = materialize(_links(opened, second, classes, docs, size, percent), "op8-links")
+    more, _ = materialize(_links(opened, second, classes, docs, size, percent).filter("b is not null").select("a", "b"), "op8-links")
 
     # classes of documents
     name = grouped.select("cid", "comp")
