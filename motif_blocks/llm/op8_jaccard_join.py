@@ -4,16 +4,16 @@ Documents are sets of word shingles, compared by 64-bit hashes. Two documents li
 similarity reaches the threshold; the result is the class of each document under links.
 
 1. Documents with equal sets form one row of all that follows.
-2. Similar documents are partitioned into groups: min-hash bands name some leaders each for their documents, which join those
+2. Similar documents are partitioned into groups. Min-hash bands name some leaders each for their documents, which join those
    that they link with (checked on the sets themselves). Copies of one text may be too far from each other though all are near the text itself;
-   so the document whose shingles are the most common around a leader leads in a second round. Groups hold documents that are already connected, and
-   are cut to at most ``GROUP`` members.
+   so the document whose shingles are the most common around a leader leads in a second round. Large classes of these links are groups,
+   and so are the other documents of a band, linked or not; all are cut to bounded numbers of members and shingles.
 3. The matrix has a row for each token and group in which some member's prefix holds the token. A prefix holds a
    document's rarest shingles, as many as it can miss and one more; the order comes from a counting sketch of
    all shingles, whose size is bounded, and may be any order without changing the result.
-4. A document is a query for each group, outside its own connected groups, that shares a prefix token and has fitting sizes. Each group
-   stores the union of its tokens; only where the overlap with the union reaches what a link needs are the members opened, until one links.
-   One link joins the document to the group's class, so that large groups of near copies never give pairs.
+4. A document is a query for each group that shares a prefix token, has fitting sizes and holds other classes than its own; of two groups only
+   one asks the other. Each group stores the union of its tokens with their holders; only where the overlap with the union reaches what a link
+   needs are the members' overlaps counted, all at once. One link for each class of members is enough, so that large groups of near copies never give pairs.
 
 Groups with many queries are salted. Texts are read again where sets are compared; links, classes and sketches are never
 gathered but for the sketch of bounded size.
@@ -37,7 +37,8 @@ from .common import components, materialize, small_batches, table
 
 SHINGLE = 5
 PERCENT = 80
-GROUP = 64
+GROUP = 512  # documents of a group
+GROUP_SHINGLES = 1 << 20  # and their shingles
 QUERIES_A_TASK = 256
 BANDS, BAND_ROWS = 5, 2
 LEADERS = 2  # of each band, so that a document that misses one leader of its copies meets another
@@ -183,14 +184,14 @@ def _most_central(around: list[tuple[int, np.ndarray]]) -> tuple[int, float]:
     return best, float(share[best])
 
 
-def _open(size: int, percent: int):
-    """Links (a, b) of queries with members; for a group with one member and many queries also its most central query (grp, a, share)."""
+def _follow(size: int, percent: int):
+    """Links (a, b) of queries with the leader of a group, and (grp, a, share) for a more central query of many."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, members, union, around, found = None, [], None, [], []
+        now, leader, around, found = None, None, [], []
 
         def close() -> None:
-            if len(members) == 1 and len(around) > MANY and (best := _most_central(around))[0]:
+            if len(around) > MANY and (best := _most_central(around))[0]:
                 found.append((around[best[0]][0], None, now[0], best[1]))
 
         def send() -> pa.RecordBatch:
@@ -199,30 +200,20 @@ def _open(size: int, percent: int):
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["a", "b", "grp", "share"])
 
         for batch in batches:
-            for grp, salt, role, cid, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for grp, salt, role, cid, _, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if now != (grp, salt):
                     close()
-                    now, members, union, around = (grp, salt), [], None, []
+                    now, leader, around = (grp, salt), None, []
                 s = shingles(text, size)
                 if class_of(s) != cid:  # another text under the same id
                     continue
                 if role == 0:
-                    members.append((cid, s))
-                    around = [(cid, s[:SAMPLE].copy())]  # of use where it is the only one
-                    continue
-                if len(members) == 1:
+                    leader, around = s, [(cid, s[:SAMPLE].copy())]
+                elif leader is not None:
                     around.append((cid, s[:SAMPLE].copy()))
-                if union is None:
-                    union = np.unique(np.concatenate([m for _, m in members])) if members else np.zeros(0, np.uint64)
-                need = needed(len(s), percent)
-                if np.isin(s, union, assume_unique=True).sum() < need:
-                    continue
-                for other, m in members:
-                    if len(m) >= need and needed(len(m), percent) <= len(s):
-                        both = len(np.intersect1d(s, m, assume_unique=True))
-                        if 100 * both >= percent * (len(s) + len(m) - both):
-                            found.append((cid, other, None, None))
-                            break
+                    both = len(np.intersect1d(s, leader, assume_unique=True))
+                    if 100 * both >= percent * (len(s) + len(leader) - both):
+                        found.append((cid, grp, None, None))
             yield send()
         close()
         yield send()
@@ -230,15 +221,61 @@ def _open(size: int, percent: int):
     return run
 
 
-def _links(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """What ``_open`` finds in groups: members(grp, cid), queries(grp, cid)."""
+def _open(size: int, percent: int):
+    """Links (a, b) of queries with members of a group: one for each class of members that is not the query's own."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, members, built = None, {}, None
+        for batch in batches:
+            found = []
+            for grp, salt, role, cid, comp, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if now != (grp, salt):
+                    now, members, built = (grp, salt), {}, None
+                s = shingles(text, size)
+                if class_of(s) != cid:  # another text under the same id
+                    continue
+                if role == 0:
+                    members[cid] = (comp, s)
+                    continue
+                if not members:
+                    continue
+                if built is None:
+                    ids, comps = np.array(list(members), np.int64), np.array([c for c, _ in members.values()], np.int64)
+                    sizes = np.array([len(m) for _, m in members.values()])
+                    flat, holder = np.concatenate([m for _, m in members.values()]), np.repeat(np.arange(len(sizes)), sizes)
+                    by_token = np.argsort(flat, kind="stable")
+                    union, first, held = np.unique(flat[by_token], return_index=True, return_counts=True)
+                    built = holder[by_token]
+                at = np.minimum(np.searchsorted(union, s), len(union) - 1)
+                at = at[union[at] == s]
+                if len(at) < needed(len(s), percent):
+                    continue
+                n = held[at]
+                both = np.bincount(built[np.repeat(first[at] - np.cumsum(n) + n, n) + np.arange(n.sum())], minlength=len(ids))
+                near = np.flatnonzero((100 * both >= percent * (len(s) + sizes - both)) & (comps != comp))
+                found += [(cid, int(ids[near[i]])) for i in np.unique(comps[near], return_index=True)[1]]
+            a, b = zip(*found, strict=True) if found else ([], [])
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    return run
+
+
+def _met(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+    """Texts of members(grp, cid, comp) and then of queries(grp, cid, comp), group by group, with many queries in salts."""
     # written, so that the joins have plain exchanges on both sides and a common group can be split there
     asked, _ = materialize(queries.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / QUERIES_A_TASK).cast("int").alias("salts")), "op8-asked")
-    held = members.join(asked, "grp").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).select("grp", "salt", F.lit(0).alias("role"), "cid")
-    posed = queries.join(asked, "grp").select("grp", F.pmod(F.xxhash64("cid"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "cid")
+    held = members.join(asked, "grp").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).select("grp", "salt", F.lit(0).alias("role"), "cid", "comp")
+    posed = queries.join(asked, "grp").select("grp", F.pmod(F.xxhash64("cid"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "cid", "comp")
     rows = held.union(posed).join(classes.select("cid", F.col("rep").alias("doc_id")), "cid")
-    full = rows.join(_texts(docs), "doc_id").select("grp", "salt", "role", "cid", "text")
-    return full.repartition("grp", "salt").sortWithinPartitions("grp", "salt", "role").mapInArrow(_open(size, percent), "a long, b long, grp long, share double")
+    full = rows.join(_texts(docs), "doc_id").select("grp", "salt", "role", "cid", "comp", "text")
+    return full.repartition("grp", "salt").sortWithinPartitions("grp", "salt", "role")
+
+
+def _led(queries: DataFrame, classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """What ``_follow`` finds for queries(grp, cid), where grp is the leader's cid."""
+    both = queries.withColumn("comp", F.col("cid"))
+    leaders = both.select("grp", F.col("grp").alias("cid"), F.col("grp").alias("comp")).distinct()
+    return _met(leaders, both, classes, docs).mapInArrow(_follow(size, percent), "a long, b long, grp long, share double")
 
 
 def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group: int = GROUP) -> DataFrame:
@@ -259,17 +296,24 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
     lead = banded.groupBy("band").agg(F.count(F.lit(1)).alias("k"), *leaders).filter("k > 1").select("band", F.explode(F.array_distinct(F.array(*(f"l{r}" for r in range(LEADERS))))).alias("lead")).select("band", F.col("lead.cid").alias("grp"), F.col("lead.n").alias("m"))
     posed = banded.join(lead, "band").filter(F.col("cid") != F.col("grp")).filter(100 * F.least("n", "m") >= percent * F.greatest("n", "m")).select("grp", "cid").distinct()
     posed, _ = materialize(posed, "op8-posed")
-    alone = lambda asks: asks.select("grp", F.col("grp").alias("cid")).distinct()
-    first, _ = materialize(_links(alone(posed), posed, classes, docs, size, percent), "op8-links")
+    first, _ = materialize(_led(posed, classes, docs, size, percent), "op8-links")
     central, _ = materialize(first.filter("b is null").groupBy("grp").agg(F.max(F.struct("share", "a")).alias("best")).select("grp", F.col("best.a").alias("lead")), "op8-central")
-    again = posed.union(alone(posed)).join(central, "grp").filter("cid != lead").select(F.col("lead").alias("grp"), "cid").distinct()
+    again = posed.union(posed.select("grp", F.col("grp").alias("cid")).distinct()).join(central, "grp").filter("cid != lead").select(F.col("lead").alias("grp"), "cid").distinct()
     again, _ = materialize(again, "op8-posed")
-    nearer, _ = materialize(_links(alone(again), again, classes, docs, size, percent), "op8-links")
+    nearer, _ = materialize(_led(again, classes, docs, size, percent), "op8-links")
     part1, _ = materialize(components(first.union(nearer).filter("b is not null").select("a", "b")), "op8-parts")
-    sized = part1.groupBy("component_id").agg(F.ceil(F.count(F.lit(1)) / group).alias("chunks"))
-    chunk = part1.join(sized, "component_id").select(F.col("node").alias("cid"), F.col("component_id").alias("comp"), F.xxhash64("component_id", F.pmod(F.xxhash64("node"), F.col("chunks"))).alias("grp"))
-    grouped = classes.select("cid", "n").join(chunk, "cid", "left").select("cid", "n", F.coalesce("comp", "cid").alias("comp"), F.coalesce("grp", F.xxhash64("cid", F.lit("alone"))).alias("grp"))
-    grouped, _ = materialize(grouped, "op8-groups")
+    large = part1.groupBy("component_id").agg(F.count(F.lit(1)).alias("members")).filter(F.col("members") >= group // 8)
+    large, _ = materialize(large, "op8-large")
+    crowd, _ = materialize(banded.groupBy("band").agg(F.count(F.lit(1)).alias("k")).filter("k > 1"), "op8-crowd")
+    near = banded.join(crowd, "band").groupBy("cid").agg(F.max(F.struct("k", "band")).alias("best")).select("cid", F.col("best.band").alias("band"))
+    placed = classes.select("cid", "n").join(part1.select(F.col("node").alias("cid"), F.col("component_id").alias("comp")), "cid", "left").join(near, "cid", "left")
+    placed = placed.join(large.select(F.col("component_id").alias("comp"), "members"), "comp", "left")
+    key = F.when(F.col("members").isNotNull(), F.xxhash64("comp", F.lit("part"))).when(F.col("band").isNotNull(), F.xxhash64("band", F.lit("band"))).otherwise(F.xxhash64("cid", F.lit("alone")))
+    placed, _ = materialize(placed.select("cid", "n", F.coalesce("comp", "cid").alias("comp"), key.alias("key")), "op8-placed")
+    sized = placed.groupBy("key").agg(F.greatest(F.ceil(F.count(F.lit(1)) / group), F.ceil(F.sum("n") / GROUP_SHINGLES)).alias("chunks")).filter("chunks > 1")
+    sized, _ = materialize(sized, "op8-sized")
+    grp = F.xxhash64("key", F.pmod(F.xxhash64("cid"), F.coalesce("chunks", F.lit(1))))
+    grouped, _ = materialize(placed.join(sized, "key", "left").select("cid", "n", "comp", grp.alias("grp")), "op8-groups")
 
     # the matrix of prefix tokens and groups, without tokens of one document
     prefix = texts.mapInArrow(_prefixes(size, bits, percent, level), "token long, cid long, n int")
@@ -278,13 +322,13 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
     cells, _ = materialize(shared.join(grouped, "cid"), "op8-matrix")
     across = cells.groupBy("token").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a != b").select("token")
     live = cells.join(across, "token")
-    matrix = live.groupBy("token", "grp", "comp").agg(F.min("n").alias("least"), F.max("n").alias("most"))
-    asks = live.select("token", "cid", "n", F.col("comp").alias("own"))
+    matrix = live.groupBy("token", "grp").agg(F.min("n").alias("least"), F.max("n").alias("most"), F.min("comp").alias("a"), F.max("comp").alias("b"))
+    asks = live.select("token", "cid", "n", "comp", F.col("grp").alias("own"))
     fit = (100 * F.col("n") >= percent * F.col("least")) & (100 * F.col("most") >= percent * F.col("n"))
-    second = asks.join(matrix, "token").filter((F.col("own") < F.col("comp")) & fit).select("grp", "cid").distinct()
+    second = asks.join(matrix, "token").filter((F.col("own") <= F.col("grp")) & ((F.col("a") != F.col("comp")) | (F.col("b") != F.col("comp"))) & fit).select("grp", "cid", "comp").distinct()
     second, _ = materialize(second, "op8-queries")
-    opened = grouped.join(second.select("grp").distinct(), "grp", "left_semi").select("grp", "cid")
-    more, _ = materialize(_links(opened, second, classes, docs, size, percent).filter("b is not null").select("a", "b"), "op8-links")
+    opened = grouped.join(second.select("grp").distinct(), "grp", "left_semi").select("grp", "cid", "comp")
+    more, _ = materialize(_met(opened, second, classes, docs).mapInArrow(_open(size, percent), "a long, b long"), "op8-links")
 
     # classes of documents
     name = grouped.select("cid", "comp")
