@@ -26,7 +26,6 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -328,12 +327,19 @@ def digests(docs: DataFrame, length: int = LENGTH) -> DataFrame:
 def cleaned(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     """``docs`` with the repeated passages cut out of text; bytes of a character that is cut through go with it."""
 
-    @F.pandas_udf("string")
-    def cut(text: pd.Series, found: pd.Series) -> pd.Series:
-        return pd.Series([_cut(t, None if f is None else list(f))[0].decode(errors="ignore") for t, f in zip(text, found, strict=True)], dtype=object)
+    at = docs.columns.index("text")
 
-    joined = _joined(docs, length)
-    return joined.withColumn("text", F.when(F.col("__spans").isNull(), F.col("text")).otherwise(cut("__text", "__spans"))).select(*docs.columns)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cols = list(batch.columns)
+            found = cols.pop()
+            if found.null_count < len(found):
+                texts = zip(cols[at], found, strict=True)  # one at a time, not all of a batch as Python objects
+                cols[at] = pa.array((t.as_py() if not f.is_valid else _cut(t.as_py(), f.as_py())[0].decode(errors="ignore") for t, f in texts), pa.string())
+            yield pa.RecordBatch.from_arrays(cols, batch.schema.names[:-1])
+
+    plain = _joined(docs, length).withColumn("text", F.col("text").cast("string")).select(*docs.columns, "__spans")
+    return plain.mapInArrow(run, plain.drop("__spans").schema)
 
 
 def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
