@@ -6,10 +6,10 @@
 3. Rounds of refinement: around each point its neighbours and those that have it as a neighbour are joined with each other, so that
    neighbours of neighbours become candidates; whatever beats a list's worst entry goes in.
 4. Edges at or over the threshold give connected parts. A list whose ``K`` entries all pass may have lost
-   more, so it is enlarged: the members of a part are compared with each other in blocks, which returns a count for each
-   member and never a pair. Lists of small parts are completed in the same way.
-5. An audit takes a bounded number of points, compares them with all of their label, and gives the recall of links; below the
-   goal, a further table and round with longer lists follow.
+   more, so the members of parts are compared with those of all parts of their label, block against block. That returns a count
+   for each member and which parts are linked after all, and never the pairs.
+5. An audit takes a bounded number of points, compares them with all of their label, and gives the recall of links and of
+   links inside a component; below the goal, further tables and rounds with longer lists follow.
 
 Similarities are taken in double precision from the stored values throughout.
 
@@ -34,7 +34,8 @@ TABLES = 8
 ROUNDS = 2
 CHUNK = 512  # points that meet in a chunk of a table
 AROUND = 96  # points that are joined around one
-BLOCK = 2048  # points of a block when parts are compared
+BLOCK = 2048  # points of a block, or of a tile of a wide one, when all are compared
+WIDE = 1 << 20  # values of a wide block, which large labels get
 AUDIT = 256
 GOAL = 0.98
 
@@ -152,33 +153,67 @@ def refined(lists: DataFrame, vectors: DataFrame, k: int) -> DataFrame:
     return rows.repartition("c", "salt").sortWithinPartitions("c", "salt", "cid").mapInArrow(_in_chunks(k, 2, True), "u long, v long, sim double")
 
 
-def part_counts(parts: DataFrame, vectors: DataFrame, threshold: float) -> DataFrame:
-    """(cid, links): for each member of a part, the weight of the other members within the threshold."""
-    size = parts.groupBy("component_id").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    own = parts.join(size, "component_id").select(F.col("component_id").alias("part"), F.col("node").alias("cid"), "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("b"))
-    meet = own.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("part", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), (F.col("b") > F.col("o")).cast("int").alias("side"), "cid")
-    rows = meet.join(vectors.select("cid", "unit", "weight"), "cid").select("part", "i", "j", "cid", "unit", "weight", "side")
+def compared(members: DataFrame, threshold: float) -> DataFrame:
+    """(u, v, links) over ``members(space, cid, unit, weight, part)``, each compared with all of its space, block against block.
+
+    Rows without v: the weight of other members within the threshold of u. Rows with v: u and v name two parts with a
+    link between them, as a forest over the parts of two blocks and so never more rows than members.
+    """
+    bound = F.greatest(F.lit(BLOCK), F.least(F.col("n") / 16, F.lit(WIDE) / F.col("dim")))
+    size = members.groupBy("space").agg(F.count(F.lit(1)).alias("n"), F.first(F.size("unit")).alias("dim")).select("space", F.ceil(F.col("n") / bound).cast("int").alias("blocks"))
+    own = members.join(size, "space").withColumn("b", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int"))
+    meet = own.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = meet.select("space", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), "cid", "unit", "weight", (F.col("b") > F.col("o")).cast("int").alias("side"), "part")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in _groups(batches, 3):
             ids, weight, side = (np.array([r[c] for r in group]) for c in (3, 5, 6))
+            names, part = np.unique(np.array([r[7] for r in group], np.int64), return_inverse=True)
             x, same = np.stack([r[4] for r in group]), group[0][1] == group[0][2]
-            links = np.zeros(len(ids), np.int64)
+            links, top = np.zeros(len(ids), np.int64), np.arange(len(names))
             left, right = (np.arange(len(ids)),) * 2 if same else (np.flatnonzero(side == 0), np.flatnonzero(side == 1))
-            near = x[left] @ x[right].T >= threshold
-            if same:
-                np.fill_diagonal(near, False)
-            links[left] = near @ weight[right]
-            if not same:
-                links[right] = weight[left] @ near
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(links)], ["cid", "links"])
-
-    dealt = rows.repartition("part", "i", "j").sortWithinPartitions("part", "i", "j", "cid")
-    return dealt.mapInArrow(run, "cid long, links long").groupBy("cid").agg(F.sum("links").alias("links"))
-
-
-def audited(vectors: DataFrame, counts: DataFrame, threshold: float, size: int = AUDIT) -> tuple[float, DataFrame]:
-    """Recall of links of ``size`` points, by comparing them with all, and the links seen on the way."""
+            for a in (left[k : k + BLOCK] for k in range(0, len(left), BLOCK)):
+                for b in (right[k : k + BLOCK] for k in range(0, len(right), BLOCK)):
+                    m, n = np.nonzero(x[a] @ x[b].T >= threshold)
+                    m, n = a[m], b[n]
+                    m, n = m[m != n], n[m != n]
+                    np.add.at(links, m, weight[n])
+                    if not same:
+                        np.add.at(links, n, weight[m])
+                    apart = part[m] != part[n]
+                    if apart.any():
+                        top = _lowest(top, part[m[apart]], part[n[apart]])
+            moved, seen = np.flatnonzero(top != np.arange(len(top))), np.flatnonzero(links)
+            u, v = np.concatenate([ids[seen], names[moved]]), np.concatenate([np.zeros(len(seen), np.int64), names[top[moved]]])
+            none = np.concatenate([np.ones(len(seen), bool), np.zeros(len(moved), bool)])
+            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v, mask=none), pa.array(np.concatenate([links[seen], np.zeros(len(moved), np.int64)]), mask=~none)], ["u", "v", "links"])
+
+    dealt = rows.repartition("space", "i", "j").sortWithinPartitions("space", "i", "j", "cid")
+    return dealt.mapInArrow(run, "u long, v long, links long")
+
+
+def _lowest(top: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """``top``, the least index that each index is connected to, after the further edges (a, b)."""
+    while True:
+        new = top.copy()
+        low = np.minimum(top[a], top[b])
+        for end in (a, b):
+            np.minimum.at(new, end, low)
+            np.minimum.at(new, top[end], low)
+        new = new[new]
+        if (new == top).all():
+            return top
+        top = new
+
+
+def merged(home: DataFrame, joins: DataFrame) -> DataFrame:
+    """``home(cid, part)`` with the parts that ``joins(a, b)`` links as one."""
+    names, _ = materialize(components(joins), "op1-merged")
+    return home.join(names.withColumnRenamed("node", "part"), "part", "left").select("cid", F.coalesce("component_id", "part").alias("part"))
+
+
+def audited(vectors: DataFrame, counts: DataFrame, home: DataFrame, threshold: float, size: int = AUDIT) -> tuple[float, DataFrame]:
+    """Recall of ``size`` points, by comparing them with all, and the links seen on the way: of links by number, or of links within a part of ``home``, whichever is less."""
     chosen = vectors.orderBy(F.xxhash64("cid", F.lit("audit"))).limit(size).select("cid", "space", "unit").collect()
     ids, space = np.array([r.cid for r in chosen], np.int64), np.array([r.space for r in chosen], np.int64)
     by_space = {s: (ids[space == s], np.array([r.unit for r in chosen if r.space == s])) for s in set(space.tolist())}
@@ -198,7 +233,9 @@ def audited(vectors: DataFrame, counts: DataFrame, threshold: float, size: int =
     seen, _ = materialize(vectors.select("cid", "space", "unit").mapInArrow(run, "u long, v long, sim double"), "op1-audit")
     true = seen.join(vectors.select(F.col("cid").alias("v"), "weight"), "v").groupBy("u").agg(F.sum("weight").alias("n"))
     row = true.join(counts.withColumnRenamed("cid", "u"), "u", "left").agg(F.sum("n"), F.sum(F.least(F.coalesce("links", F.lit(0)), "n"))).first()
-    return (row[1] / row[0] if row[0] else 1.0), seen
+    ends = [home.select(F.col("cid").alias(c), F.col("part").alias(f"{c}_part")) for c in ("u", "v")]
+    inside = seen.join(ends[0], "u").join(ends[1], "v").agg(F.count(F.lit(1)), F.count_if(F.col("u_part") == F.col("v_part"))).first()
+    return min(row[1] / row[0] if row[0] else 1.0, inside[1] / inside[0] if inside[0] else 1.0), seen
 
 
 def near_duplicates(rows: DataFrame, threshold: float = THRESHOLD, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, goal: float = GOAL, tries: int = 3) -> DataFrame:
@@ -216,12 +253,16 @@ def near_duplicates(rows: DataFrame, threshold: float = THRESHOLD, k: int = K, t
         edges = lists.select(F.col("u").alias("a"), F.explode("list").alias("e")).filter(F.col("e.sim") >= threshold).select("a", F.col("e.v").alias("b"))
         strong, _ = materialize(edges if strong is None else strong.union(edges), "op1-edges")
         parts, _ = materialize(components(strong), "op1-parts")
-        counts, _ = materialize(part_counts(parts, vectors, threshold), "op1-counts")
-        recall, seen = audited(vectors, counts, threshold)
+        members = vectors.join(parts.select(F.col("node").alias("cid"), F.col("component_id").alias("part")), "cid")
+        found, _ = materialize(compared(members, threshold), "op1-found")
+        counts = found.filter("v is null").groupBy(F.col("u").alias("cid")).agg(F.sum("links").alias("links"))
+        lone = vectors.select("cid").join(parts.select(F.col("node").alias("cid"), F.col("component_id").alias("part")), "cid", "left")
+        home, _ = materialize(merged(lone.withColumn("part", F.coalesce("part", "cid")), found.filter("v is not null").select(F.col("u").alias("a"), F.col("v").alias("b"))), "op1-home")
+        recall, seen = audited(vectors, counts, home, threshold)
         if recall >= goal:
             break
         strong, k = strong.union(seen.select(F.col("u").alias("a"), F.col("v").alias("b"))), 2 * k
-    grouped = vectors.select("cid", "rep", "weight").join(parts.withColumnRenamed("node", "cid"), "cid", "left").withColumn("part", F.coalesce("component_id", "cid")).drop("component_id")
+    grouped = vectors.select("cid", "rep", "weight").join(home, "cid")
     least = grouped.groupBy("part").agg(F.min("rep").alias("component_id"))
     done = grouped.join(least, "part").join(counts, "cid", "left").select("cid", "component_id", (F.col("weight") - 1 + F.coalesce("links", F.lit(0))).alias("links"))
     out = rows.select("vec_id", F.when(_valid(), _class_id()).alias("cid")).join(done, "cid", "left")
