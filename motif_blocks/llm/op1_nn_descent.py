@@ -5,11 +5,11 @@
    several tables; the best ``K`` of each point are kept.
 3. Rounds of refinement: around each point its neighbours and those that have it as a neighbour are joined with each other, so that
    neighbours of neighbours become candidates; whatever beats a list's worst entry goes in.
-4. Edges at or over the threshold give connected parts. A list whose ``K`` entries all pass may have lost
-   more, so the members of parts are compared with those of all parts of their label, block against block. That returns a count
-   for each member and which parts are linked after all, and never the pairs.
+4. Edges at or over the threshold give connected parts. What lists and chunks lose is made up for: all points of a label, those
+   without an edge too, are compared block against block. That returns a count for each point and which parts are linked after
+   all, and never the pairs. It is quadratic in the size of a label.
 5. An audit takes a bounded number of points, compares them with all of their label, and gives the recall of links and of
-   links inside a component; below the goal, further tables and rounds with longer lists follow.
+   links inside a component; below the goal the query fails.
 
 Similarities are taken in double precision from the stored values throughout.
 
@@ -32,6 +32,7 @@ THRESHOLD = 0.93
 K = 10
 TABLES = 8
 ROUNDS = 2
+PLANES = 20  # at most, for a table
 CHUNK = 512  # points that meet in a chunk of a table
 AROUND = 96  # points that are joined around one
 BLOCK = 2048  # points of a block, or of a tile of a wide one, when all are compared
@@ -117,20 +118,23 @@ def _in_chunks(k: int, keys: int, with_worst: bool):
     return run
 
 
-def first_lists(vectors: DataFrame, k: int, tables: int, bits: int, seed: int) -> DataFrame:
+def first_lists(vectors: DataFrame, k: int, tables: int, seed: int) -> DataFrame:
+    """Best entries of each point among those of its chunk, in ``tables`` tables; each label has planes for its own size."""
     def codes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            unit, space = batch.column(2), batch.column(1).to_numpy()
+            unit, space, bits = batch.column(2), batch.column(1).to_numpy(), batch.column(3).to_numpy().astype(np.int64)
             sizes = np.asarray(unit.value_lengths())
             out = np.zeros((len(sizes), tables), np.int64)
             for d in np.unique(sizes):
-                planes = np.random.default_rng([seed, int(d)]).standard_normal((int(d), tables * bits))
+                planes = np.random.default_rng([seed, int(d)]).standard_normal((int(d), tables * PLANES))
                 own = np.flatnonzero(sizes == d)
-                sign = (_matrix(unit.take(pa.array(own))) @ planes > 0).reshape(len(own), tables, bits)
-                out[own] = sign @ (1 << np.arange(bits)) + (np.arange(tables) << 24)
+                sign = (_matrix(unit.take(pa.array(own))) @ planes > 0).reshape(len(own), tables, PLANES)
+                out[own] = (sign @ (1 << np.arange(PLANES)) & (1 << bits[own, None]) - 1) + (np.arange(tables) << 24)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(space), pa.array(list(out), pa.list_(pa.int64()))], ["cid", "space", "codes"])
 
-    coded = vectors.select("cid", "space", "unit").mapInArrow(codes, "cid long, space long, codes array<long>").select("cid", F.explode("codes").alias("code"), "space").withColumn("bucket", F.xxhash64("space", "code"))
+    wanted = F.ceil(F.log2(F.count(F.lit(1)) / 256))
+    planes_of = vectors.groupBy("space").agg(F.greatest(F.lit(2), F.least(F.lit(PLANES), wanted)).cast("long").alias("bits"))
+    coded = vectors.select("cid", "space", "unit").join(planes_of, "space").select("cid", "space", "unit", "bits").mapInArrow(codes, "cid long, space long, codes array<long>").select("cid", F.explode("codes").alias("code"), "space").withColumn("bucket", F.xxhash64("space", "code"))
     size = coded.groupBy("bucket").agg(F.ceil(F.count(F.lit(1)) / CHUNK).alias("salts"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("bucket", "salts")
     dealt = coded.join(size, "bucket").select("cid", "bucket", F.pmod(F.xxhash64("cid", "bucket"), F.col("salts")).alias("salt"))
     rows = dealt.join(vectors.select("cid", "unit"), "cid").select("bucket", "salt", "cid", "unit")
@@ -212,8 +216,8 @@ def merged(home: DataFrame, joins: DataFrame) -> DataFrame:
     return home.join(names.withColumnRenamed("node", "part"), "part", "left").select("cid", F.coalesce("component_id", "part").alias("part"))
 
 
-def audited(vectors: DataFrame, counts: DataFrame, home: DataFrame, threshold: float, size: int = AUDIT) -> tuple[float, DataFrame]:
-    """Recall of ``size`` points, by comparing them with all, and the links seen on the way: of links by number, or of links within a part of ``home``, whichever is less."""
+def audited(vectors: DataFrame, counts: DataFrame, home: DataFrame, threshold: float, size: int = AUDIT) -> float:
+    """Recall of ``size`` points, by comparing them with all: of links by number, or of links within a part of ``home``, whichever is less."""
     chosen = vectors.orderBy(F.xxhash64("cid", F.lit("audit"))).limit(size).select("cid", "space", "unit").collect()
     ids, space = np.array([r.cid for r in chosen], np.int64), np.array([r.space for r in chosen], np.int64)
     by_space = {s: (ids[space == s], np.array([r.unit for r in chosen if r.space == s])) for s in set(space.tolist())}
@@ -235,33 +239,26 @@ def audited(vectors: DataFrame, counts: DataFrame, home: DataFrame, threshold: f
     row = true.join(counts.withColumnRenamed("cid", "u"), "u", "left").agg(F.sum("n"), F.sum(F.least(F.coalesce("links", F.lit(0)), "n"))).first()
     ends = [home.select(F.col("cid").alias(c), F.col("part").alias(f"{c}_part")) for c in ("u", "v")]
     inside = seen.join(ends[0], "u").join(ends[1], "v").agg(F.count(F.lit(1)), F.count_if(F.col("u_part") == F.col("v_part"))).first()
-    return min(row[1] / row[0] if row[0] else 1.0, inside[1] / inside[0] if inside[0] else 1.0), seen
+    return min(row[1] / row[0] if row[0] else 1.0, inside[1] / inside[0] if inside[0] else 1.0)
 
 
-def near_duplicates(rows: DataFrame, threshold: float = THRESHOLD, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, goal: float = GOAL, tries: int = 3) -> DataFrame:
+def near_duplicates(rows: DataFrame, threshold: float = THRESHOLD, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, goal: float = GOAL) -> DataFrame:
     """vec_id, n_links, component_id, kept for each row of ``rows(vec_id, embedding, label)``; audited_recall of the whole."""
     rows = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", "label")
     vectors, _ = materialize(points(rows), "op1-points")
-    n, spaces = vectors.agg(F.count(F.lit(1)), F.countDistinct("space")).first()
-    bits = int(min(20, max(2, np.ceil(np.log2(max(1, n / max(1, spaces) / 256))))))
-    strong = None
-    for attempt in range(tries):
-        lists, _ = materialize(kept_lists(first_lists(vectors, k, tables, bits, 17 + attempt), k), "op1-lists")
-        for _ in range(rounds):
-            old = lists.select("u", F.explode("list").alias("e")).select("u", "e.v", "e.sim")
-            lists, _ = materialize(kept_lists(old.union(refined(lists, vectors, k).select("u", "v", "sim")), k), "op1-lists")
-        edges = lists.select(F.col("u").alias("a"), F.explode("list").alias("e")).filter(F.col("e.sim") >= threshold).select("a", F.col("e.v").alias("b"))
-        strong, _ = materialize(edges if strong is None else strong.union(edges), "op1-edges")
-        parts, _ = materialize(components(strong), "op1-parts")
-        members = vectors.join(parts.select(F.col("node").alias("cid"), F.col("component_id").alias("part")), "cid")
-        found, _ = materialize(compared(members, threshold), "op1-found")
-        counts = found.filter("v is null").groupBy(F.col("u").alias("cid")).agg(F.sum("links").alias("links"))
-        lone = vectors.select("cid").join(parts.select(F.col("node").alias("cid"), F.col("component_id").alias("part")), "cid", "left")
-        home, _ = materialize(merged(lone.withColumn("part", F.coalesce("part", "cid")), found.filter("v is not null").select(F.col("u").alias("a"), F.col("v").alias("b"))), "op1-home")
-        recall, seen = audited(vectors, counts, home, threshold)
-        if recall >= goal:
-            break
-        strong, k = strong.union(seen.select(F.col("u").alias("a"), F.col("v").alias("b"))), 2 * k
+    lists, _ = materialize(kept_lists(first_lists(vectors, k, tables, 17), k), "op1-lists")
+    for _ in range(rounds):
+        old = lists.select("u", F.explode("list").alias("e")).select("u", "e.v", "e.sim")
+        lists, _ = materialize(kept_lists(old.union(refined(lists, vectors, k).select("u", "v", "sim")), k), "op1-lists")
+    edges = lists.select(F.col("u").alias("a"), F.explode("list").alias("e")).filter(F.col("e.sim") >= threshold).select("a", F.col("e.v").alias("b"))
+    parts, _ = materialize(components(edges), "op1-parts")
+    members, _ = materialize(vectors.join(parts.withColumnRenamed("node", "cid"), "cid", "left").select("space", "cid", "unit", "weight", F.coalesce("component_id", "cid").alias("part")), "op1-members")
+    found, _ = materialize(compared(members, threshold), "op1-found")
+    counts = found.filter("v is null").groupBy(F.col("u").alias("cid")).agg(F.sum("links").alias("links"))
+    home, _ = materialize(merged(members.select("cid", "part"), found.filter("v is not null").select(F.col("u").alias("a"), F.col("v").alias("b"))), "op1-home")
+    recall = audited(vectors, counts, home, threshold)
+    if recall < goal:
+        raise RuntimeError(f"audited recall {recall} is below {goal}")
     grouped = vectors.select("cid", "rep", "weight").join(home, "cid")
     least = grouped.groupBy("part").agg(F.min("rep").alias("component_id"))
     done = grouped.join(least, "part").join(counts, "cid", "left").select("cid", "component_id", (F.col("weight") - 1 + F.coalesce("links", F.lit(0))).alias("links"))

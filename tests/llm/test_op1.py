@@ -21,8 +21,8 @@ def wanted(x, threshold=op1.THRESHOLD):
         top = new
 
 
-def check(spark, x, more=()):
-    got = op1.near_duplicates(spark.createDataFrame([(i, v.tolist(), "a") for i, v in enumerate(x)] + list(more), "vec_id long, embedding array<double>, label string")).filter(f"vec_id < {len(x)}").orderBy("vec_id").collect()
+def check(spark, x, more=(), **sizes):
+    got = op1.near_duplicates(spark.createDataFrame([(i, v.tolist(), "a") for i, v in enumerate(x)] + list(more), "vec_id long, embedding array<double>, label string"), **sizes).filter(f"vec_id < {len(x)}").orderBy("vec_id").collect()
     links, top = wanted(x / np.linalg.norm(x, axis=1, keepdims=True))
     assert [r.n_links for r in got] == links.tolist()
     assert [r.component_id for r in got] == top.tolist()
@@ -31,3 +31,11 @@ def check(spark, x, more=()):
 def test_full_lists_on_both_sides_of_a_gap(spark):
     degrees = np.concatenate([np.arange(200) * 0.05, 31.3 + np.arange(200) * 0.05]) * np.pi / 180
     check(spark, np.stack([np.cos(degrees), np.sin(degrees)], axis=1))
+
+
+def test_lone_pairs_in_a_hot_label_with_a_common_direction(spark, monkeypatch):
+    monkeypatch.setattr(op1, "CHUNK", 16)
+    rng = np.random.default_rng(3)
+    x = 2.0 * np.ones(64) + rng.normal(size=(2000, 64))
+    x[1000:1100] = x[:100] + rng.normal(size=(100, 64)) * 0.3
+    check(spark, x, [(10_000 + i, [1.0, float(i)], f"b{i}") for i in range(200)], tables=2, rounds=1)
