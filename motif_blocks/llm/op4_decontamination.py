@@ -111,7 +111,10 @@ class Matcher:
                 lo, hi = max(0, at - offset - p.errors), at - offset + p.m + p.errors
                 spans = around.setdefault(number, [])
                 if spans and lo <= spans[-1][1]:
-                    spans[-1][1] = max(spans[-1][1], hi)
+                    spans[-1] = [min(spans[-1][0], lo), max(spans[-1][1], hi)]
+                    while len(spans) > 1 and spans[-1][0] <= spans[-2][1]:
+                        start, stop = spans.pop()
+                        spans[-1] = [min(spans[-1][0], start), max(spans[-1][1], stop)]
                 else:
                     spans.append([lo, hi])
         out = []
