@@ -1,23 +1,28 @@
 """Exact removal of repeated passages by bucket-pointer refinement.
 
-A byte goes if a string of ``LENGTH`` bytes over it also starts anywhere else. Suffixes are compared only
-where this can hold:
+Two lengths are settled in one search. A byte goes if a string of ``LENGTH`` bytes over it also starts anywhere else. Beside it the
+operator finds *passages*: runs of repeated strings of ``PASSAGE`` bytes that have ``WORDS`` words or LENGTH bytes at least, which is what
+a reader would call a repeated passage of over 50 words, however short its words are. Suffixes are compared only where
+either can hold:
 
-1. Every window of LENGTH bytes has one anchor, the leftmost of its q-grams with the least hash, so that equal windows have
+1. Every window of PASSAGE bytes has one anchor, the leftmost of its q-grams with the least hash, so that equal windows have
    equal anchors at equal offsets. An anchor is kept if it occurs at two places, by a map-side combined minimum and
    maximum of places.
 2. The windows of kept anchors are gathered by anchor, in contexts that overlap as little as the windows do. Equal contexts of
    one document are settled on the spot and sent once.
 3. In each chunk of whole anchor groups the positions fall into buckets by their q-gram. Buckets are refined by sorting on the bucket
    identifiers of the positions one length further, and the refined identifiers serve for the next,
-   twice as long refinement, until a bucket stands for LENGTH bytes. Windows in buckets with two places are repeated.
+   twice as long refinement, until a bucket stands for PASSAGE bytes, and once more with an overlap for LENGTH bytes. Windows in buckets
+   with two places are repeated. Equal longer windows begin with equal shorter ones, so that they meet at the same anchor.
 4. Anchors with very many places are salted into groups of bounded size; one window of each bucket of such a group meets
    those of the other groups by a hash of the window, packed into as many parts as the anchor has groups.
 
 Texts that are equal as a whole are one class: it is searched once, and removed as a whole where it is long enough.
+What is written in between is deleted when the result is there, but for the last table, which the result reads.
 
 Defined cases: a null text counts as empty; repeated rows are documents of their own (so they are copies); texts shorter than LENGTH
-lose nothing; a null doc_id is carried through; an empty table gives an empty result; further columns are ignored (``cleaned`` keeps them).
+lose nothing; a null doc_id is carried through; an empty table gives an empty result; further columns are ignored (``cleaned`` keeps them,
+whatever their names are).
 """
 
 from __future__ import annotations
@@ -27,14 +32,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, small_batches, table
+from .common import delete, free_name, materialize, small_batches, table
 
 LENGTH = 400
-Q = 100  # LENGTH is four q-grams
-GROUP = 4096  # places of an anchor that meet in one group
+PASSAGE = 240  # bytes of a string whose repetition may be part of a passage: fewer than 50 words have
+WORDS = 50
+GROUP = 512  # places of an anchor that meet in one group
 SEGMENT = 1 << 22
 CHUNK_BYTES = 1 << 20
 _POSITION = np.uint64((1 << 24) - 1)
@@ -52,7 +58,7 @@ def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers[0][:n], _powers[1][:n]
 
 
-def grams(data: np.ndarray, q: int = Q) -> np.ndarray:
+def grams(data: np.ndarray, q: int) -> np.ndarray:
     """64-bit hashes of all q-grams of ``data`` (uint8), mixed so that their order says nothing about the text."""
     n = len(data)
     up, down = _power_tables(n)
@@ -65,7 +71,7 @@ def grams(data: np.ndarray, q: int = Q) -> np.ndarray:
     return h
 
 
-def anchors(data: np.ndarray, length: int = LENGTH, q: int = Q) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+def anchors(data: np.ndarray, length: int, q: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
     """(hash, position, first window, last window) of the anchors, segment by segment."""
     for base in range(0, max(0, len(data) - length + 1), SEGMENT):
         part = data[base : base + SEGMENT + length - 1]
@@ -94,21 +100,37 @@ def refine(ids: np.ndarray, at: np.ndarray, step: int) -> np.ndarray:
     return np.unique(pair, return_inverse=True)[1]
 
 
-def repeated(contexts: list[bytes], starts: np.ndarray, length: int = LENGTH, q: int = Q) -> tuple[np.ndarray, np.ndarray]:
-    """For the first ``starts[i]`` windows of each context: bucket number, size of the bucket."""
+def repeated(contexts: list[bytes], starts: np.ndarray, lengths: tuple[int, ...], q: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """For each length: bucket number and bucket size of the first ``starts[i]`` windows of each context; size 0 where a window doesn't fit in."""
     data = np.frombuffer(b"".join(contexts), np.uint8)
-    base = np.concatenate([[0], np.cumsum([len(c) for c in contexts])])[:-1]
+    ends = np.cumsum([len(c) for c in contexts])
+    base = ends - np.array([len(c) for c in contexts])
     window = np.repeat(base - np.concatenate([[0], np.cumsum(starts)])[:-1], starts) + np.arange(starts.sum())
+    room = np.repeat(ends, starts) - window
+    levels = [q]
+    while levels[-1] < lengths[0]:
+        levels.append(2 * levels[-1])
+    levels += lengths[1:]
+    # from the longest level down: where identifiers of a level are looked up
+    wanted, later = [], np.zeros(0, np.int64)
+    for level, step in reversed(list(zip(levels, np.diff(levels + [levels[-1]]), strict=True))):
+        own = [window[room >= level]] if level in lengths else []
+        later = np.unique(np.concatenate([later, later + step, *own]))
+        wanted.insert(0, later)
     ids = np.zeros(len(data), np.int64)
     ids[: len(data) - q + 1] = np.unique(grams(data, q), return_inverse=True)[1]
-    span = q
-    while span < length:
-        # identifiers for twice the length, wherever a later refinement will look
-        later = np.unique(np.concatenate([window + o for o in range(0, length - 2 * span + 1, 2 * span)]))
-        wider = np.zeros(len(ids), np.int64)
-        wider[later] = refine(ids, later, span)
-        ids, span = wider, 2 * span
-    return ids[window], np.bincount(ids[window])[ids[window]]
+    out = []
+    for k, level in enumerate(levels):
+        if k:
+            wider = np.zeros(len(ids), np.int64)
+            wider[wanted[k]] = refine(ids, wanted[k], level - levels[k - 1])
+            ids = wider
+        if level in lengths:
+            fits = room >= level
+            size = np.zeros(len(window), np.int64)
+            size[fits] = np.bincount(ids[window[fits]])[ids[window[fits]]]
+            out.append((ids[window], size))
+    return out
 
 
 def _runs(flags: np.ndarray) -> np.ndarray:
@@ -116,13 +138,14 @@ def _runs(flags: np.ndarray) -> np.ndarray:
     return np.stack([np.flatnonzero(edge > 0), np.flatnonzero(edge < 0)], axis=1)
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
+def _keyed(docs: DataFrame, *carried: Column) -> DataFrame:
+    """Text (null: empty) and its two hashes, beside what is carried along."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    return docs.withColumns({"__text": text, "__k1": F.xxhash64(text), "__k2": F.hash(text)})
+    return docs.select(text.alias("body"), F.xxhash64(text).alias("k1"), F.hash(text).alias("k2"), *carried)
 
 
-CONTEXT = "anchor long, salt int, salts int, k1 long, k2 int, lo long, starts int, context binary"
-FOUND = "k1 long, k2 int, lo long, hi long, anchor long, part int, pack binary"
+CONTEXT = "anchor long, salt int, salts int, k1 long, k2 int, lo long, starts int, context binary, wide boolean"
+FOUND = "k1 long, k2 int, lo long, hi long, wide boolean, anchor long, part int, pack binary"
 
 
 def _emit_anchors(length: int, q: int):
@@ -149,10 +172,12 @@ def _emit_anchors(length: int, q: int):
     return run
 
 
-def _emit_contexts(length: int, q: int):
+def _emit_contexts(lengths: tuple[int, ...], q: int):
+    length, reach = lengths[0], lengths[-1]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [x.split()[0] for x in CONTEXT.split(", ")]
-        types = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary()]
+        types = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.bool_()]
         for batch in batches:
             rows: list[tuple] = []
             size = 0
@@ -160,22 +185,25 @@ def _emit_contexts(length: int, q: int):
                 data, salts = _bytes(text), {x["anchor"]: x["salts"] for x in kept}
                 wanted, raw = np.fromiter(salts, np.int64, len(salts)), data.tobytes()
                 seen: dict[tuple, int] = {}
-                settled: list[tuple[int, int]] = []
+                settled: dict[bool, list[tuple[int, int]]] = {False: [], True: []}
                 for h, at, first, last in anchors(data, length, q):
                     h = h.astype(np.int64)
                     for i in np.flatnonzero(np.isin(h, wanted)).tolist():
                         lo, hi, anchor = int(first[i]), int(last[i]), int(h[i])
-                        context = raw[lo : hi + length]
-                        sent = (anchor, int(at[i]) - lo, hash(context), len(context))
+                        context = raw[lo : hi + reach]
+                        sent = (anchor, int(at[i]) - lo, hi - lo, hash(context), len(context))
                         if sent in seen:
-                            settled += [(lo, hi + length), (seen[sent], seen[sent] + len(context))]
+                            settled[False] += [(x, x + hi - lo + length) for x in (lo, seen[sent])]
+                            if len(context) >= reach:
+                                settled[True] += [(x, x + len(context)) for x in (lo, seen[sent])]
                             continue
                         seen[sent] = lo
                         many = salts[anchor]
-                        rows.append((anchor, hash((k1, lo)) % many, many, k1, k2, lo, hi - lo + 1, context))
+                        rows.append((anchor, hash((k1, lo)) % many, many, k1, k2, lo, hi - lo + 1, context, False))
                         size += len(context)
-                for lo, hi in _merged(settled):
-                    rows.append((k1 ^ lo, 0, 0, k1, k2, lo, hi, None))
+                for wide in {False, reach > length}:
+                    for lo, hi in _merged(settled[wide]):
+                        rows.append((k1 ^ lo, 0, 0, k1, k2, lo, hi, None, wide))
                 if size > CHUNK_BYTES:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names)
                     rows, size = [], 0
@@ -195,138 +223,140 @@ def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def _search(length: int, q: int):
+def _search(lengths: tuple[int, ...], q: int):
     def chunk(rows: list[tuple]) -> list[tuple]:
         rows = list({(r[0], r[3], r[4], r[5]): r for r in rows}.values())
         starts = np.array([r[6] for r in rows])
-        bucket, size = repeated([r[7] for r in rows], starts, length, q)
-        again, out, at = size >= 2, [], 0
-        packs: dict[tuple, list[list]] = {}
-        sent: set = set()
-        for (anchor, salt, salts, k1, k2, lo, n, context), a in zip(rows, np.concatenate([[0], np.cumsum(starts)])[:-1], strict=True):
-            flags = again[a : a + n]
-            out += [(k1, k2, lo + int(x), lo + int(y) - 1 + length, None, None, None) for x, y in _runs(flags)]
-            if salts > 1:  # meet the other groups of this anchor, in as many parts as there are groups
-                for i in range(n):
-                    if not flags[i] or (b := int(bucket[a + i])) not in sent:
-                        if flags[i]:
-                            sent.add(b)
-                        seal = int.from_bytes(hashlib.blake2b(context[i : i + length], digest_size=8).digest(), "little", signed=True)
-                        packs.setdefault((anchor, salt, seal % salts), []).append((seal, not flags[i], k1, k2, lo + i))
-            at += n
-        out += [(None, None, None, None, anchor, part, np.array(got, np.int64).tobytes()) for (anchor, _, part), got in packs.items()]
-        return out
+        first = np.concatenate([[0], np.cumsum(starts)])[:-1]
+        out: list[tuple] = []
+        packs: dict[tuple, list[tuple]] = {}
+        for level, (bucket, size) in enumerate(repeated([r[7] for r in rows], starts, lengths, q)):
+            length, wide, sent = lengths[level], level > 0, set()
+            for (anchor, salt, salts, k1, k2, lo, n, context, _), a in zip(rows, first.tolist(), strict=True):
+                flags = size[a : a + n] >= 2
+                out += [(k1, k2, lo + int(x), lo + int(y) - 1 + length, wide, None, None, None) for x, y in _runs(flags)]
+                if salts > 1:  # meet the other groups of this anchor, in as many parts as there are groups
+                    for i in np.flatnonzero(size[a : a + n]).tolist():
+                        if not flags[i] or (b := int(bucket[a + i])) not in sent:
+                            if flags[i]:
+                                sent.add(b)
+                            seal = int.from_bytes(hashlib.blake2b(context[i : i + length], digest_size=8).digest(), "little", signed=True)
+                            packs.setdefault((anchor, salt, seal % salts, wide), []).append((seal, not flags[i], k1, k2, lo + i))
+        return out + [(None, None, None, None, wide, anchor, part, np.array(got, np.int64).tobytes()) for (anchor, _, part, wide), got in packs.items()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def send(found: list[tuple]) -> pa.RecordBatch:
-            return _found(found)
-
         held, size, done = [], 0, []
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if row[7] is None:
-                    done.append((row[3], row[4], row[5], row[6], None, None, None))
+                    done.append((row[3], row[4], row[5], row[6], row[8], None, None, None))
                     continue
                 if size > CHUNK_BYTES and (held[-1][0], held[-1][1]) != (row[0], row[1]):
-                    yield send(done + chunk(held))
+                    yield _found(done + chunk(held))
                     held, size, done = [], 0, []
                 held.append(row)
                 size += len(row[7])
         if held or done:
-            yield send(done + (chunk(held) if held else []))
+            yield _found(done + (chunk(held) if held else []))
 
     return run
 
 
 def _found(rows: list[tuple]) -> pa.RecordBatch:
-    types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 7, types, strict=True)], [x.split()[0] for x in FOUND.split(", ")])
+    types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.binary()]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 8, types, strict=True)], [x.split()[0] for x in FOUND.split(", ")])
 
 
-def _meet(length: int):
+def _meet(lengths: tuple[int, ...]):
     """Windows that are single in their own group, but not among all groups of the anchor."""
 
-    def settle(blobs: list[bytes]) -> list[tuple]:
+    def settle(blobs: list[bytes], wide: bool) -> list[tuple]:
         seal, own, k1, k2, lo = np.concatenate([np.frombuffer(b, np.int64).reshape(-1, 5) for b in blobs]).T
         _, inverse, n = np.unique(seal, return_inverse=True, return_counts=True)
-        return [(int(k1[i]), int(k2[i]), int(lo[i]), int(lo[i]) + length, None, None, None) for i in np.flatnonzero((own == 1) & (n[inverse] > 1))]
+        return [(int(k1[i]), int(k2[i]), int(lo[i]), int(lo[i]) + lengths[wide], wide, None, None, None) for i in np.flatnonzero((own == 1) & (n[inverse] > 1))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, blobs = None, []
         for batch in batches:
             out = []
-            for anchor, part, pack in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if now != (anchor, part):
-                    out += settle(blobs) if blobs else []
-                    now, blobs = (anchor, part), []
+            for anchor, part, wide, pack in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if now != (anchor, part, wide):
+                    out += settle(blobs, now[2]) if blobs else []
+                    now, blobs = (anchor, part, wide), []
                 blobs.append(pack)
             yield _found(out)
         if blobs:
-            yield _found(settle(blobs))
+            yield _found(settle(blobs, now[2]))
 
     return run
 
 
-def spans(docs: DataFrame, length: int = LENGTH, group: int = GROUP) -> DataFrame:
-    """(k1, k2, spans): for each class of equal texts, the byte ranges that are repeated, in order."""
-    small_batches(docs.sparkSession)
-    q = length // 4
-    if length % 4:
-        raise ValueError("the length must be a multiple of four")
-    keyed = _keyed(docs)
-    texts = keyed.filter(F.octet_length("__text") >= length)
-    found, _ = materialize(texts.select("__text", "__k1", "__k2").mapInArrow(_emit_anchors(length, q), "anchor long, a long, b long, n long, k1 long, k2 int"), "op10-anchors")
+def spans(docs: DataFrame, length: int = PASSAGE, longer: int | None = None, group: int = GROUP) -> DataFrame:
+    """(k1, k2, spans, wide): for each class of equal texts, the byte ranges that are repeated, in order; ``wide`` those for strings of ``longer`` bytes."""
+    spark = docs.sparkSession
+    small_batches(spark)
+    q, lengths = length // 4, (length, longer) if longer else (length,)
+    if length % 4 or lengths[-1] > 2 * length:
+        raise ValueError("the length must be a multiple of four, and the longer one twice as long at most")
+    texts = _keyed(docs, F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 62))).alias("first"), F.octet_length(F.col("text").cast("string")).alias("size")).filter(F.col("size") >= length)
+    found, found_at = materialize(texts.select("body", "k1", "k2").mapInArrow(_emit_anchors(length, q), "anchor long, a long, b long, n long, k1 long, k2 int"), "op10-anchors")
     kept = found.groupBy("anchor").agg(F.min("a").alias("a"), F.max("b").alias("b"), F.sum("n").alias("n")).filter("a != b")
     # written, so that the join has plain exchanges on both sides and a common anchor can be split there
-    kept, _ = materialize(kept.select("anchor", F.ceil(F.col("n") / group).cast("int").alias("salts")), "op10-kept")
+    kept, kept_at = materialize(kept.select("anchor", F.ceil(F.col("n") / group).cast("int").alias("salts")), "op10-kept")
     wanted = found.select("anchor", "k1", "k2").join(kept, "anchor").groupBy("k1", "k2").agg(F.collect_set(F.struct("anchor", "salts")).alias("kept"))
-    first = F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 62)))
-    classes = texts.groupBy(F.col("__k1").alias("k1"), F.col("__k2").alias("k2")).agg(F.min(first).alias("first"), F.count(F.lit(1)).alias("copies"))
+    classes = texts.groupBy("k1", "k2").agg(F.min("first").alias("first"), F.max("size").alias("size"), F.count(F.lit(1)).alias("copies"))
     chosen = wanted.join(classes.select("k1", "k2", "first"), ["k1", "k2"])
-    bodies = texts.select("__text", F.col("__k1").alias("k1"), F.col("__k2").alias("k2"), first.alias("first"))
-    contexts = bodies.join(chosen, ["k1", "k2", "first"]).select("__text", "k1", "k2", "kept").mapInArrow(_emit_contexts(length, q), CONTEXT)
+    contexts = texts.drop("size").join(chosen, ["k1", "k2", "first"]).select("body", "k1", "k2", "kept").mapInArrow(_emit_contexts(lengths, q), CONTEXT)
     dealt = contexts.repartition("anchor", "salt").sortWithinPartitions("anchor", "salt")
-    seen, _ = materialize(dealt.mapInArrow(_search(length, q), FOUND), "op10-found")
-    parts = seen.filter("pack is not null").select("anchor", "part", "pack").repartition("anchor", "part").sortWithinPartitions("anchor", "part")
-    across = parts.mapInArrow(_meet(length), FOUND).select("k1", "k2", "lo", "hi")
-    whole = classes.filter("copies > 1").select("k1", "k2", F.lit(0).cast("long").alias("lo"), F.lit((1 << 62)).alias("hi"))
-    rows = seen.filter("pack is null").select("k1", "k2", "lo", "hi").union(across).union(whole)
-    return rows.groupBy("k1", "k2").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("spans"))
+    seen, _ = materialize(dealt.mapInArrow(_search(lengths, q), FOUND), "op10-found")
+    delete(spark, found_at)
+    delete(spark, kept_at)
+    parts = seen.filter("pack is not null").select("anchor", "part", "wide", "pack").repartition("anchor", "part", "wide").sortWithinPartitions("anchor", "part", "wide")
+    across = parts.mapInArrow(_meet(lengths), FOUND).select("k1", "k2", "lo", "hi", "wide")
+    copies = classes.filter("copies > 1").select("k1", "k2", F.lit(0).cast("long").alias("lo"), F.lit(1 << 62).alias("hi"), F.explode(F.array(F.lit(False), F.col("size") >= lengths[-1])).alias("wide"))
+    rows = seen.filter("pack is null").select("k1", "k2", "lo", "hi", "wide").union(across).union(copies)
+    some = lambda flag: F.array_sort(F.collect_set(F.when(F.col("wide") == flag, F.struct("lo", "hi"))))
+    return rows.groupBy("k1", "k2").agg(some(False).alias("spans"), some(True).alias("wide"))
+
+
+def _inside(raw: bytes, found: list | None) -> list[tuple[int, int]]:
+    return [(a, min(b, len(raw))) for a, b in _merged([(x["lo"], x["hi"]) for x in found or []])]
+
 
+def _passages(raw: bytes, found: list | None, words: int, length: int) -> list[tuple[int, int]]:
+    """Merged ranges that hold enough words, or enough bytes where words are few and long."""
+    return [(a, b) for a, b in _inside(raw, found) if b - a >= length or len(raw[a:b].split()) >= words]
 
-def _cut(text: str, found: list | None) -> tuple[bytes, list[tuple[int, int]]]:
-    raw = text.encode()
-    gone = [(a, min(b, len(raw))) for a, b in _merged([(x["lo"], x["hi"]) for x in found or []])]
+
+def _rest(raw: bytes, gone: list[tuple[int, int]]) -> bytes:
     at, kept = 0, []
     for a, b in gone:
         kept.append(raw[at:a])
         at = b
-    return b"".join([*kept, raw[at:]]), gone
-
+    return b"".join([*kept, raw[at:]])
 
-def _joined(docs: DataFrame, length: int) -> DataFrame:
-    return _keyed(docs).join(spans(docs, length).withColumnsRenamed({"k1": "__k1", "k2": "__k2", "spans": "__spans"}), ["__k1", "__k2"], "left")
 
-
-def digests(docs: DataFrame, length: int = LENGTH) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each document."""
+def digests(docs: DataFrame, length: int = LENGTH, passage: int = PASSAGE, words: int = WORDS) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each document, by strings of ``length`` bytes; n_passages and passage_bytes count its repeated passages."""
+    columns = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_passages long, passage_bytes long"
+    types = [pa.int64()] * 3 + [pa.string()] + [pa.int64()] * 2
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
-            for text, found in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                kept, gone = _cut(text, found)
-                n = sum(b - a for a, b in gone)
-                rows.append((len(kept) + n, n, len(gone), hashlib.sha256(kept).hexdigest()))
-            cols = list(zip(*rows, strict=True)) if rows else [[]] * 4
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, [pa.int64()] * 3 + [pa.string()], strict=True))], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+            for text, found, wide in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3)), strict=True):
+                raw = text.encode()
+                gone, runs = _inside(raw, wide), _passages(raw, found, words, length)
+                rows.append((len(raw), sum(b - a for a, b in gone), len(gone), hashlib.sha256(_rest(raw, gone)).hexdigest(), len(runs), sum(b - a for a, b in runs)))
+            cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, types, strict=True))], [x.split()[0] for x in columns.split(", ")])
 
-    return _joined(docs, length).select(F.col("doc_id").cast("long").alias("doc_id"), "__text", "__spans").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    joined = _keyed(docs, F.col("doc_id").cast("long").alias("doc_id")).join(spans(docs, passage, length), ["k1", "k2"], "left")
+    return joined.select("doc_id", "body", "spans", "wide").mapInArrow(run, columns)
 
 
-def cleaned(docs: DataFrame, length: int = LENGTH) -> DataFrame:
+def cleaned(docs: DataFrame, passage: int = PASSAGE, words: int = WORDS, length: int = LENGTH) -> DataFrame:
     """``docs`` with the repeated passages cut out of text; bytes of a character that is cut through go with it."""
-
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -335,11 +365,20 @@ def cleaned(docs: DataFrame, length: int = LENGTH) -> DataFrame:
             found = cols.pop()
             if found.null_count < len(found):
                 texts = zip(cols[at], found, strict=True)  # one at a time, not all of a batch as Python objects
-                cols[at] = pa.array((t.as_py() if not f.is_valid else _cut(t.as_py(), f.as_py())[0].decode(errors="ignore") for t, f in texts), pa.string())
+                cols[at] = pa.array((t.as_py() if not f.is_valid else without(t.as_py(), f.as_py()) for t, f in texts), pa.string())
             yield pa.RecordBatch.from_arrays(cols, batch.schema.names[:-1])
 
-    plain = _joined(docs, length).withColumn("text", F.col("text").cast("string")).select(*docs.columns, "__spans")
-    return plain.mapInArrow(run, plain.drop("__spans").schema)
+    def without(text: str, found: list) -> str:
+        raw = text.encode()
+        gone = _passages(raw, found, words, length)
+        return _rest(raw, gone).decode(errors="ignore") if gone else text
+
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
+    joined = _keyed(docs, row).drop("body").join(spans(docs, passage), ["k1", "k2"], "left")
+    names = [F.col("row").getField(c).alias(c) for c in docs.columns]
+    names[at] = names[at].cast("string").alias("text")
+    plain = joined.select(*names)
+    return joined.select(*names, F.col("spans").alias(free_name(docs, "spans"))).mapInArrow(run, plain.schema)
 
 
 def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
