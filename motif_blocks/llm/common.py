@@ -57,6 +57,23 @@ def materialize(df: DataFrame, tag: str, partition_by: list[str] | None = None)
     return spark.read.schema(df.schema).parquet(path), path
 
 
+class Scratch:
+    """Folders of one operator's intermediates, deleted when what was read from them is written elsewhere."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def write(self, df: DataFrame, tag: str) -> DataFrame:
+        back, path = materialize(df, tag)
+        self.paths.append(path)
+        return back
+
+    def clear(self) -> None:
+        for path in self.paths:
+            delete(self.spark, path)
+        self.paths.clear()
+
+
 def small_batches(spark: SparkSession) -> None:
     """Keep Arrow batches of whole texts small, in workers and beside the heap. A setting of the session, free to change at run time."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"

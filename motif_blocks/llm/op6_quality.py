@@ -141,30 +141,41 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Trees:
             x = _matrix(batch.column(0).to_pylist())
             yield pa.RecordBatch.from_arrays([pa.array(list(x), pa.list_(pa.float64())), batch.column(1)], ["x", "y"])
 
-    got = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(chosen, "doc_id").select("text", "y").mapInArrow(features, "x array<double>, y int").toArrow()
+    # one row for each id, so that repeated rows don't enlarge what comes to the driver
+    found = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(chosen, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y"))
+    got = found.select("text", "y").mapInArrow(features, "x array<double>, y int").toArrow()
     x = np.array(got.column("x").to_pylist(), dtype=np.float64).reshape(got.num_rows, len(NAMES))
     y = np.array(got.column("y").to_pylist(), dtype=np.float64)
     order = np.lexsort((*x.T, y))  # the same model however the rows arrive
     return fit(x[order], y[order])
 
 
-def scored(docs: DataFrame, model: Trees, cut: float = CUT, keep: list[str] | None = None) -> DataFrame:
-    """``docs`` with held_out, score and predicted; only doc_id and the columns of ``keep`` stay."""
+def scored(docs: DataFrame, model: Trees, cut: float = CUT) -> DataFrame:
+    """doc_id, held_out, score and predicted for each row of ``docs``."""
     small_batches(docs.sparkSession)
-    names = ["doc_id", *(c for c in keep or [] if c != "doc_id")]
-    own = "text" in names and dict(docs.dtypes)["text"] == "string"  # then the text that is kept is scored, and not sent twice
-    at = names.index("text") if own else len(names) + 1
-    schema = ", ".join([*(f"`{n}` {t}" for n, t in docs.select(*names).dtypes), "held_out boolean", "score double"])
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            s = model.score(_matrix(batch.column(at).to_pylist()))
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(names) + 1], pa.array(s, pa.float64())], [*names, "held_out", "score"])
+            s = model.score(_matrix(batch.column(2).to_pylist()))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:2], pa.array(s, pa.float64())], ["doc_id", "held_out", "score"])
 
-    rows = docs.select(*names, is_held_out(F.col("doc_id")).alias("held_out"), *([] if own else [F.col("text").cast("string").alias("__text")]))
+    rows = docs.select("doc_id", is_held_out(F.col("doc_id")).alias("held_out"), F.col("text").cast("string").alias("text"))
+    schema = f"doc_id {dict(docs.dtypes)['doc_id']}, held_out boolean, score double"
     return rows.mapInArrow(score, schema).withColumn("predicted", F.when(F.col("score") >= cut, 1).otherwise(0))
 
 
+def accepted(docs: DataFrame, model: Trees, cut: float = CUT) -> DataFrame:
+    """The rows of ``docs`` that score ``cut`` or more, with all their columns, whatever these are called."""
+    small_batches(docs.sparkSession)
+    at = docs.columns.index("text")
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(model.score(_matrix(batch.column(at).cast(pa.string()).to_pylist())) >= cut))
+
+    return docs.mapInArrow(keep, docs.schema)
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").withColumn("doc_id", F.col("doc_id").cast("long"))
     return scored(docs, train(docs, table(spark, sf_dir, "labels")))

@@ -30,10 +30,10 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, materialize, small_batches, table
+from .common import Scratch, components, free_name, materialize, small_batches, table
 
 SHINGLE = 5
 PERCENT = 80
@@ -260,10 +260,10 @@ def _open(size: int, percent: int):
     return run
 
 
-def _met(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataFrame) -> DataFrame:
+def _met(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataFrame, scratch: Scratch) -> DataFrame:
     """Texts of members(grp, cid, comp) and then of queries(grp, cid, comp), group by group, with many queries in salts."""
     # written, so that the joins have plain exchanges on both sides and a common group can be split there
-    asked, _ = materialize(queries.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / QUERIES_A_TASK).cast("int").alias("salts")), "op8-asked")
+    asked = scratch.write(queries.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / QUERIES_A_TASK).cast("int").alias("salts")), "op8-asked")
     held = members.join(asked, "grp").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).select("grp", "salt", F.lit(0).alias("role"), "cid", "comp")
     posed = queries.join(asked, "grp").select("grp", F.pmod(F.xxhash64("cid"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "cid", "comp")
     rows = held.union(posed).join(classes.select("cid", F.col("rep").alias("doc_id")), "cid")
@@ -271,64 +271,68 @@ def _met(members: DataFrame, queries: DataFrame, classes: DataFrame, docs: DataF
     return full.repartition("grp", "salt").sortWithinPartitions("grp", "salt", "role")
 
 
-def _led(queries: DataFrame, classes: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+def _led(queries: DataFrame, classes: DataFrame, docs: DataFrame, size: int, percent: int, scratch: Scratch) -> DataFrame:
     """What ``_follow`` finds for queries(grp, cid), where grp is the leader's cid."""
     both = queries.withColumn("comp", F.col("cid"))
     leaders = both.select("grp", F.col("grp").alias("cid"), F.col("grp").alias("comp")).distinct()
-    return _met(leaders, both, classes, docs).mapInArrow(_follow(size, percent), "a long, b long, grp long, share double")
+    return _met(leaders, both, classes, docs, scratch).mapInArrow(_follow(size, percent), "a long, b long, grp long, share double")
 
 
 def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group: int = GROUP) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of ``docs``."""
     spark = docs.sparkSession
     small_batches(spark)
+    scratch = Scratch(spark)
     bits = min(22, max(14, docs.count().bit_length() + 4))
     parts = max(1, (1 << bits) >> 16)
     texts = _texts(docs)
     sig, _ = materialize(texts.mapInArrow(_signatures(size, bits, parts), "doc_id long, n long, cid long, bands array<long>, part int, counts binary"), "op8-signatures")
     own = sig.filter("part is null")
     level = spark.sparkContext.broadcast(_sketch(sig, bits, parts).tobytes())
-    classes, _ = materialize(own.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands")), "op8-classes")
+    classes = scratch.write(own.filter("cid is not null").groupBy("cid").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("bands").alias("bands")), "op8-classes")
 
     # groups: leaders of min-hash bands, checked
     banded = classes.select("cid", "n", F.explode("bands").alias("band"))
     leaders = [F.min(F.struct(F.xxhash64("cid", F.lit(r)).alias("h"), "cid", "n")).alias(f"l{r}") for r in range(LEADERS)]
     lead = banded.groupBy("band").agg(F.count(F.lit(1)).alias("k"), *leaders).filter("k > 1").select("band", F.explode(F.array_distinct(F.array(*(f"l{r}" for r in range(LEADERS))))).alias("lead")).select("band", F.col("lead.cid").alias("grp"), F.col("lead.n").alias("m"))
     posed = banded.join(lead, "band").filter(F.col("cid") != F.col("grp")).filter(100 * F.least("n", "m") >= percent * F.greatest("n", "m")).select("grp", "cid").distinct()
-    posed, _ = materialize(posed, "op8-posed")
-    first, _ = materialize(_led(posed, classes, docs, size, percent), "op8-links")
-    central, _ = materialize(first.filter("b is null").groupBy("grp").agg(F.max(F.struct("share", "a")).alias("best")).select("grp", F.col("best.a").alias("lead")), "op8-central")
+    posed = scratch.write(posed, "op8-posed")
+    first = scratch.write(_led(posed, classes, docs, size, percent, scratch), "op8-links")
+    central = scratch.write(first.filter("b is null").groupBy("grp").agg(F.max(F.struct("share", "a")).alias("best")).select("grp", F.col("best.a").alias("lead")), "op8-central")
     again = posed.union(posed.select("grp", F.col("grp").alias("cid")).distinct()).join(central, "grp").filter("cid != lead").select(F.col("lead").alias("grp"), "cid").distinct()
-    again, _ = materialize(again, "op8-posed")
-    nearer, _ = materialize(_led(again, classes, docs, size, percent), "op8-links")
-    part1, _ = materialize(components(first.union(nearer).filter("b is not null").select("a", "b")), "op8-parts")
+    again = scratch.write(again, "op8-posed")
+    nearer = scratch.write(_led(again, classes, docs, size, percent, scratch), "op8-links")
+    part1 = scratch.write(components(first.union(nearer).filter("b is not null").select("a", "b")), "op8-parts")
     large = part1.groupBy("component_id").agg(F.count(F.lit(1)).alias("members")).filter(F.col("members") >= group // 8)
-    large, _ = materialize(large, "op8-large")
-    crowd, _ = materialize(banded.groupBy("band").agg(F.count(F.lit(1)).alias("k")).filter("k > 1"), "op8-crowd")
+    large = scratch.write(large, "op8-large")
+    crowd = scratch.write(banded.groupBy("band").agg(F.count(F.lit(1)).alias("k")).filter("k > 1"), "op8-crowd")
     near = banded.join(crowd, "band").groupBy("cid").agg(F.max(F.struct("k", "band")).alias("best")).select("cid", F.col("best.band").alias("band"))
     placed = classes.select("cid", "n").join(part1.select(F.col("node").alias("cid"), F.col("component_id").alias("comp")), "cid", "left").join(near, "cid", "left")
     placed = placed.join(large.select(F.col("component_id").alias("comp"), "members"), "comp", "left")
     key = F.when(F.col("members").isNotNull(), F.xxhash64("comp", F.lit("part"))).when(F.col("band").isNotNull(), F.xxhash64("band", F.lit("band"))).otherwise(F.xxhash64("cid", F.lit("alone")))
-    placed, _ = materialize(placed.select("cid", "n", F.coalesce("comp", "cid").alias("comp"), key.alias("key")), "op8-placed")
+    placed = scratch.write(placed.select("cid", "n", F.coalesce("comp", "cid").alias("comp"), key.alias("key")), "op8-placed")
     sized = placed.groupBy("key").agg(F.greatest(F.ceil(F.count(F.lit(1)) / group), F.ceil(F.sum("n") / GROUP_SHINGLES)).alias("chunks")).filter("chunks > 1")
-    sized, _ = materialize(sized, "op8-sized")
+    sized = scratch.write(sized, "op8-sized")
     grp = F.xxhash64("key", F.pmod(F.xxhash64("cid"), F.coalesce("chunks", F.lit(1))))
-    grouped, _ = materialize(placed.join(sized, "key", "left").select("cid", "n", "comp", grp.alias("grp")), "op8-groups")
+    grouped = scratch.write(placed.join(sized, "key", "left").select("cid", "n", "comp", grp.alias("grp")), "op8-groups")
 
     # the matrix of prefix tokens and groups, without tokens of one document
-    prefix = texts.mapInArrow(_prefixes(size, bits, percent, level), "token long, cid long, n int")
-    by_token = Window.partitionBy("token")
-    shared = prefix.withColumns({"a": F.min("cid").over(by_token), "b": F.max("cid").over(by_token)}).filter("a != b").select("token", "cid").distinct()
-    cells, _ = materialize(shared.join(grouped, "cid"), "op8-matrix")
+    # a token's classes are combined map-side and joined back, so that a common token's rows are never in one task
+    tokens = Scratch(spark)
+    prefix = tokens.write(texts.mapInArrow(_prefixes(size, bits, percent, level), "token long, cid long, n int").select("token", "cid"), "op8-prefixes")
+    several = tokens.write(prefix.groupBy("token").agg(F.min("cid").alias("a"), F.max("cid").alias("b")).filter("a != b").select("token"), "op8-several")
+    shared = prefix.join(several, "token").distinct()
+    cells = scratch.write(shared.join(grouped, "cid"), "op8-matrix")
+    tokens.clear()
     across = cells.groupBy("token").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a != b").select("token")
     live = cells.join(across, "token")
     matrix = live.groupBy("token", "grp").agg(F.min("n").alias("least"), F.max("n").alias("most"), F.min("comp").alias("a"), F.max("comp").alias("b"))
     asks = live.select("token", "cid", "n", "comp", F.col("grp").alias("own"))
     fit = (100 * F.col("n") >= percent * F.col("least")) & (100 * F.col("most") >= percent * F.col("n"))
     second = asks.join(matrix, "token").filter((F.col("own") <= F.col("grp")) & ((F.col("a") != F.col("comp")) | (F.col("b") != F.col("comp"))) & fit).select("grp", "cid", "comp").distinct()
-    second, _ = materialize(second, "op8-queries")
+    second = scratch.write(second, "op8-queries")
     opened = grouped.join(second.select("grp").distinct(), "grp", "left_semi").select("grp", "cid", "comp")
-    more, _ = materialize(_met(opened, second, classes, docs).mapInArrow(_open(size, percent), "a long, b long"), "op8-links")
+    more = scratch.write(_met(opened, second, classes, docs, scratch).mapInArrow(_open(size, percent), "a long, b long"), "op8-links")
 
     # classes of documents
     name = grouped.select("cid", "comp")
@@ -337,7 +341,8 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
     real = F.when(F.col("rep") != NO_ID, F.col("rep"))
     reps = own.filter("cid is not null").groupBy("cid").agg(F.min(F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))).alias("rep"))
     least = joined.join(reps, "cid")
-    best = least.join(least.groupBy("comp").agg(F.min(real).alias("component_id")), "comp").select("cid", "component_id")
+    best, _ = materialize(least.join(least.groupBy("comp").agg(F.min(real).alias("component_id")), "comp").select("cid", "component_id"), "op8-best")
+    scratch.clear()
     out = own.join(best, "cid", "left")
     doc = F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))
     return out.select(doc.alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("cid").isNull(), doc).otherwise(F.col("component_id")).alias("component_id"))
@@ -346,7 +351,8 @@ def linked(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, group:
 def one_of_each(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """The rows of ``docs`` whose doc_id names their component; repeated rows of it stay once, rows without id stay."""
     keep = linked(docs, size, percent).filter("doc_id = component_id").select("doc_id").distinct()
-    named = docs.join(keep, "doc_id", "left_semi").withColumn("__text", F.xxhash64("text")).dropDuplicates(["doc_id", "__text"])
+    words = free_name(docs, "text_hash")
+    named = docs.join(keep, "doc_id", "left_semi").withColumn(words, F.xxhash64("text")).dropDuplicates(["doc_id", words])
     return named.select(*docs.columns).union(docs.filter("doc_id is null"))
 
 
