@@ -9,9 +9,13 @@ list, and files of a failed attempt are never listed.
 Sizes are bytes of text, so that plans don't depend on compression. Shard lists go through window
 functions; only their number, one row for some MB of data, is ever held in one place.
 
+The columns of the data are committed with each version, so that a store can be opened anywhere. A later ``append`` may bring further
+columns; rows that lack one read as null there. A column whose type changes is refused. ``vacuum`` removes what no
+kept version names.
+
 Defined cases: null texts count 0 bytes; rows with a null doc_id arrive in batch -1; repeated rows are
-kept; an empty table commits a version without shards; further columns are kept as they are, those
-named like the store's own (arrival, shard, write_id) are refused.
+kept; an empty table commits a version without shards; further columns are kept as they are, but those
+named like the store's own (arrival, shard, write_id) come back as data_arrival and so on.
 """
 
 from __future__ import annotations
@@ -20,8 +24,9 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from .common import CLEANUP, fresh_path, parallelism, table
+from .common import CLEANUP, delete, free_name, fresh_path, parallelism, table
 
 ARRIVAL_ROWS = 250  # rows of one arrival
 TARGET_BYTES = 64 << 20  # bytes of text of a finished shard
@@ -33,7 +38,6 @@ MANIFEST = "write_id string, shard string, bytes long, docs long, tier int, firs
 class ShardStore:
     def __init__(self, spark: SparkSession, root: str):
         self.spark, self.root = spark, root
-        self.schema = None
 
     # manifests
 
@@ -48,12 +52,20 @@ class ShardStore:
 
     def manifest(self, version: int | None = None) -> DataFrame:
         v = self.version() if version is None else version
-        return self.spark.read.schema(MANIFEST).parquet(f"{self.root}/manifests/v{v:010d}")
+        return self.spark.read.schema(MANIFEST).parquet(f"{self.root}/manifests/v{v:010d}/shards")
+
+    def schema(self, version: int | None = None) -> StructType:
+        """The columns of the data as of a version."""
+        v = self.version() if version is None else version
+        text = self.spark.read.text(f"{self.root}/manifests/v{v:010d}/schema", wholetext=True).first()
+        return StructType.fromDDL(text[0])
 
-    def _commit(self, shards: DataFrame, version: int) -> int:
+    def _commit(self, shards: DataFrame, version: int, schema: StructType) -> int:
         """Version number ``version`` or an error if somebody else has committed it."""
         tmp = f"{self.root}/pending/{uuid.uuid4().hex}"
-        shards.coalesce(1).write.parquet(tmp)
+        shards.coalesce(1).write.parquet(f"{tmp}/shards")
+        ddl = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema)
+        self.spark.range(1).select(F.lit(ddl)).coalesce(1).write.text(f"{tmp}/schema")
         jvm = self.spark._jvm
         fc = jvm.org.apache.hadoop.fs.FileContext.getFileContext(self._path(self.root).toUri(), self.spark._jsc.hadoopConfiguration())
         fc.mkdir(self._path(f"{self.root}/manifests"), jvm.org.apache.hadoop.fs.permission.FsPermission.getDirDefault(), True)
@@ -76,31 +88,40 @@ class ShardStore:
             conf.unset(CLEANUP) if before is None else conf.set(CLEANUP, before)
         return write_id
 
-    def _files(self) -> DataFrame:
-        return self.spark.read.schema(self.schema).parquet(f"{self.root}/data")
+    def _files(self, live: DataFrame, version: int) -> DataFrame:
+        """All rows of the writes that hold a live shard; there is one write for each operation."""
+        data, writes = f"{self.root}/data", [r.write_id for r in live.select("write_id").distinct().collect()]
+        schema = StructType(self.schema(version).fields).add("write_id", "string").add("shard", "string")
+        if not writes:
+            return self.spark.createDataFrame([], schema)
+        return self.spark.read.schema(schema).option("basePath", data).parquet(*(f"{data}/write_id={w}" for w in writes))
 
     def read(self, version: int | None = None) -> DataFrame:
         """Rows of the live shards, with write_id and shard."""
-        live = self.manifest(version)
-        if not live.head(1):
-            return self.spark.createDataFrame([], self.schema)
-        return self._files().join(live.select("write_id", "shard"), ["write_id", "shard"], "left_semi")
+        v = self.version() if version is None else version
+        live = self.manifest(v)
+        return self._files(live, v).join(live.select("write_id", "shard"), ["write_id", "shard"], "left_semi")
 
     # operations
 
     def append(self, rows: DataFrame, arrival) -> int:
         """Each distinct value of the ``arrival`` column becomes a small immutable shard."""
-        if clash := {c.lower() for c in rows.columns} & set(OWN):
-            raise ValueError(f"columns {sorted(clash)} are the store's own")
-        tagged = rows.withColumn("arrival", arrival.cast("long")).withColumn("shard", F.format_string("a%d", "arrival"))
+        rows = rows.withColumn(spot := free_name(rows, "arrival_of_row"), arrival.cast("long"))
+        for c in [c for c in rows.columns if c.lower() in OWN]:
+            rows = rows.withColumnRenamed(c, free_name(rows, f"data_{c}"))
+        tagged = rows.withColumnRenamed(spot, "arrival").withColumn("shard", F.format_string("a%d", "arrival"))
         sizes = tagged.groupBy("shard", "arrival").agg(F.sum(F.coalesce(F.octet_length("text"), F.lit(0)).cast("long")).alias("bytes"), F.count(F.lit(1)).alias("docs"))
         v = self.version()
+        schema = self.schema(v) if v else StructType()
+        known = {f.name.lower(): f.dataType for f in schema}
+        for f in tagged.drop("shard").schema:
+            if known.setdefault(f.name.lower(), f.dataType).simpleString() != f.dataType.simpleString():
+                raise ValueError(f"column {f.name} is {known[f.name.lower()].simpleString()} in the store")
+        schema = StructType([*schema, *(f for f in tagged.drop("shard").schema if f.name.lower() not in {x.name.lower() for x in schema})])
         keys = sizes.count()
         write_id = self._write(tagged, keys)
-        if self.schema is None:
-            self.schema = f"{', '.join(f'`{c}` {t}' for c, t in tagged.dtypes if c != 'shard')}, write_id string, shard string"
         new = sizes.select(F.lit(write_id).alias("write_id"), "shard", "bytes", "docs", tier_of("bytes").alias("tier"), F.col("arrival").alias("first_arrival"))
-        return self._commit(self.manifest(v).union(new) if v else new, v + 1)
+        return self._commit(self.manifest(v).union(new) if v else new, v + 1, schema)
 
     def plan(self, target: int = TARGET_BYTES, fanout: int = FANOUT) -> DataFrame:
         """The live shards with the shard that each goes to; runs that are too few or full stay."""
@@ -117,11 +138,28 @@ class ShardStore:
         merged = plan.groupBy("into", "tier").agg(F.sum("bytes").alias("bytes"), F.sum("docs").alias("docs"), F.min("first_arrival").alias("first_arrival"))
         if not (keys := merged.count()):
             return v
-        moved = self._files().join(plan.select("write_id", "shard", "into"), ["write_id", "shard"]).drop("write_id", "shard").withColumnRenamed("into", "shard")
+        files = self._files(plan, v)
+        into = free_name(files, "into")
+        moved = files.join(plan.select("write_id", "shard", F.col("into").alias(into)), ["write_id", "shard"]).drop("write_id", "shard").withColumnRenamed(into, "shard")
         write_id = self._write(moved, keys)
         stay = self.manifest(v).join(plan.select("write_id", "shard"), ["write_id", "shard"], "left_anti").select("write_id", "shard", "bytes", "docs", "tier", "first_arrival")
         new = merged.select(F.lit(write_id).alias("write_id"), F.col("into").alias("shard"), "bytes", "docs", tier_of("bytes").alias("tier"), "first_arrival")
-        return self._commit(stay.union(new), v + 1)
+        return self._commit(stay.union(new), v + 1, self.schema(v))
+
+    def vacuum(self, keep: int = 1) -> int:
+        """Deletes manifests but the last ``keep`` and the writes that none of these names; returns how many writes went. Not beside a running operation."""
+        last = self.version()
+        kept = range(max(1, last - keep + 1), last + 1)
+        live = {r.write_id for v in kept for r in self.manifest(v).select("write_id").distinct().collect()}
+        fs = self._path(self.root).getFileSystem(self.spark._jsc.hadoopConfiguration())
+        names = lambda d: [x.getPath().getName() for x in fs.listStatus(self._path(d))] if fs.exists(self._path(d)) else []
+        gone = [n for n in names(f"{self.root}/data") if n.startswith("write_id=") and n.removeprefix("write_id=") not in live]
+        for n in names(f"{self.root}/manifests"):
+            if n[:1] == "v" and int(n[1:]) not in kept:
+                delete(self.spark, f"{self.root}/manifests/{n}")
+        for n in gone:
+            delete(self.spark, f"{self.root}/data/{n}")
+        return len(gone)
 
 
 def tier_of(size):

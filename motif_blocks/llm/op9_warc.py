@@ -27,11 +27,12 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fresh_path, materialize, table
+from .common import fresh_path, materialize, parallelism, table
 
 ROLL_BYTES = 256 << 20  # a new archive file is begun after so many bytes
 GAP_BYTES = 64 << 10  # ranges nearer than this are read as one
 RANGE_BYTES = 8 << 20  # and a range ends after so many bytes
+READ_BYTES = 64 << 20  # of archives for each task that reads
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"  # fixed value (RFC 4648)
 INDEX = "page_id long, url string, archive string, offset long, length long, payload_bytes long, payload_digest string, record_type string, refers_to long"
 
@@ -84,7 +85,8 @@ def parse(data: bytes) -> dict:
 def _filesystem(path: str):
     from pyarrow import fs
 
-    return fs.FileSystem.from_uri(path)
+    scheme, colon, rest = path.partition("://")
+    return fs.FileSystem.from_uri("s3://" + rest if colon and scheme in ("s3a", "s3n") else path)
 
 
 def write_archives(rows: DataFrame, folder: str, roll_bytes: int = ROLL_BYTES) -> DataFrame:
@@ -158,7 +160,10 @@ def read_archives(index: DataFrame, folder: str, gap: int = GAP_BYTES, range_byt
             names = [x.split()[0] for x in schema.split(", ")]
             yield pd.DataFrame(found, columns=names).astype({"page_id": "Int64", "refers_to": "Int64"})
 
-    chosen = index.select("archive", "offset", "length").repartitionByRange("archive", "offset").sortWithinPartitions("archive", "offset")
+    # as many tasks as the archives' bytes ask for: the index itself is small and says nothing about them
+    total = index.agg(F.sum("length")).first()[0] or 0
+    tasks = max(1, -(-total // READ_BYTES), min(parallelism(index.sparkSession), total >> 20))
+    chosen = index.select("archive", "offset", "length").repartitionByRange(tasks, "archive", "offset").sortWithinPartitions("archive", "offset")
     return chosen.mapInPandas(read, schema)
 
 

@@ -85,11 +85,31 @@ def test_op3(spark):
     assert all(sorted(map(str, store.read(v).select(docs.columns).collect())) == want for v in (2, 3))
     assert store.read(1).count() == 20
     with pytest.raises(Exception, match="(?i)exist"):
-        store._commit(store.manifest(3), 3)
+        store._commit(store.manifest(3), 3, store.schema(3))
     bare = op3_sharding.ShardStore(spark, common.fresh_path(spark, "t3"))
     assert bare.append(empty(spark), arrival) == 1 and bare.compact() == 1 and bare.read().count() == 0
-    with pytest.raises(ValueError):
-        bare.append(docs.withColumnRenamed("lang", "shard"), arrival)
+
+
+def test_op3_store_opened_again(spark):
+    """A store opened by another object, later columns, names that are the store's own or its plan's, and what vacuum leaves."""
+    F = op3_sharding.F
+    root = common.fresh_path(spark, "t3")
+    docs = spark.createDataFrame([(i, "t" * i, f"s{i}", i, "z") for i in range(12)], "doc_id long, text string, shard string, `into` int, tier string")
+    op3_sharding.ShardStore(spark, root).append(docs.filter("doc_id < 6"), F.col("doc_id"))
+    op3_sharding.ShardStore(spark, root).append(docs.filter("doc_id >= 6").withColumn("late", F.lit(1)), F.col("doc_id"))
+    store = op3_sharding.ShardStore(spark, root)
+    assert store.read(1).count() == 6 and "late" not in store.read(1).columns
+    with pytest.raises(ValueError, match="into"):
+        store.append(docs.withColumn("into", F.lit("x")), F.col("doc_id"))
+    store.compact(target=1000, fanout=2)
+    again = op3_sharding.ShardStore(spark, root)
+    got = {r.doc_id: (r.text, r.data_shard, r["into"], r.tier, r.late) for r in again.read().collect()}
+    assert got == {i: ("t" * i, f"s{i}", i, "z", None if i < 6 else 1) for i in range(12)}
+    assert again.vacuum() >= 1 and {r.doc_id: r.text for r in again.read().collect()} == {i: "t" * i for i in range(12)}
+    long = spark.createDataFrame([(1, "x" * 3_000_000)], "doc_id long, text string")
+    other = op3_sharding.ShardStore(spark, common.fresh_path(spark, "t3"))
+    other.append(long, F.col("doc_id"))
+    assert other.read().first().text == "x" * 3_000_000
 
 
 def edit_distance(item, text):
