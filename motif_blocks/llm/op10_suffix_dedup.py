@@ -32,6 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -100,37 +101,54 @@ def refine(ids: np.ndarray, at: np.ndarray, step: int) -> np.ndarray:
     return np.unique(pair, return_inverse=True)[1]
 
 
-def repeated(contexts: list[bytes], starts: np.ndarray, lengths: tuple[int, ...], q: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each length: bucket number and bucket size of the first ``starts[i]`` windows of each context; size 0 where a window doesn't fit in."""
-    data = np.frombuffer(b"".join(contexts), np.uint8)
-    ends = np.cumsum([len(c) for c in contexts])
-    base = ends - np.array([len(c) for c in contexts])
-    window = np.repeat(base - np.concatenate([[0], np.cumsum(starts)])[:-1], starts) + np.arange(starts.sum())
-    room = np.repeat(ends, starts) - window
-    levels = [q]
-    while levels[-1] < lengths[0]:
-        levels.append(2 * levels[-1])
-    levels += lengths[1:]
-    # from the longest level down: where identifiers of a level are looked up
-    wanted, later = [], np.zeros(0, np.int64)
-    for level, step in reversed(list(zip(levels, np.diff(levels + [levels[-1]]), strict=True))):
-        own = [window[room >= level]] if level in lengths else []
-        later = np.unique(np.concatenate([later, later + step, *own]))
-        wanted.insert(0, later)
-    ids = np.zeros(len(data), np.int64)
-    ids[: len(data) - q + 1] = np.unique(grams(data, q), return_inverse=True)[1]
-    out = []
-    for k, level in enumerate(levels):
-        if k:
-            wider = np.zeros(len(ids), np.int64)
-            wider[wanted[k]] = refine(ids, wanted[k], level - levels[k - 1])
-            ids = wider
-        if level in lengths:
-            fits = room >= level
-            size = np.zeros(len(window), np.int64)
-            size[fits] = np.bincount(ids[window[fits]])[ids[window[fits]]]
-            out.append((ids[window], size))
-    return out
+class Windows:
+    """All windows of some contexts: place in the joined bytes, number of the context, bytes up to its end."""
+
+    def __init__(self, contexts: list[bytes], starts: np.ndarray):
+        self.data = np.frombuffer(b"".join(contexts), np.uint8)
+        ends = np.cumsum([len(c) for c in contexts])
+        base = ends - np.array([len(c) for c in contexts])
+        self.first = np.cumsum(starts) - starts  # each context's first window
+        self.row = np.repeat(np.arange(len(starts)), starts)
+        self.offset = np.arange(len(self.row)) - self.first[self.row]
+        self.place = base[self.row] + self.offset
+        self.room = ends[self.row] - self.place
+
+    def buckets(self, lengths: tuple[int, ...], q: int) -> list[tuple[np.ndarray, np.ndarray]]:
+        """For each length: bucket number and bucket size of all windows; size 0 where a window doesn't fit in its context."""
+        levels = [q]
+        while levels[-1] < lengths[0]:
+            levels.append(2 * levels[-1])
+        levels += lengths[1:]
+        # from the longest level down: where identifiers of a level are looked up
+        wanted, later = [], np.zeros(0, np.int64)
+        for level, step in reversed(list(zip(levels, np.diff(levels + [levels[-1]]), strict=True))):
+            marked = np.zeros(len(self.data), bool)
+            marked[later] = marked[later + step] = True
+            if level in lengths:
+                marked[self.place[self.room >= level]] = True
+            later = np.flatnonzero(marked)
+            wanted.insert(0, later)
+        first = grams(self.data, q)
+        out, ids = [], np.zeros(len(self.data), np.int64)
+        ids[wanted[0]] = np.unique(first[wanted[0]], return_inverse=True)[1]
+        for k, level in enumerate(levels):
+            if k:
+                ids[wanted[k]] = refine(ids, wanted[k], level - levels[k - 1])
+            if level in lengths:
+                fits = self.room >= level
+                own = ids[self.place]
+                size = np.zeros(len(own), np.int64)
+                size[fits] = np.bincount(own[fits])[own[fits]]
+                out.append((own, size))
+        return out
+
+    def runs(self, flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """First and last window of each run of flagged windows in one context."""
+        before, after = np.roll(flags, 1), np.roll(flags, -1)
+        before[self.first] = False
+        after[self.first - 1] = False
+        return np.flatnonzero(flags & ~before), np.flatnonzero(flags & ~after)
 
 
 def _runs(flags: np.ndarray) -> np.ndarray:
@@ -224,69 +242,85 @@ def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def _search(lengths: tuple[int, ...], q: int):
-    def chunk(rows: list[tuple]) -> list[tuple]:
+    def chunk(rows: list[tuple]) -> list[pa.RecordBatch]:
         rows = list({(r[0], r[3], r[4], r[5]): r for r in rows}.values())
-        starts = np.array([r[6] for r in rows])
-        first = np.concatenate([[0], np.cumsum(starts)])[:-1]
-        out: list[tuple] = []
-        packs: dict[tuple, list[tuple]] = {}
-        for level, (bucket, size) in enumerate(repeated([r[7] for r in rows], starts, lengths, q)):
-            length, wide, sent = lengths[level], level > 0, set()
-            for (anchor, salt, salts, k1, k2, lo, n, context, _), a in zip(rows, first.tolist(), strict=True):
-                flags = size[a : a + n] >= 2
-                out += [(k1, k2, lo + int(x), lo + int(y) - 1 + length, wide, None, None, None) for x, y in _runs(flags)]
-                if salts > 1:  # meet the other groups of this anchor, in as many parts as there are groups
-                    for i in np.flatnonzero(size[a : a + n]).tolist():
-                        if not flags[i] or (b := int(bucket[a + i])) not in sent:
-                            if flags[i]:
-                                sent.add(b)
-                            seal = int.from_bytes(hashlib.blake2b(context[i : i + length], digest_size=8).digest(), "little", signed=True)
-                            packs.setdefault((anchor, salt, seal % salts, wide), []).append((seal, not flags[i], k1, k2, lo + i))
-        return out + [(None, None, None, None, wide, anchor, part, np.array(got, np.int64).tobytes()) for (anchor, _, part, wide), got in packs.items()]
+        anchor, salt, salts, k1, k2, lo, starts = (np.array(c, np.int64) for c in list(zip(*rows, strict=True))[:7])
+        w = Windows([r[7] for r in rows], starts)
+        at, out = lo[w.row] + w.offset, []
+        for level, (bucket, size) in enumerate(w.buckets(lengths, q)):
+            length, wide = lengths[level], level > 0
+            flags = size >= 2
+            a, b = w.runs(flags)
+            out.append(_found({"k1": k1[w.row[a]], "k2": k2[w.row[a]], "lo": at[a], "hi": at[b] + length}, wide))
+            # windows of a salted anchor meet its other groups, in as many parts as there are groups: single ones, and one of each bucket
+            salted = np.flatnonzero((salts[w.row] > 1) & (size > 0))
+            one = salted[flags[salted]]
+            some = np.concatenate([salted[~flags[salted]], one[np.unique(bucket[one], return_index=True)[1]]])
+            if not len(some):
+                continue
+            row, seal = w.row[some], grams(w.data, length)[w.place[some]].astype(np.int64)
+            part = seal % salts[row]
+            order = np.lexsort((part, salt[row], anchor[row]))
+            key = np.stack([anchor[row], salt[row], part])[:, order]
+            edge = np.flatnonzero(np.concatenate([[True], (key[:, 1:] != key[:, :-1]).any(axis=0)]))
+            entries = np.stack([seal, ~flags[some], k1[row], k2[row], at[some]], axis=1)[order]
+            out.append(_found({"anchor": key[0, edge], "part": key[2, edge], "pack": [x.tobytes() for x in np.split(entries, edge[1:])]}, wide))
+        return out
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size, done = [], 0, []
+        held, size = [], 0
         for batch in batches:
-            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if row[7] is None:
-                    done.append((row[3], row[4], row[5], row[6], row[8], None, None, None))
-                    continue
+            settled = pc.is_null(batch.column(7))
+            for wide in (False, True):
+                done = batch.filter(pc.and_(settled, pc.equal(batch.column(8), wide)))
+                if done.num_rows:
+                    yield _found({"k1": done.column(3), "k2": done.column(4), "lo": done.column(5), "hi": done.column(6)}, wide)
+            for row in zip(*(c.to_pylist() for c in batch.filter(pc.invert(settled)).columns), strict=True):
                 if size > CHUNK_BYTES and (held[-1][0], held[-1][1]) != (row[0], row[1]):
-                    yield _found(done + chunk(held))
-                    held, size, done = [], 0, []
+                    yield from chunk(held)
+                    held, size = [], 0
                 held.append(row)
                 size += len(row[7])
-        if held or done:
-            yield _found(done + (chunk(held) if held else []))
+        if held:
+            yield from chunk(held)
 
     return run
 
 
-def _found(rows: list[tuple]) -> pa.RecordBatch:
-    types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 8, types, strict=True)], [x.split()[0] for x in FOUND.split(", ")])
+def _found(columns: dict, wide: bool) -> pa.RecordBatch:
+    """A batch of FOUND with the given columns, and nulls in the others."""
+    n = len(next(iter(columns.values())))
+    types = {"k1": pa.int64(), "k2": pa.int32(), "lo": pa.int64(), "hi": pa.int64(), "wide": pa.bool_(), "anchor": pa.int64(), "part": pa.int32(), "pack": pa.binary()}
+    columns = columns | {"wide": [wide] * n}
+
+    def array(name: str) -> pa.Array:
+        if name not in columns:
+            return pa.nulls(n, types[name])
+        return pa.array(columns[name]).cast(types[name]) if n else pa.nulls(0, types[name])
+
+    return pa.RecordBatch.from_arrays([array(name) for name in types], list(types))
 
 
 def _meet(lengths: tuple[int, ...]):
     """Windows that are single in their own group, but not among all groups of the anchor."""
 
-    def settle(blobs: list[bytes], wide: bool) -> list[tuple]:
+    def settle(blobs: list[bytes], wide: bool) -> pa.RecordBatch:
         seal, own, k1, k2, lo = np.concatenate([np.frombuffer(b, np.int64).reshape(-1, 5) for b in blobs]).T
         _, inverse, n = np.unique(seal, return_inverse=True, return_counts=True)
-        return [(int(k1[i]), int(k2[i]), int(lo[i]), int(lo[i]) + lengths[wide], wide, None, None, None) for i in np.flatnonzero((own == 1) & (n[inverse] > 1))]
+        at = np.flatnonzero((own == 1) & (n[inverse] > 1))
+        return _found({"k1": k1[at], "k2": k2[at], "lo": lo[at], "hi": lo[at] + lengths[wide]}, wide)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, blobs = None, []
         for batch in batches:
-            out = []
             for anchor, part, wide, pack in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if now != (anchor, part, wide):
-                    out += settle(blobs, now[2]) if blobs else []
+                    if blobs:
+                        yield settle(blobs, now[2])
                     now, blobs = (anchor, part, wide), []
                 blobs.append(pack)
-            yield _found(out)
         if blobs:
-            yield _found(settle(blobs, now[2]))
+            yield settle(blobs, now[2])
 
     return run
 

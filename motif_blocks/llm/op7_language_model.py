@@ -3,15 +3,17 @@
 The model mixes three estimates of the next token: its share after the same context token, its share of all tokens, and an even share
 for all words and one unknown. The weights of the mixture depend on how often the context was seen (buckets of powers
 of two) and are learned by expectation-maximisation on counts of a part of the training documents that was held
-out of the counts for that purpose; the final counts are those of all training documents.
+out of the counts for that purpose; the final counts are those of all training documents. The held-out tokens come together in cells of nearly equal
+estimates (an eighth of a power of two), each with its exact number of tokens and its exact mean estimates, so that a pass over the cells is one over the tokens.
 
 Counts are looked up block by block. Documents are dealt to blocks of a bounded size; a block asks for each n-gram it holds
 once, with its own counts, in sorted arrays cut by ranges of the key (a part). A part adds up what all blocks have of its n-grams and answers in the
 order of the questions, so that answers need no keys. N-grams are 63-bit hashes and one bit for their order; nothing is cut off, and
-what is gathered grows with the distinct n-grams of the blocks.
+what is gathered grows with the distinct n-grams of the blocks. A row that is repeated until its copies fill a block goes in once
+with its number, and comes out as often.
 
 Defined cases: a null or empty text is its end token; a null doc_id is not held out; repeated rows count and are scored as often as they
-occur; without training documents N is 0 and V is 0, and every token has the even share; an empty table gives an empty result; further columns are ignored.
+occur, whatever their number; without training documents N is 0 and V is 0, and every token has the even share; an empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, table
+from .common import materialize, parallelism, table
 from .op6_quality import is_held_out
 from .op8_jaccard_join import _BYTES, _LOWER, _ODD, _SPACE, _mix
 
@@ -31,7 +33,9 @@ BLOCK_BYTES = 2 << 20
 PART_BYTES = 16 << 20  # of text for each part
 KEY_BYTES = 7
 BUCKETS = 16
-LEVELS = 64
+STEPS = 8  # levels of a power of two
+LEVELS = 24 * STEPS
+TASK_BLOCKS = 8  # blocks of a task
 END = np.uint64(0x5851F42D4C957F2D)  # fixed value: hash of the end token
 NONE, KEEP, TUNE = 0, 1, 2  # how a document counts
 
@@ -105,9 +109,9 @@ def _ask(part_bits: int):
         block, role = t.column("block")[0].as_py(), t.column("role").to_numpy()
         tok, per = tokens(t.column("text").to_pylist())
         single, _, pair = keys_of(tok)
-        weight = np.repeat(role, per)
+        weight, times = np.repeat(role, per), np.repeat(t.column("times").to_numpy(), per)
         keys, inverse = np.unique(np.concatenate([single, pair]), return_inverse=True)
-        keep, tune = (np.bincount(inverse, np.concatenate([weight == r] * 2), len(keys)).astype(np.int64) for r in (KEEP, TUNE))
+        keep, tune = (np.bincount(inverse, np.concatenate([times * (weight == r)] * 2), len(keys)).astype(np.int64) for r in (KEEP, TUNE))
         part = (keys >> shift).astype(np.int64)
         ids, cuts = np.unique(part, return_index=True)
         cuts = [*cuts.tolist(), len(keys)]
@@ -162,23 +166,18 @@ def bucket_of(context_count: np.ndarray) -> np.ndarray:
 
 
 def _level(p: np.ndarray) -> np.ndarray:
-    """0 for nothing seen, else a step of a third of a power of two."""
+    """0 for nothing seen, else a step of a part of a power of two."""
     with np.errstate(divide="ignore"):
-        return np.where(p > 0, np.clip(LEVELS - 1 + np.round(3 * np.log2(p)), 1, LEVELS - 1), 0).astype(np.int64)
-
-
-def _share_of(level: np.ndarray) -> np.ndarray:
-    return np.where(level > 0, 2.0 ** ((level - LEVELS + 1) / 3), 0)
+        return np.where(p > 0, np.clip(LEVELS - 1 + np.round(STEPS * np.log2(p)), 1, LEVELS - 1), 0).astype(np.int64)
 
 
 def estimates(single, context, pair, n_tokens: int) -> tuple[np.ndarray, np.ndarray]:
     return pair / np.maximum(context, 1), single / max(1, n_tokens)
 
 
-def learn(cells: np.ndarray, counts: np.ndarray, even: float, steps: int = 60) -> np.ndarray:
-    """Weights (pair, single, even) of each context bucket by expectation-maximisation over the held-out counts."""
-    bucket, pair, single = cells // LEVELS**2, cells // LEVELS % LEVELS, cells % LEVELS
-    p = np.stack([_share_of(pair), _share_of(single), np.full(len(cells), even)])
+def learn(bucket: np.ndarray, pair: np.ndarray, single: np.ndarray, counts: np.ndarray, even: float, steps: int = 60) -> np.ndarray:
+    """Weights (pair, single, even) of each context bucket by expectation-maximisation over held-out counts and their estimates."""
+    p = np.stack([pair, single, np.full(len(bucket), even)])
     w = np.full((BUCKETS, 3), 1 / 3)
     w[0] = [0, 0.9, 0.1]  # a context never seen has no pairs
     for _ in range(steps):
@@ -191,7 +190,7 @@ def learn(cells: np.ndarray, counts: np.ndarray, even: float, steps: int = 60) -
 
 
 def scored(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of ``docs``."""
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity for each row of ``docs``."""
     out_of = is_held_out(F.col("doc_id"), folds, held_out)
     tune = F.pmod(F.floor(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) / folds), F.lit(TUNE_EVERY)) == 0
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
@@ -202,30 +201,43 @@ def scored(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT) -> Dat
     part_bits = min(20, max(1, (weight // PART_BYTES).bit_length()))
     role = F.when(out_of, NONE).when(tune, TUNE).otherwise(KEEP)
     spot = F.xxhash64("doc_id", "text")
-    dealt = rows.withColumn("role", role.cast("long")).withColumn("block", F.when(F.col("role") == TUNE, blocks + F.pmod(spot, F.lit(tuned))).otherwise(F.pmod(spot, F.lit(blocks))).cast("long"))
-
-    asked = dealt.groupBy("block").applyInArrow(_ask(part_bits), "part long, block long, keys binary, keep binary, tune binary")
-    answers, _ = materialize(asked.groupBy("part").applyInArrow(_answer, ANSWER), "op7-answers")
+    rows = rows.withColumns({"role": role.cast("long"), "times": F.lit(1).cast("long")})
+    # rows that are repeated until they fill a block go in once
+    hot, _ = materialize(rows.groupBy(spot.alias("spot")).agg((F.sum(F.octet_length("text") + 64)).alias("size"), F.count(F.lit(1)).alias("n")).filter((F.col("n") > 1) & (F.col("size") > BLOCK_BYTES)).select("spot"), "op7-hot")
+    if repeated := bool(hot.head(1)):
+        marked = rows.withColumn("spot", spot)
+        once = marked.join(hot, "spot", "left_semi").groupBy("doc_id", "spot", "role").agg(F.first("text").alias("text"), F.sum("times").alias("times"))
+        rows = marked.join(hot, "spot", "left_anti").drop("spot").unionByName(once.drop("spot"))
+    tasks = max(parallelism(docs.sparkSession), -(-blocks // TASK_BLOCKS))
+    dealt = rows.withColumn("block", F.when(F.col("role") == TUNE, blocks + F.pmod(spot, F.lit(tuned))).otherwise(F.pmod(spot, F.lit(blocks))).cast("long"))
+
+    asked = dealt.repartition(tasks, "block").groupBy("block").applyInArrow(_ask(part_bits), "part long, block long, keys binary, keep binary, tune binary")
+    answers, _ = materialize(asked.repartition(max(parallelism(docs.sparkSession), 1 << part_bits), "part").groupBy("part").applyInArrow(_answer, ANSWER), "op7-answers")
     n_keep, n_tune, words = (int(x or 0) for x in answers.agg(F.sum("n_keep"), F.sum("n_tune"), F.sum("words")).first())
     n_all, even = n_keep + n_tune, 1 / (words + 1)
 
     def cells(texts: pa.Table, got: pa.Table) -> pa.Table:
         if not texts.num_rows:
-            return pa.table([pa.array([], pa.int64())] * 2, ["cell", "n"])
-        _, (keep, _) = _seen(texts, got)
+            return pa.table([pa.array([], t) for t in (*[pa.int64()] * 2, *[pa.float64()] * 2)], ["cell", "n", "pairs", "singles"])
+        per, (keep, _) = _seen(texts, got)
+        times = np.repeat(texts.column("times").to_numpy(), per)
         pair, single = estimates(*keep, n_keep)
-        cell, n = np.unique(bucket_of(keep[1]) * LEVELS**2 + _level(pair) * LEVELS + _level(single), return_counts=True)
-        return pa.table([pa.array(cell), pa.array(n)], ["cell", "n"])
+        cell, inverse = np.unique(bucket_of(keep[1]) * LEVELS**2 + _level(pair) * LEVELS + _level(single), return_inverse=True)
+        n, pairs, singles = (np.bincount(inverse, times * x) for x in (np.ones(len(pair)), pair, single))
+        return pa.table([pa.array(cell), pa.array(n.astype(np.int64)), pa.array(pairs), pa.array(singles)], ["cell", "n", "pairs", "singles"])
 
     own = answers.select("part", "block", "keep", "tune")
-    held = dealt.filter(F.col("role") == TUNE).groupBy("block").cogroup(own.filter(F.col("block") >= blocks).groupBy("block")).applyInArrow(cells, "cell long, n long")
-    found = held.groupBy("cell").agg(F.sum("n").alias("n")).orderBy("cell").toPandas()
-    mix = learn(found["cell"].to_numpy(np.int64), found["n"].to_numpy(float), even)
+    fewer = max(1, -(-tasks // TUNE_EVERY))
+    held = dealt.filter(F.col("role") == TUNE).repartition(fewer, "block").groupBy("block").cogroup(own.filter(F.col("block") >= blocks).repartition(fewer, "block").groupBy("block")).applyInArrow(cells, "cell long, n long, pairs double, singles double")
+    # at most BUCKETS * LEVELS^2 rows come to the driver, however large the corpus is
+    found = held.groupBy("cell").agg(F.sum("n").alias("n"), F.sum("pairs").alias("pairs"), F.sum("singles").alias("singles")).orderBy("cell").toPandas()
+    n = found["n"].to_numpy(float)
+    mix = learn(found["cell"].to_numpy(np.int64) // LEVELS**2, found["pairs"].to_numpy(float) / n, found["singles"].to_numpy(float) / n, n, even)
 
     def score(texts: pa.Table, got: pa.Table) -> pa.Table:
-        names = ["doc_id", "role", "n_tokens", "n_known", "base_score", "score"]
+        names = ["doc_id", "role", "times", "n_tokens", "n_known", "base_score", "score"]
         if not texts.num_rows:
-            return pa.table([pa.array([], t) for t in (*[pa.int64()] * 4, *[pa.float64()] * 2)], names)
+            return pa.table([pa.array([], t) for t in (*[pa.int64()] * 5, *[pa.float64()] * 2)], names)
         per, (keep, tune) = _seen(texts, got)
         single, context, pair = (a + b for a, b in zip(keep, tune, strict=True))
         share = np.stack([*estimates(single, context, pair, n_all), np.full(len(single), even)])
@@ -233,10 +245,12 @@ def scored(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT) -> Dat
         base = np.log10((single + 1) / (n_all + words + 1))
         cut = np.concatenate([[0], np.cumsum(per)[:-1]])
         sums = [np.add.reduceat(x, cut) for x in ((single > 0).astype(np.int64), base, logs)]
-        return pa.table([texts.column("doc_id").combine_chunks(), texts.column("role").combine_chunks(), pa.array(per), *map(pa.array, sums)], names)
+        return pa.table([*(texts.column(c).combine_chunks() for c in names[:3]), pa.array(per), *map(pa.array, sums)], names)
 
-    final = dealt.groupBy("block").cogroup(own.groupBy("block")).applyInArrow(score, "doc_id long, role long, n_tokens long, n_known long, base_score double, score double")
-    return final.select("doc_id", (F.col("role") == NONE).alias("held_out"), "n_tokens", "n_known", F.lit(n_all).cast("long").alias("train_tokens"), "base_score", "score")
+    final = dealt.repartition(tasks, "block").groupBy("block").cogroup(own.repartition(tasks, "block").groupBy("block")).applyInArrow(score, "doc_id long, role long, times long, n_tokens long, n_known long, base_score double, score double")
+    if repeated:
+        final = final.withColumn("times", F.explode(F.sequence(F.lit(1).cast("long"), "times")))
+    return final.select("doc_id", (F.col("role") == NONE).alias("held_out"), "n_tokens", "n_known", F.lit(n_all).cast("long").alias("train_tokens"), "base_score", "score", F.pow(F.lit(10.0), -F.col("score") / F.col("n_tokens")).alias("perplexity"))
 
 
 def op7_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
