@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .operators import engine
-from .operators.order import Store, degrees, id_of, store
+from .operators.order import Store, degrees, dense_ids, id_of, store
 from .plans.plan import prepare
 
 
@@ -86,17 +86,16 @@ def label_propagation(edges: DataFrame, rounds: int = 3, folder: str | None = No
 
 
 def evolution(edges_with_period: DataFrame, pattern: str = "triangle") -> DataFrame:
-    """(period, n) of a pattern in each period's graph; edges(period, u, v). The period goes into the ids, so one plan counts all.
+    """(period, n) of a pattern in each period's graph; edges(period, u, v). One plan counts all periods.
 
-    Ids of a period, below 2^30, are kept apart by an offset, and a match's period is read off any of its vertices.
+    A vertex of a period gets a dense number of its own, whatever ids there are, and a match's period is that of any of its vertices.
     """
-    shift = 1 << 30
-    start = edges_with_period.agg(F.min("period")).first()[0] or 0
-    offset = (F.col("period") - start) * shift
-    apart = edges_with_period.select((F.col("u") + offset).alias("u"), (F.col("v") + offset).alias("v"))
-    st, plan = store(apart), prepare(pattern)
-    n = engine.completions(plan, engine.core_matches(plan, st), st)
-    return n.groupBy((F.floor(id_of(F.col(f"k{plan.core[0]}")) / shift) + start).cast("long").alias("period")).agg(F.sum("n").cast("long").alias("n")).filter("n > 0")
+    ends = edges_with_period.select("period", F.explode(F.array("u", "v")).alias("id")).distinct()
+    own = dense_ids(ends, ["period", "id"], "rank")
+    apart = edges_with_period.join(own.toDF("period", "u", "ru"), ["period", "u"]).join(own.toDF("period", "v", "rv"), ["period", "v"]).select(F.col("ru").alias("u"), F.col("rv").alias("v"))
+    st, plan = store(apart, once=True), prepare(pattern)
+    n = engine.completions(plan, engine.core_matches(plan, st), st).select(id_of(F.col(f"k{plan.core[0]}")).alias("rank"), "n")
+    return n.filter("n > 0").groupBy("rank").agg(F.sum("n").alias("n")).join(own, "rank").groupBy(F.col("period").cast("long").alias("period")).agg(F.sum("n").cast("long").alias("n"))
 
 
 SMALL = {3: ("cherry", "triangle"), 4: ("path4", "star4", "square", "tailed", "chordal", "clique4")}

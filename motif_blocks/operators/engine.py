@@ -14,6 +14,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans import symmetry
 from ..plans.orderings import ShapeClass
 from ..plans.plan import MatchPlan
 from .order import Store, id_of
@@ -144,8 +145,25 @@ def match(plan: MatchPlan, store: Store) -> DataFrame:
     return full.select(*(id_of(F.col(f"k{v}")).alias(f"u{v}") for v in plan.pattern.vertices))
 
 
-def count(plan: MatchPlan, store: Store, alias: str = "n") -> DataFrame:
-    """One row with the number of occurrences."""
+def square_count(store: Store) -> DataFrame:
+    """(n) for each pair of opposite vertices of squares, one of them the last of its square in rank order.
+
+    The other two vertices are twins: wedges over them are combined by end points, map-side first, and of t wedges any two make a square. A middle
+    is below the last vertex, so that the wedges are at most the edges times the square root of their number, and no list is held.
+    """
+    far = store.up.select(F.col("s").alias("m"), F.col("d").alias("top")).join(store.arcs.toDF("m", "end"), "m").filter("end < top")
+    return far.groupBy("top", "end").agg(F.count(F.lit(1)).alias("t")).filter("t > 1").select((F.col("t") * (F.col("t") - 1) / 2).cast("long").alias("n"))
+
+
+def _is_square(plan: MatchPlan) -> bool:
+    p = plan.pattern
+    return p.n == len(p.edges) == 4 and all(len(p.neighbours[v]) == 2 for v in p.vertices) and plan.precedences == symmetry.precedences(p)
+
+
+def count(plan: MatchPlan, store: Store, alias: str = "n", twins: bool = True) -> DataFrame:
+    """One row with the number of occurrences; ``twins``: squares by combined wedges, without lists."""
+    if twins and _is_square(plan):
+        return square_count(store).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias(alias))
     return completions(plan, core_matches(plan, store), store).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias(alias))
 
 

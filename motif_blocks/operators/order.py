@@ -12,9 +12,25 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import scratch
+
 ID_BITS = 40
 
 
+def kept(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` written to the shared folder and read back: computed once, and its lineage ends there."""
+    path = scratch(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def free(df: DataFrame, name: str) -> str:
+    """``name``, or with underscores behind it what no column of ``df`` is called."""
+    while name.lower() in {c.lower() for c in df.columns}:
+        name += "_"
+    return name
+
+
 def arcs_of(edges: DataFrame) -> DataFrame:
     """Each edge in both directions: (s, d)."""
     return edges.select(F.explode(F.array(F.struct(F.col("u").alias("s"), F.col("v").alias("d")), F.struct(F.col("v").alias("s"), F.col("u").alias("d")))).alias("e")).select("e.s", "e.d")
@@ -27,12 +43,16 @@ def degrees(edges: DataFrame) -> DataFrame:
 def dense_ids(df: DataFrame, by: list[str], name: str) -> DataFrame:
     """``df`` with ``name`` = 1, 2, ... in the order of ``by``, in two passes over a range partitioning.
 
-    Only a row per partition is ever in one place.
+    The sorted partitions are written once to the shared folder, so that both passes see the same ones: a range partitioning
+    that is computed twice may be cut elsewhere. Only a row per partition is ever in one place.
     """
-    parts = df.repartitionByRange(*by).sortWithinPartitions(*by).withColumns({"__p": F.spark_partition_id(), "__i": F.monotonically_increasing_id()})
-    sizes = parts.groupBy("__p").agg(F.count(F.lit(1)).alias("__n"), F.min("__i").alias("__first"))
-    ahead = sizes.withColumn("__before", F.coalesce(F.sum("__n").over(Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    return parts.join(F.broadcast(ahead.drop("__n")), "__p").withColumn(name, F.col("__i") - F.col("__first") + F.col("__before") + 1).drop("__p", "__i", "__first", "__before")
+    own = {c: free(df, c) for c in ("part", "place")}
+    parts = df.repartitionByRange(*by).sortWithinPartitions(*by).select("*", F.spark_partition_id().alias(own["part"]), F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1).alias(own["place"]))
+    parts = kept(parts, "order")
+    sizes = parts.groupBy(F.col(own["part"]).alias("p")).agg(F.count(F.lit(1)).alias("n"))
+    ahead = sizes.select("p", F.coalesce(F.sum("n").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    ranked = parts.join(F.broadcast(ahead.select(F.col("p").alias(own["part"]), F.col("before").alias(free(df, "before")))), own["part"])
+    return ranked.select(*(F.col(f"`{c}`") for c in df.columns), (F.col(own["place"]) + F.col(free(df, "before")) + 1).alias(name))
 
 
 def rank_vertices(edges: DataFrame) -> DataFrame:
@@ -86,8 +106,10 @@ class Store:
         return self.up.groupBy(F.col("s").alias("v")).agg(F.sort_array(F.collect_list("d")).alias("nbrs"))
 
 
-def store(edges: DataFrame) -> Store:
-    """Key both ends by degree; two joins, no sort."""
+def store(edges: DataFrame, once: bool = False) -> Store:
+    """Key both ends by degree; two joins, no sort. ``once`` writes it, for plans that read it several times."""
+    edges = kept(edges, "edges") if once else edges
     keyed = degrees(edges).select("id", key_of(F.col("deg"), F.col("id")).alias("k"))
     both = edges.join(keyed.toDF("u", "ku"), "u").join(keyed.toDF("v", "kv"), "v")
-    return Store(both.select(F.least("ku", "kv").alias("s"), F.greatest("ku", "kv").alias("d")))
+    up = both.select(F.least("ku", "kv").alias("s"), F.greatest("ku", "kv").alias("d"))
+    return Store(kept(up, "store") if once else up)

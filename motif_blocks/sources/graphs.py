@@ -35,7 +35,7 @@ def orders_of(spark: SparkSession, d: str, year: int | None = 1998) -> DataFrame
     return o.filter((F.col("o_orderdate") >= F.lit(f"{year}-01-01").cast("timestamp_ntz")) & (F.col("o_orderdate") < F.lit(f"{year + 1}-01-01").cast("timestamp_ntz")))
 
 
-def copurchase(spark: SparkSession, d: str, year: int = 1998) -> DataFrame:
+def copurchase(spark: SparkSession, d: str, year: int | None = 1998) -> DataFrame:
     lines = table(spark, d, "lineitem").select("l_orderkey", "l_partkey")
     bought = lines.join(orders_of(spark, d, year).select(F.col("o_orderkey").alias("l_orderkey")), "l_orderkey", "left_semi")
     return pairs_in_groups(bought, ["l_orderkey"], "l_partkey").distinct()
@@ -46,8 +46,8 @@ def copurchase_support(spark: SparkSession, d: str, least: int = 2) -> DataFrame
     return pairs.groupBy("u", "v").count().filter(F.col("count") >= least).select("u", "v")
 
 
-def customer_part(spark: SparkSession, d: str) -> DataFrame:
-    o = orders_of(spark, d).select("o_orderkey", "o_custkey")
+def customer_part(spark: SparkSession, d: str, year: int | None = 1998) -> DataFrame:
+    o = orders_of(spark, d, year).select("o_orderkey", "o_custkey")
     both = table(spark, d, "lineitem").select("l_orderkey", "l_partkey").join(o, F.col("l_orderkey") == F.col("o_orderkey"))
     return canonical(both.select((2 * F.col("o_custkey")).alias("c"), (2 * F.col("l_partkey") + 1).alias("p")), "c", "p")
 
@@ -121,6 +121,8 @@ def sampled(edges: DataFrame, percent: int) -> DataFrame:
 GRAPHS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "G1": copurchase, "G1s": copurchase_support, "G2": customer_part, "G3": user_coactive, "G4": vector_similar, "G5": page_link, "G6": page_cocite, "G7": geography, "G8": near_copy, "G9": speaker_chain,
 }
+# G1 and G2 over the orders of all years
+GRAPHS |= {"G1a": lambda spark, d: copurchase(spark, d, None), "G2a": lambda spark, d: customer_part(spark, d, None)}
 for _p in (20, 40, 60, 80, 100):
     GRAPHS[f"G1_p{_p}"] = lambda spark, d, _p=_p: sampled(copurchase(spark, d), _p)
 
@@ -139,6 +141,8 @@ SQL: dict[str, str] = {
     "G8": "WITH l AS (SELECT DISTINCT doc_id, md5(trim(x)) AS h FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS x FROM documents) WHERE length(trim(x)) >= 40), k AS (SELECT h FROM l GROUP BY h HAVING count(*) <= 50), t AS (SELECT l.* FROM l JOIN k USING (h)) " + _pairs.format(m="doc_id", g="h", t="t"),
     "G9": "WITH t AS (SELECT DISTINCT conv_id, turn FROM conversations WHERE turn < 63) SELECT a.conv_id * 64 + a.turn AS u, a.conv_id * 64 + a.turn + 1 AS v FROM t a JOIN t b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
 }
+for _g in ("G1", "G2"):
+    SQL[f"{_g}a"] = SQL[_g].replace(" WHERE year(o_orderdate) = 1998", "")
 for _p in (20, 40, 60, 80, 100):
     SQL[f"G1_p{_p}"] = f"SELECT * FROM ({SQL['G1']}) WHERE u % 5 < {_p // 20} AND v % 5 < {_p // 20}"
 

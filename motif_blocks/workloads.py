@@ -22,11 +22,12 @@ ORACLES: dict[str, str] = {}
 
 
 def graph(spark: SparkSession, d: str, name: str) -> Store:
-    return store(graphs.edges(spark, d, name))
+    """Written once to the shared folder: plans read a store several times."""
+    return store(graphs.edges(spark, d, name), once=True)
 
 
-def add_count(key: str, pattern: str, g: str, **opts) -> None:
-    QUERIES[key] = lambda spark, d: engine.count(prepare(pattern, **opts), graph(spark, d, g))
+def add_count(key: str, pattern: str, g: str, twins: bool = True, **opts) -> None:
+    QUERIES[key] = lambda spark, d: engine.count(prepare(pattern, **opts), graph(spark, d, g), twins=twins)
     ORACLES[key] = oracle.count_sql(pattern, g)
 
 
@@ -42,6 +43,10 @@ for _p in FIVE:
     for _g in ("G1s", "G3", "G6"):
         if (_p, _g) != ("house", "G6"):
             add_match(f"match_{_p}_{_g}", _p, _g)
+add_count("count_lists_square_G3", "square", "G3", twins=False)
+for _p in ("triangle", "clique4"):
+    add_count(f"count_{_p}_G1a", _p, "G1a")
+add_count("count_square_G2a", "square", "G2a")
 add_match("match_triangle_G1", "triangle", "G1")
 add_match("match_clique4_G1", "clique4", "G1")
 add_match("match_triangle_G4", "triangle", "G4")
@@ -59,7 +64,7 @@ add_count("count_clique4_G8", "clique4", "G8")
 add_count("count_path4_G9", "path4", "G9")
 for _key, _opts in (("nogroup", {"group": False}), ("worstorder", {"pick": "worst"}), ("norules", {"rules": ()}), ("rule1", {"rules": ("inside",)}), ("rule2", {"rules": ("dense",)}), ("anycover", {"connected": False})):
     add_count(f"ablate_{_key}_house_G6", "house", "G6", **_opts)
-    add_count(f"ablate_{_key}_square_G6", "square", "G6", **_opts)
+    add_count(f"ablate_{_key}_square_G6", "square", "G6", twins=False, **_opts)
 
 # the engines on the same answers
 

@@ -5,7 +5,7 @@ import random
 
 import pytest
 
-from motif_blocks import estimate, measures
+from motif_blocks import apps, estimate, measures
 from motif_blocks.baselines import joins, searches
 from motif_blocks.operators import blocks, budget, engine, growth, held, large_degree, order, slices
 from motif_blocks.plans.pattern import parse
@@ -121,6 +121,21 @@ def test_estimates(spark):
     assert estimate.expansion(mom, parse("triangle")) == [80]
 
 
+def test_dense_ids_with_other_columns(spark):
+    """Each row once and ranks without gaps, though one pass doesn't need the further column."""
+    df = spark.range(60_000).selectExpr("id * 7919 % 60000 as id", "cast(id % 13 as string) as part", "repeat('x', int(id % 50)) as place")
+    got = order.dense_ids(df, ["id"], "rank")
+    assert got.columns == [*df.columns, "rank"]
+    row = got.selectExpr("count(*)", "count(distinct rank)", "min(rank)", "max(rank)", "count_if(rank != id + 1)").first()
+    assert tuple(row) == (60_000, 60_000, 1, 60_000, 0)
+
+
+def test_evolution_with_large_ids(spark):
+    big = 1 << 36
+    rows = [(y, a, b) for y in (2001, 2003) for a, b in ((1, big), (big, big + 5), (1, big + 5))] + [(2003, 1, 2)]
+    assert {tuple(r) for r in apps.evolution(spark.createDataFrame(rows, "period int, u long, v long")).collect()} == {(2001, 1), (2003, 1)}
+
+
 def test_isolated_and_empty(spark):
     none = spark.createDataFrame([], "u long, v long")
     for name in ("triangle", "house", "star4"):
