@@ -7,14 +7,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import budget as shares
-from ..operators import held
-from ..operators.order import Store
 from ..plans.pattern import Pattern
-from ..plans.plan import MatchPlan, prepare
 from ..plans.symmetry import precedences
 from .joins import expansion_order
 
@@ -87,12 +84,36 @@ def fixed_order_dfs(p: Pattern, ranked_edges: DataFrame, per_block: int, frames:
     return roots.repartition(8, "root_block").mapInPandas(run, "root_block long, matches long, requests long, misses long")
 
 
-def external_triangles(store: Store, n_blocks: int, block_of, total: int, split: str = "equal") -> tuple[DataFrame, list[tuple[int, int]]]:
-    """Triangles slice by slice with two areas; inside and outside of the slice apart by the column ``resident``."""
-    from ..operators import engine, slices
+def external_triangles(up: DataFrame, vertices: int, area: int, stream: int) -> DataFrame:
+    """(k1, k2, k3, resident) of ``up(s, d)`` between ranks 1..vertices, with two areas of memory.
 
-    plan: MatchPlan = prepare("triangle")
-    first = shares.split(total, 2, mode=split)[0]
-    cut = slices.ranges(n_blocks, first)
-    matched = held.with_slices(plan, store, lambda c: F.floor(block_of(c) / first))
-    return engine.complete(plan, matched, store), cut
+    The inner area holds the upper lists of ``area`` neighbouring vertices. Past it go the upper lists of all vertices with a neighbour there, in
+    portions of ``stream`` vertices: a triangle's first vertex streams by, its second is held, and its third is in both lists. It is resident
+    where the first vertex is in the inner area too. A task holds one inner area and one portion, and searches sorted arrays.
+    """
+    lists = up.groupBy(F.col("s").alias("v")).agg(F.sort_array(F.collect_list("d")).alias("nbrs")).withColumn("area", F.floor((F.col("v") - 1) / area).cast("long"))
+    wanted = F.array_distinct(F.transform("nbrs", lambda x: F.floor((x - 1) / area).cast("long")))
+    passing = lists.select(F.explode(wanted).alias("area"), F.floor((F.col("v") - 1) / stream).cast("long").alias("portion"), "v", "nbrs", F.col("area").alias("own"))
+    # under names of their own, so that both sides of the cogroup can come from the same lists
+    inner = passing.select(F.col("area").alias("a"), F.col("portion").alias("p")).distinct().join(lists.toDF("held", "list", "a"), "a")
+
+    def meet(key, passing: pa.Table, inner: pa.Table) -> pa.Table:
+        names, here = ["k1", "k2", "k3", "resident"], key[0].as_py()
+        if not inner.num_rows or not passing.num_rows:
+            return pa.table([pa.array([], t) for t in (*[pa.int64()] * 3, pa.bool_())], names)
+        held, size = inner.column("held").to_numpy(), np.asarray(inner.column("list").combine_chunks().value_lengths())
+        known = np.sort(np.repeat(held, size) * (vertices + 1) + inner.column("list").combine_chunks().flatten().to_numpy())
+        out = []
+        for u, nbrs, own in zip(passing.column("v").to_numpy(), passing.column("nbrs").combine_chunks(), passing.column("own").to_numpy(), strict=True):
+            x = nbrs.values.to_numpy()
+            second = np.flatnonzero((x - 1) // area == here)
+            a = np.repeat(second, len(x) - 1 - second)
+            b = np.concatenate([np.arange(i + 1, len(x)) for i in second]) if len(second) else second
+            asked = x[a] * (vertices + 1) + x[b]
+            at = np.minimum(np.searchsorted(known, asked), len(known) - 1)
+            hit = known[at] == asked
+            n = int(hit.sum())
+            out.append((np.full(n, u), x[a[hit]], x[b[hit]], np.full(n, own == here)))
+        return pa.table([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names)
+
+    return passing.groupBy("area", "portion").cogroup(inner.groupBy("a", "p")).applyInArrow(meet, "k1 long, k2 long, k3 long, resident boolean")

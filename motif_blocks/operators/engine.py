@@ -139,9 +139,14 @@ def completions(plan: MatchPlan, df: DataFrame, store: Store) -> DataFrame:
     return df.withColumn("n", size(F.filter(f"c{out[-1]}", _between(plan, out[-1], done)))).drop(*(f"c{u}" for u in out))
 
 
+def keyed(plan: MatchPlan, store: Store) -> DataFrame:
+    """k1..kn in the store's keys, a row per occurrence."""
+    return complete(plan, core_matches(plan, store), store)
+
+
 def match(plan: MatchPlan, store: Store) -> DataFrame:
     """u1..un in original ids, a row per occurrence."""
-    full = complete(plan, core_matches(plan, store), store)
+    full = keyed(plan, store)
     return full.select(*(id_of(F.col(f"k{v}")).alias(f"u{v}") for v in plan.pattern.vertices))
 
 

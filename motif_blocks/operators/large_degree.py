@@ -1,20 +1,34 @@
-"""Graphs whose lists don't fit: rounds that hold a part of each list, report what uses it, and drop it."""
+"""Graphs whose lists don't fit: rounds that hold a part of each long list, report what uses it, and drop it."""
 
 from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.pattern import Pattern
+from ..plans.plan import prepare
 from ..plans.symmetry import precedences
+from ..session import exists, scratch
+from . import engine
+from .order import Store, arcs_of, dense_ids, kept
 
 
 def rounds_of(arcs_up: DataFrame, cap: int) -> DataFrame:
-    """(s, d, seq, round): at most ``cap`` edges of each vertex's upper list in a round; seq orders edges by round."""
-    w = Window.partitionBy("s").orderBy("d")
-    return arcs_up.withColumn("round", F.floor((F.row_number().over(w) - 1) / cap).cast("long"))
+    """(s, d, owner, round): in each round at most ``cap`` edges that a long list owns are held; null where neither list is long.
+
+    A list of more than ``cap`` entries is long. An edge between two long ones is owned by that of the smaller key. Places in a list come from dense
+    numbers over all owned edges, so that no task sorts a whole list.
+    """
+    long = arcs_of(arcs_up.select(F.col("s").alias("u"), F.col("d").alias("v"))).groupBy("s").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > cap).select(F.col("s").alias("long"))
+    long = kept(long, "long")
+    marked = arcs_up.select("s", "d").join(long.toDF("s").withColumn("a", F.lit(True)), "s", "left").join(long.toDF("d").withColumn("b", F.lit(True)), "d", "left")
+    marked = marked.select("s", "d", F.when(F.col("a"), F.col("s")).when(F.col("b"), F.col("d")).alias("owner"))
+    placed = kept(dense_ids(marked.filter("owner is not null"), ["owner", "s", "d"], "place"), "placed")
+    first = placed.groupBy("owner").agg(F.min("place").alias("first"))
+    rounds = placed.join(first, "owner").select("s", "d", "owner", F.floor((F.col("place") - F.col("first")) / cap).cast("long").alias("round"))
+    return rounds.unionByName(marked.filter("owner is null").withColumn("round", F.lit(None).cast("long")))
 
 
 def matches_by_edge(p: Pattern, edges: DataFrame, seq: str, keep: Column | None = None) -> DataFrame:
@@ -51,6 +65,23 @@ def _fit(df: DataFrame, prec, pairs) -> DataFrame:
     return df
 
 
-def rounds(p: Pattern, arcs_up: DataFrame, cap: int) -> DataFrame:
-    """(round, k1..kn): every match once, in the first round after which it needs no further edge."""
-    return matches_by_edge(p, rounds_of(arcs_up, cap), "round").withColumnRenamed("last", "round")
+def rounds(p: Pattern, arcs_up: DataFrame, cap: int, sink: str | None = None) -> DataFrame:
+    """(k1..kn, round): every match once, in the round that drops the first of its edges; the last round is for what has no long list.
+
+    Round after round is written to ``sink``: the edges that are held start the joins, and edges of earlier rounds are gone. A round that
+    an earlier run has finished is not run again.
+    """
+    spark = arcs_up.sparkSession
+    sink = sink or scratch(spark, "rounds")
+    edges = kept(rounds_of(arcs_up, cap), "edges")
+    last = edges.agg(F.max("round")).first()[0]
+    count = 0 if last is None else last + 1
+    schema = ", ".join([f"k{v} long" for v in p.vertices] + ["round int"])
+    for r in range(count):
+        if not exists(spark, f"{sink}/round={r}/_SUCCESS"):
+            left = edges.filter((F.col("round") >= r) | F.col("round").isNull()).select("s", "d", F.when(F.col("round") == r, 1).otherwise(0).alias("held"))
+            matches_by_edge(p, left, "held", F.col("q") == 1).drop("last").write.mode("overwrite").parquet(f"{sink}/round={r}")
+    if not exists(spark, f"{sink}/round={count}/_SUCCESS"):
+        rest = engine.keyed(prepare(p), Store(edges.filter("round is null").select("s", "d")))
+        rest.write.mode("overwrite").parquet(f"{sink}/round={count}")
+    return spark.read.schema(schema).parquet(sink)

@@ -33,3 +33,18 @@ def scratch(spark: SparkSession, tag: str) -> str:
             _own.append(tempfile.mkdtemp(prefix="motif_"))
         root = f"file://{_own[0]}"
     return f"{root.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+
+
+def _fs(spark: SparkSession, path: str):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    fs, at = _fs(spark, path)
+    return fs.exists(at)
+
+
+def drop(spark: SparkSession, path: str) -> None:
+    fs, at = _fs(spark, path)
+    fs.delete(at, True)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from . import apps, estimate, oracle
 from .baselines import joins, searches
-from .operators import blocks, budget, engine, frontier, growth, held, large_degree, order, slices
+from .operators import blocks, budget, engine, frontier, growth, held, large_degree, order, slices, walk
 from .operators.order import Store, store
 from .plans.pattern import parse
 from .plans.plan import prepare
@@ -129,8 +129,9 @@ for _q in ("q1", "q4"):
 def exttri(split: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
         e, ranks = _ranked(spark, d, "G1")
-        n_blocks = -(-ranks.count() // PER_BLOCK)
-        rows, _ = searches.external_triangles(Store(e.toDF("s", "d")), n_blocks, _block, max(3, n_blocks // 5), split)
+        n = ranks.count()
+        first = budget.split(max(3, -(-n // PER_BLOCK) // 5), 2, mode=split)[0]
+        rows = searches.external_triangles(order.kept(e.toDF("s", "d"), "up"), n, first * PER_BLOCK, 16 * PER_BLOCK)
         return rows.agg(F.count(F.lit(1)).alias("n"), F.count_if("resident").alias("inside"))
 
     return run
@@ -176,11 +177,97 @@ for _p, _g in (("triangle", "G3"), ("square", "G6"), ("house", "G6")):
     add(f"loop_{_p}_{_g}_b25", looped(_p, _g, 16, 25), oracle.count_sql(_p, _g))
 
 
+def walked(pattern: str, g: str, per: int, percent: int, mode: str = "front_heavy", merge: bool = True):
+    """The held-blocks run with a budget of some percent of the blocks."""
+
+    def make(spark: SparkSession, d: str) -> walk.Walk:
+        e, ranks = _ranked(spark, d, g)
+        n = ranks.count()
+        return walk.Walk(prepare(pattern), walk.write_blocks(e, n, per), -(-n // per) * percent // 100, mode=mode, merge=merge)
+
+    return make
+
+
+def shares_sql(k: int, total: str, mode: str = "front_heavy") -> list[str]:
+    """The budget's shares of the levels 1..k as SQL over the total t."""
+    last = f"least(2, greatest(1, {total} - {k - 1}))"
+    rest = f"greatest({k - 1}, {total} - {last})"
+    if mode == "equal":
+        return [f"({rest} // {k - 1} + CASE WHEN {i} < {rest} % {k - 1} THEN 1 ELSE 0 END)" for i in range(k - 1)] + [last]
+    if k == 2:
+        return [rest, last]
+    middle = f"greatest(1, {rest} // 3 // {k - 2})"
+    return [f"greatest(1, {rest} - {middle} * {k - 2})", *[middle] * (k - 2), last]
+
+
+def _total_sql(k: int, per: int, percent: int) -> str:
+    return f"(SELECT greatest({k + 1}, ((count(*) + {per - 1}) // {per}) * {percent} // 100) FROM r)"
+
+
+def walked_sql(pattern: str, g: str, per: int, percent: int) -> str:
+    plan = prepare(pattern)
+    text, at = oracle.joined(plan.pattern.edges, plan.precedences)
+    first = f"(({{}} - 1) // {per}) // w.w"
+    same = " AND ".join(f"{first.format(at[v])} = {first.format(at[plan.core[0]])}" for v in plan.core)
+    head = f"{oracle.ranked_arcs(g)}, t AS (SELECT {_total_sql(len(plan.core), per, percent)} AS t), w AS (SELECT {shares_sql(len(plan.core), 't')[0]} AS w FROM t)"
+    start, _, rest = text.partition(" WHERE ")
+    return f"{head} SELECT count(*) AS n, count(*) FILTER (WHERE {same}) AS resident{start} CROSS JOIN w{' WHERE ' + rest if rest else ''}"
+
+
+def schedule_sql(pattern: str, g: str, per: int, percent: int) -> str:
+    """CTE sched(slice, level, candidates, blocks): distinct vertices and blocks that each level-1 slice leads to, over all classes."""
+    plan = prepare(pattern)
+    k, parts = len(plan.core), []
+    for c in range(len(plan.classes)):
+        own: dict[int, str] = {}
+        for level, pos, parent in plan.forest(c):
+            if parent is None:
+                own[level] = f"(SELECT DISTINCT s AS v, ((s - 1) // {per}) // w.w + 1 AS p FROM x CROSS JOIN w)"
+            else:
+                cmp = ">" if plan.order[parent - 1] < pos else "<"
+                own[level] = f"(SELECT DISTINCT x.d AS v, f.p FROM x JOIN {own[parent]} f ON x.s = f.v WHERE x.d {cmp} x.s)"
+            parts.append(f"SELECT {level} AS level, v, p FROM {own[level]} q{c}{level}")
+    head = f"{oracle.ranked_arcs(g)}, t AS (SELECT {_total_sql(k, per, percent)} AS t), w AS (SELECT {shares_sql(k, 't')[0]} AS w FROM t)"
+    return f"{head}, sched AS (SELECT CAST(p AS INT) AS slice, level, count(DISTINCT v) AS candidates, count(DISTINCT (v - 1) // {per}) AS blocks FROM ({' UNION ALL '.join(parts)}) GROUP BY p, level)"
+
+
+def walk_measures(pattern: str, g: str, per: int, percent: int):
+    """Level-1 iterations of both splits, mean reduction of each level, and the largest state against k * n."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        w = walked(pattern, g, per, percent)(spark, d)
+        sched, n, k = order.kept(w.schedule(), "schedule"), w.store.vertices, w.k
+        other = len(slices.ranges(w.store.n_blocks, budget.split(max(k + 1, w.store.n_blocks * percent // 100), k, mode="equal")[0]))
+        fixed = spark.createDataFrame([("iterations_front_heavy", 1, float(len(w.slices))), ("iterations_equal", 1, float(other)), ("bound", 1, float(k * n))], "name string, level int, value double")
+        reduced = sched.groupBy("level").agg(F.round(F.sum("candidates") / F.lit(len(w.slices)) / F.lit(n), 6).alias("value")).select(F.lit("reduction").alias("name"), "level", "value")
+        peak = sched.groupBy("slice").agg(F.sum("candidates").alias("c")).agg(F.max("c").cast("double").alias("value")).select(F.lit("peak").alias("name"), F.lit(1).alias("level"), "value")
+        return fixed.unionByName(reduced).unionByName(peak)
+
+    return run
+
+
+def walk_measures_sql(pattern: str, g: str, per: int, percent: int) -> str:
+    k = len(prepare(pattern).core)
+    blocks = f"(SELECT (count(*) + {per - 1}) // {per} FROM r)"
+    rows = [f"SELECT 'iterations_{m}' AS name, 1 AS level, CAST(({blocks} + {shares_sql(k, 't', m)[0]} - 1) // {shares_sql(k, 't', m)[0]} AS DOUBLE) AS value FROM t" for m in ("front_heavy", "equal")]
+    rows.append(f"SELECT 'bound', 1, CAST({k} * (SELECT count(*) FROM r) AS DOUBLE)")
+    rows.append(f"SELECT 'reduction', level, round(sum(candidates) / (SELECT CAST(({blocks} + w - 1) // w AS DOUBLE) FROM w) / (SELECT count(*) FROM r), 6) FROM sched GROUP BY level")
+    rows.append("SELECT 'peak', 1, CAST(max(c) AS DOUBLE) FROM (SELECT sum(candidates) AS c FROM sched GROUP BY slice)")
+    return f"{schedule_sql(pattern, g, per, percent)} SELECT * FROM ({' UNION ALL '.join(rows)}) z"
+
+
+for _q, _g, _per, _pc in (("q1", "G1", 64, 50), ("q4", "G1", 64, 50), ("q5", "G3", 16, 60)):
+    for _merge in (True, False):
+        add(f"walk_{'merged' if _merge else 'nomerge'}_{_q}_{_g}", lambda spark, d, _a=(Q[_q], _g, _per, _pc), _m=_merge: walked(*_a, merge=_m)(spark, d).run().agg(F.count(F.lit(1)).alias("n"), F.count_if("resident").alias("resident")), walked_sql(Q[_q], _g, _per, _pc))
+    add(f"walk_schedule_{_q}_{_g}", lambda spark, d, _a=(Q[_q], _g, _per, _pc): walked(*_a)(spark, d).schedule().drop("windows"), f"{schedule_sql(Q[_q], _g, _per, _pc)} SELECT * FROM sched")
+    add(f"walk_measures_{_q}_{_g}", walk_measures(Q[_q], _g, _per, _pc), walk_measures_sql(Q[_q], _g, _per, _pc))
+
+
 def rounds_query(pattern: str, g: str, cap: int):
     return lambda spark, d: large_degree.rounds(parse(pattern), graph(spark, d, g).up, cap).agg(F.count(F.lit(1)).alias("n"))
 
 
-for _p, _g, _cap in (("triangle", "G1", 4), ("clique4", "G6", 2), ("square", "G6", 2), ("star4", "G9", 1), ("path4", "G9", 1)):
+for _p, _g, _cap in (("triangle", "G1", 40), ("clique4", "G3", 20), ("square", "G3", 20), ("star4", "G7", 40), ("path4", "G7", 40)):
     add(f"rounds_{_p}_{_g}", rounds_query(_p, _g, _cap), oracle.count_sql(_p, _g))
 
 

@@ -2,12 +2,13 @@
 
 import itertools
 import random
+from collections import Counter
 
 import pytest
 
 from motif_blocks import apps, estimate, measures
 from motif_blocks.baselines import joins, searches
-from motif_blocks.operators import blocks, budget, engine, growth, held, large_degree, order, slices
+from motif_blocks.operators import blocks, budget, engine, growth, held, large_degree, order, slices, walk
 from motif_blocks.plans.pattern import parse
 from motif_blocks.plans.plan import prepare
 from motif_blocks.plans.symmetry import automorphisms
@@ -83,6 +84,28 @@ def test_slices_partition(spark):
     assert dfs == brute(parse("triangle"), rand())
 
 
+@pytest.mark.parametrize("name", ["triangle", "star4", "house"])
+def test_rounds_hold_no_more_than_the_cap(spark, name):
+    """No list holds more than the cap in a round, long lists are empty after the last, and matches come once."""
+    hub = [(0, i) for i in range(1, 9)] + [(1, i) for i in range(2, 7)] + [(3, 4), (5, 6), (7, 8)]
+    up = order.store(frame(spark, hub)).up
+    dealt = large_degree.rounds_of(up, 3).collect()
+    held = Counter((r.round, r.owner) for r in dealt if r.owner is not None)
+    assert max(held.values()) <= 3 and len({r for r, _ in held}) > 1 and len(dealt) == len(hub)
+    left = Counter(v for r in dealt if r.owner is None for v in (r.s, r.d))
+    assert all(n <= 3 for n in left.values())
+    rows = large_degree.rounds(parse(name), up, 3).collect()
+    assert len(rows) == len({tuple(r)[:-1] for r in rows}) == brute(parse(name), hub)
+
+
+def test_external_triangles(spark):
+    df = frame(spark, rand())
+    ranks = order.rank_vertices(df)
+    rows = searches.external_triangles(order.relabel(df, ranks).toDF("s", "d"), ranks.count(), 4, 3).collect()
+    assert len(rows) == len(set(rows)) == brute(parse("triangle"), rand())
+    assert all(r.resident == ((r.k1 - 1) // 4 == (r.k2 - 1) // 4) for r in rows)
+
+
 def test_growth(spark):
     g = rand()
     old, new = frame(spark, g[:12]), frame(spark, g[12:])
@@ -140,3 +163,24 @@ def test_isolated_and_empty(spark):
     none = spark.createDataFrame([], "u long, v long")
     for name in ("triangle", "house", "star4"):
         assert engine.count(prepare(name), order.store(none)).first().n == 0
+
+
+@pytest.mark.parametrize("name,total,mode,merge", [("triangle", 2, "equal", True), ("house", 4, "front_heavy", True), ("cycle5", 5, "front_heavy", False), ("star4", 2, "front_heavy", True)])
+def test_walk_over_slices(spark, name, total, mode, merge):
+    """Every match once, whatever the budget, split and merging; a finished slice isn't run again."""
+    g, p = rand(), parse(name)
+    df = frame(spark, g)
+    ranks = order.rank_vertices(df)
+    st = walk.write_blocks(order.relabel(df, ranks), ranks.count(), 2)
+    want = brute(p, g)
+    w = walk.Walk(prepare(name), st, total, mode=mode, merge=merge)
+    rows = w.run().collect()
+    assert len(rows) == len({tuple(r)[: p.n] for r in rows}) == want and len(w.slices) > 1
+    own = [{(r[f"k{v}"] - 1) // 2 for v in w.plan.core} for r in rows]
+    at = [w.slices[r.slice - 1] for r in rows]
+    assert all(r.resident == all(lo <= b <= hi for b in s) for r, s, (lo, hi) in zip(rows, own, at, strict=True))
+    w.run_slice = lambda number: pytest.fail("run again")
+    assert w.run().count() == want
+    if name == "triangle":
+        rows = w.schedule().collect()
+        assert {r.level for r in rows} == {1, 2} and all(r.candidates <= 9 for r in rows)
