@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .operators import engine
-from .operators.order import Store, degrees, dense_ids, id_of, store
+from .operators.order import Store, degrees, dense_ids, id_of, kept, store
 from .plans.plan import prepare
 
 
@@ -48,9 +48,9 @@ def clustering_global(edges: DataFrame) -> DataFrame:
 
 
 def _kept(df: DataFrame, folder: str | None, step: int) -> DataFrame:
-    """Cut the lineage: in ``folder`` where one is given, else by a checkpoint, for which spark.checkpoint.dir is needed."""
+    """Cut the lineage: in ``folder`` where one is given, else in the shared folder."""
     if folder is None:
-        return df.checkpoint()
+        return kept(df, "step")
     path = f"{folder}/{step}"
     df.write.mode("overwrite").parquet(path)
     return df.sparkSession.read.parquet(path)
@@ -62,7 +62,7 @@ def truss(edges: DataFrame, k: int, folder: str | None = None, rounds: int = 100
         return edges
     cur, n = edges, None
     for step in range(rounds):
-        nxt = support(store(cur), "edge").filter(F.col("n") >= k - 2).select("u", "v")
+        nxt = support(store(cur, once=True), "edge").filter(F.col("n") >= k - 2).select("u", "v")
         if k == 3:
             return nxt  # an edge of a triangle keeps its triangle
         nxt = _kept(nxt, folder, step)
@@ -138,22 +138,22 @@ def rewire(edges: DataFrame, seed: int, rounds: int = 3) -> DataFrame:
         h = F.xxhash64("u", "v", F.lit(seed), F.lit(r))
         deal = cur.withColumns({"b": F.pmod(h, F.lit(64)), "h": h})
         seq = deal.withColumn("i", F.row_number().over(Window.partitionBy("b").orderBy("h", "u", "v")))
-        pair = seq.withColumn("pair", F.floor((F.col("i") + 1) / 2))
+        pair = kept(seq.withColumn("pair", F.floor((F.col("i") + 1) / 2)), "pairs")
         duo = pair.groupBy("b", "pair").agg(F.sort_array(F.collect_list(F.struct("i", "u", "v"))).alias("e"))
         a, c = F.col("e")[0], F.col("e")[1]
         two = F.size("e") == 2
         new = duo.filter(two).select("b", "pair", F.least(a.u, c.v).alias("u1"), F.greatest(a.u, c.v).alias("v1"), F.least(c.u, a.v).alias("u2"), F.greatest(c.u, a.v).alias("v2")).filter("u1 != v1 and u2 != v2")
         flat = new.select("b", "pair", F.explode(F.array(F.struct(F.col("u1").alias("u"), F.col("v1").alias("v")), F.struct(F.col("u2").alias("u"), F.col("v2").alias("v")))).alias("e")).select("b", "pair", "e.u", "e.v")
         bad = flat.join(cur.select("u", "v"), ["u", "v"]).select("b", "pair").union(flat.join(flat.groupBy("u", "v").count().filter("count > 1"), ["u", "v"]).select("b", "pair")).distinct()
-        good = flat.join(bad, ["b", "pair"], "left_anti")
+        good = kept(flat.join(bad, ["b", "pair"], "left_anti"), "swaps")
         swapped = good.select("b", "pair").distinct()
-        cur = pair.join(swapped, ["b", "pair"], "left_anti").select("u", "v").union(good.select("u", "v"))
+        cur = kept(pair.join(swapped, ["b", "pair"], "left_anti").select("u", "v").union(good.select("u", "v")), "rewired")
     return cur
 
 
 def motif_scores(edges: DataFrame, patterns: list[str], samples: int = 4, seed: int = 7) -> DataFrame:
     """(pattern, n, mean, deviation, z) against rewired graphs of equal degrees."""
-    real = frequencies(store(edges), patterns)
-    rand = reduce(DataFrame.unionByName, (frequencies(store(rewire(edges, seed + i)), patterns) for i in range(samples)))
+    real = frequencies(store(edges, once=True), patterns)
+    rand = reduce(DataFrame.unionByName, (frequencies(store(rewire(edges, seed + i), once=True), patterns) for i in range(samples)))
     stats = rand.groupBy("pattern").agg(F.avg("n").alias("mean"), F.stddev_samp("n").alias("deviation"))
     return real.join(stats, "pattern").withColumn("z", F.when(F.col("deviation") > 0, (F.col("n") - F.col("mean")) / F.col("deviation")))

@@ -6,6 +6,7 @@ from collections import defaultdict
 
 import pandas as pd
 import pyarrow as pa
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, LongType
 
@@ -64,3 +65,30 @@ def triangles_within(left: pa.Table, right: pa.Table) -> pa.Table:
         ups[s].add(d)
     n = sum(len(ups[s] & ups.get(d, set())) for s, d in zip(right.column("s").to_pylist(), right.column("d").to_pylist(), strict=True))
     return pa.table({"n": pa.array([n], pa.int64())})
+
+
+class RingSource(DataSource):
+    """Edges of a ring, in partitions: each of ``vertices`` is joined to the next ``reach``."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "ring"
+
+    def schema(self) -> str:
+        return "u long, v long"
+
+    def reader(self, schema) -> "RingReader":
+        return RingReader(int(self.options.get("vertices", 10)), int(self.options.get("reach", 1)), int(self.options.get("partitions", 4)))
+
+
+class RingReader(DataSourceReader):
+    def __init__(self, vertices: int, reach: int, parts: int):
+        self.vertices, self.reach, self.parts = vertices, reach, parts
+
+    def partitions(self) -> list[InputPartition]:
+        return [InputPartition(i) for i in range(self.parts)]
+
+    def read(self, partition: InputPartition):
+        for u in range(partition.value, self.vertices, self.parts):
+            for step in range(1, self.reach + 1):
+                yield u, (u + step) % self.vertices

@@ -192,10 +192,60 @@ def join_asof(s, d):
 
 @query(f"{E1} SELECT s, d FROM (SELECT s, d, row_number() OVER (PARTITION BY s ORDER BY deg DESC, d) AS k FROM a JOIN g ON g.id = a.d) WHERE k <= 3")
 def join_lateral(s, d):
-    """Top three neighbours by degree: bounded heaps in the aggregate rather than a sort of each list."""
+    """Top three neighbours by degree: a rank with a limit, which Spark applies to each group before the shuffle too."""
     near = arcs(s, d).join(degs(s, d).withColumnRenamed("id", "d"), "d")
-    top = near.groupBy("s").agg(F.slice(F.sort_array(F.collect_list(F.struct((-F.col("deg")).alias("o"), "d"))), 1, 3).alias("t"))
-    return top.select("s", F.explode("t.d").alias("d"))
+    place = F.row_number().over(Window.partitionBy("s").orderBy(F.col("deg").desc(), "d"))
+    return near.withColumn("place", place).filter("place <= 3").select("s", "d")
+
+
+@query(SQL["G1"], "roundtrip_text")
+def roundtrip_text(s, d):
+    """Edges as lines of text, written and read back."""
+    path = scratch(s, "text")
+    G1(s, d).select(F.concat_ws(" ", "u", "v")).write.text(path)
+    pair = F.split("value", " ")
+    return s.read.text(path).select(pair[0].cast("long").alias("u"), pair[1].cast("long").alias("v"))
+
+
+@query(f"{ARCS} SELECT s, count(*) AS n FROM x GROUP BY s")
+def roundtrip_bucketed(s, d):
+    """Arcs in a bucketed table, which a grouping by the bucket column reads without a shuffle."""
+    name = "arcs_" + scratch(s, "t").rsplit("-", 1)[1]
+    order.arcs_of(order.relabel(G1(s, d), order.rank_vertices(G1(s, d)))).write.bucketBy(8, "s").sortBy("s").saveAsTable(name)
+    return s.table(name).groupBy("s").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT i AS u, (i + j) % 1000 AS v FROM generate_series(0, 999) a(i), generate_series(1, 3) b(j)")
+def scan_python_source(s, d):
+    """A Python data source: the ring on which each vertex is joined to the next three."""
+    s.dataSource.register(udfs.RingSource)
+    return s.read.format("ring").option("vertices", 1000).option("reach", 3).load()
+
+
+@query(f"{E1} SELECT CAST(sum(deg * (deg - 1) // 2) AS BIGINT) AS cherries FROM g")
+def sql_defined_function(s, d):
+    """A function defined in SQL: the pairs that a vertex of some degree is the middle of."""
+    s.sql("CREATE OR REPLACE TEMPORARY FUNCTION pairs_around(deg BIGINT) RETURNS BIGINT RETURN deg * (deg - 1) DIV 2")
+    degs(s, d).createOrReplaceTempView("degrees_g1")
+    return s.sql("SELECT sum(pairs_around(deg)) AS cherries FROM degrees_g1")
+
+
+@query("SELECT l_returnflag, CAST(min(l_partkey) * 2 AS BIGINT) AS lo, CAST(max(l_partkey) * 2 AS BIGINT) AS hi FROM lineitem GROUP BY 1")
+def map_transform_values(s, d):
+    """Structs by name, maps of them and their values changed in place."""
+    ends = table(s, d, "lineitem").groupBy("l_returnflag").agg(F.min("l_partkey").alias("a"), F.max("l_partkey").alias("b"))
+    named = ends.select("l_returnflag", F.named_struct(F.lit("lo"), "a", F.lit("hi"), "b").alias("e"))
+    doubled = F.transform_values(F.map_from_arrays(F.array(F.lit("lo"), F.lit("hi")), F.array("e.lo", "e.hi")), lambda _, v: v * 2)
+    return named.select("l_returnflag", doubled.alias("m")).select("l_returnflag", F.element_at("m", "lo").alias("lo"), F.element_at("m", "hi").alias("hi"))
+
+
+@query("SELECT l_returnflag, true AS close FROM lineitem GROUP BY 1")
+def sample_by_flag(s, d):
+    """A stratified sample with a seed; its share of each stratum is near what was asked."""
+    li = table(s, d, "lineitem").select("l_returnflag")
+    flags = [r[0] for r in li.distinct().collect()]  # three values
+    part = li.sampleBy("l_returnflag", {f: 0.5 for f in flags}, seed=5).groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("k"))
+    return part.join(li.groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n")), "l_returnflag").select("l_returnflag", (F.abs(F.col("k") / F.col("n") - 0.5) < 0.1).alias("close"))
 
 
 # aggregates
@@ -222,9 +272,9 @@ def agg_distinct(s, d):
     return j.groupBy("o_custkey").agg(F.count_distinct("l_partkey").alias("n"))
 
 
-@query("SELECT true AS close")
+@query("SELECT true AS close, count(DISTINCT l_partkey) AS n FROM lineitem")
 def agg_approx_distinct(s, d):
-    return table(s, d, "lineitem").agg((F.abs(F.approx_count_distinct("l_partkey", 0.01) / F.count_distinct("l_partkey") - 1) <= 0.05).alias("close"))
+    return table(s, d, "lineitem").agg(F.count_distinct("l_partkey").alias("n"), (F.abs(F.approx_count_distinct("l_partkey", 0.01) / F.count_distinct("l_partkey") - 1) <= 0.05).alias("close"))
 
 
 @query(f"{E1} SELECT quantile_cont(deg, 0.5) AS p50, quantile_cont(deg, 0.9) AS p90, CAST(max(deg) AS BIGINT) AS top FROM g")
@@ -280,8 +330,15 @@ def win_rank_degree(s, d):
 
 @query(f"{E1} SELECT id, rank() OVER w AS r, dense_rank() OVER w AS dr, ntile(10) OVER (ORDER BY deg, id) AS nt, round(percent_rank() OVER w, 6) AS pr FROM g WINDOW w AS (ORDER BY deg)")
 def win_dense(s, d):
-    w, all_ = Window.orderBy("deg"), Window.orderBy("deg", "id")
-    return degs(s, d).select("id", F.rank().over(w).cast("long").alias("r"), F.dense_rank().over(w).cast("long").alias("dr"), F.ntile(10).over(all_).cast("long").alias("nt"), F.round(F.percent_rank().over(w), 6).alias("pr"))
+    """Ranks in two passes: windows go over the distinct degrees only, and places come from a range partitioning."""
+    ranks = order.rank_vertices(G1(s, d))
+    w = Window.orderBy("deg").rowsBetween(Window.unboundedPreceding, -1)
+    hist = ranks.groupBy("deg").agg(F.count(F.lit(1)).alias("c")).withColumns({"r": F.coalesce(F.sum("c").over(w), F.lit(0)) + 1, "dr": F.row_number().over(Window.orderBy("deg")).cast("long"), "n": F.sum("c").over(Window.partitionBy())})
+    own, more = F.floor(F.col("n") / 10), F.col("n") % 10  # the first n % 10 tiles have one more
+    wide = more * (own + 1)
+    tile = F.when(F.col("rank") <= wide, F.floor((F.col("rank") - 1) / (own + 1))).otherwise(more + F.floor((F.col("rank") - 1 - wide) / F.greatest(own, F.lit(1)))) + 1
+    share = F.when(F.col("n") > 1, (F.col("r") - 1) / (F.col("n") - 1)).otherwise(0.0)
+    return ranks.join(hist, "deg").select("id", "r", "dr", tile.cast("long").alias("nt"), F.round(share, 6).alias("pr"))
 
 
 @query(f"{ARCS} SELECT rk, CAST(sum(16 + 8 * deg) OVER (ORDER BY rk) AS BIGINT) AS upto, CAST((sum(16 + 8 * deg) OVER (ORDER BY rk) - 16 - 8 * deg) // 4096 AS BIGINT) AS block FROM r")
@@ -470,10 +527,15 @@ def doc_line_copies(s, d):
     return lines.select("doc_id", F.md5("l").alias("h")).distinct().groupBy("h").agg(F.count(F.lit(1)).alias("docs")).filter("docs > 1")
 
 
-@query("SELECT lang, list_distinct(regexp_extract_all(lower(text), '[a-z]+'))[1:3] IS NOT NULL AS some, count(*) AS n FROM documents GROUP BY 1, 2")
+_words = "regexp_extract_all(lower(coalesce(text, '')), '[a-z]+')"
+
+
+@query(f"WITH w AS (SELECT doc_id, lang, {_words} AS w FROM documents), t AS (SELECT lang, len(list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' ')))) AS c FROM w) SELECT lang, count(*) AS docs, CAST(sum(c) AS BIGINT) AS shingles, CAST(max(c) AS BIGINT) AS most FROM t GROUP BY lang")
 def doc_shingles(s, d):
-    words = F.slice(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0))), 1, 3)
-    return table(s, d, "documents").groupBy("lang", words.isNotNull().alias("some")).agg(F.count(F.lit(1)).alias("n"))
+    """Distinct shingles of three words of each document, by language."""
+    words = table(s, d, "documents").select("lang", F.regexp_extract_all(F.lower(F.coalesce("text", F.lit(""))), F.lit("[a-z]+"), F.lit(0)).alias("w"))
+    shingles = F.when(F.size("w") > 2, F.transform(F.sequence(F.lit(1), F.size("w") - 2), lambda i: F.array_join(F.slice("w", i, F.lit(3)), " "))).otherwise(F.array().cast("array<string>"))
+    return words.select("lang", F.size(F.array_distinct(shingles)).cast("long").alias("c")).groupBy("lang").agg(F.count(F.lit(1)).alias("docs"), F.sum("c").alias("shingles"), F.max("c").alias("most"))
 
 
 @query("SELECT quality, toxic, count(*) AS n, round(avg(n_chars), 4) AS chars FROM labels JOIN documents USING (doc_id) GROUP BY 1, 2")

@@ -12,6 +12,8 @@ from . import apps, estimate, oracle
 from .baselines import joins, searches
 from .operators import blocks, budget, engine, frontier, growth, held, large_degree, order, slices, walk
 from .operators.order import Store, store
+from .measures import PartialLimitExceeded
+from .plans import core as cores
 from .plans.pattern import parse
 from .plans.plan import prepare
 from .plans.symmetry import precedences
@@ -533,3 +535,83 @@ add("rewired_degrees_G6", lambda spark, d: order.degrees(apps.rewire(graphs.edge
 add("labels_G6", lambda spark, d: apps.label_propagation(graphs.edges(spark, d, "G6"), 2), f"""WITH e AS ({graphs.SQL['G6']}), a AS (SELECT u AS id, v AS o FROM e UNION ALL SELECT v, u FROM e),
 l1 AS (SELECT id, label FROM (SELECT id, o AS label, row_number() OVER (PARTITION BY id ORDER BY count(*) DESC, o) AS k FROM a GROUP BY id, o) WHERE k = 1),
 l2 AS (SELECT id, label FROM (SELECT a.id, l1.label, row_number() OVER (PARTITION BY a.id ORDER BY count(*) DESC, l1.label) AS k FROM a JOIN l1 ON l1.id = a.o GROUP BY a.id, l1.label) WHERE k = 1) SELECT * FROM l2""")
+
+for _p, _g in (("house", "G3"), ("square", "G3"), ("clique5", "G3")):
+    QUERIES[f"ablate_approxcover_{_p}_{_g}"] = lambda spark, d, _p=_p, _g=_g: engine.count(prepare(_p, core=cores.approximate(parse(_p))), graph(spark, d, _g), twins=False)
+    ORACLES[f"ablate_approxcover_{_p}_{_g}"] = oracle.count_sql(_p, _g)
+add("resort_q1_G1", lambda spark, d: engine.count(prepare(Q["q1"]), growth.resort(graphs.edges(spark, d, "G1"))), oracle.count_sql(Q["q1"], "G1"))
+
+
+def decided(pattern: str, g: str):
+    """Append or sort anew, by the share of changed edges and the pattern's core."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        e, plan = order.kept(graphs.edges(spark, d, g), "edges"), prepare(pattern)
+        late = (F.col("u") % 20 == 19) | (F.col("v") % 20 == 19)
+        share = e.agg(F.avg(late.cast("int"))).first()[0] or 0.0
+        how = growth.decide(len(plan.core), share)
+        st = growth.resort(e) if how == "resort" else growth.appended_store(e.filter(~late), e.filter(late))
+        return engine.count(plan, st).withColumn("how", F.lit(how))
+
+    return run
+
+
+for _q in ("q1", "q4"):
+    _share = f"(SELECT avg(CASE WHEN u % 20 = 19 OR v % 20 = 19 THEN 1.0 ELSE 0 END) FROM ({graphs.SQL['G1']}))"
+    add(f"growth_decided_{_q}_G1", decided(Q[_q], "G1"), f"SELECT n, CASE WHEN {_share} > 0.2 OR ({len(prepare(Q[_q]).core)} > 2 AND {_share} > 0.05) THEN 'resort' ELSE 'append' END AS how FROM ({oracle.count_sql(Q[_q], 'G1')}) z")
+
+
+def broken(spark: SparkSession, d: str) -> DataFrame:
+    """The check of block order on a store in which every tenth vertex lies too far back."""
+    late = packed(spark, d).withColumn("block", F.when(F.col("vid") % 10 == 0, F.col("block") + 1000).otherwise(F.col("block")))
+    return blocks.check_monotone(order.kept(late, "broken")).agg(F.count(F.lit(1)).alias("n"))
+
+
+add("blocks_broken_G1", broken, f"{_pieces}, z AS (SELECT vid, piece, CASE WHEN vid % 10 = 0 THEN block + 1000 ELSE block END AS block FROM b) SELECT count(*) AS n FROM (SELECT block, lag(block) OVER (ORDER BY vid, piece) AS prev FROM z) WHERE prev > block")
+add("frontier_blocks_house_G6", lambda spark, d: frontier.walk(prepare("house"), (_s := _rank_store(spark, d, "G6")).vertices, _s.arcs).groupBy("class", "level").agg(F.count_distinct(_block(F.col("v"), 16)).alias("blocks")), f"{oracle.ranked_arcs('G6')} SELECT class, level, count(DISTINCT (v - 1) // 16) AS blocks FROM ({_f}) GROUP BY class, level")
+add("kernel_G1_G1s", lambda spark, d: apps.graphlet_kernel(graph(spark, d, "G1"), graph(spark, d, "G1s"), (3,)), f"WITH z AS (SELECT * FROM ({' UNION ALL '.join(f'SELECT {chr(39)}{p}{chr(39)} AS pattern, a.n AS x, b.n AS y FROM ({oracle.count_sql(p, chr(71) + chr(49))}) a, ({oracle.count_sql(p, chr(71) + chr(49) + chr(115))}) b' for p in ('cherry', 'triangle'))})) SELECT round(sum(CAST(x AS DOUBLE) * y) / sqrt(sum(CAST(x AS DOUBLE) * x) * sum(CAST(y AS DOUBLE) * y)), 6) AS kernel FROM z")
+add("motif_scores_G3", lambda spark, d: apps.motif_scores(order.kept(graphs.edges(spark, d, "G3"), "edges"), ["triangle", "clique4"]))
+add("truss4_G3", lambda spark, d: apps.truss(order.kept(graphs.edges(spark, d, "G3"), "edges"), 4))
+
+LIMIT = 30_000
+
+
+def failures(spark: SparkSession, d: str) -> DataFrame:
+    """Which engine would have to keep more partial matches than the limit, and from which step on; step 0 where none."""
+    st, rows = graph(spark, d, "G1"), []
+    for name, fn in (("bfs", joins.bfs_expand), ("wedge", joins.wedge_join)):
+        for q in ("q1", "q2", "q4"):
+            try:
+                fn(parse(Q[q]), st, limit=LIMIT)
+                rows.append((name, q, 0))
+            except PartialLimitExceeded as e:
+                rows.append((name, q, e.step))
+    return spark.createDataFrame(rows, "engine string, pattern string, step int")
+
+
+def _steps_sql(name: str, q: str, g: str) -> str:
+    return f"SELECT engine, pattern, step, rows FROM ({partials_sql(name, q, g)}) z{name}{q}"
+
+
+add("failures_G1", failures, f"SELECT engine, pattern, CAST(coalesce(min(step) FILTER (WHERE rows > {LIMIT}), 0) AS INT) AS step FROM ({' UNION ALL '.join(_steps_sql(n, q, 'G1') for n in ('bfs', 'wedge') for q in ('q1', 'q2', 'q4'))}) GROUP BY engine, pattern")
+
+
+def estimate_errors(q: str, g: str):
+    """Estimate and actual rows of the last step of both strategies, their ratio and the larger of the ratio and its inverse."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        pairs = []
+        for name, model in (("bfs", "expansion"), ("wedge", "uniform")):
+            est = estimates(q, g)(spark, d).filter(F.col("model") == model).agg(F.max_by("rows", "step").alias("estimate"))
+            act = partials(name, q, g)(spark, d).agg(F.sum("rows").alias("actual"))
+            pairs.append(est.crossJoin(act).select(F.lit(name).alias("engine"), "estimate", "actual"))
+        both = reduce(DataFrame.unionByName, pairs)
+        ratio = F.col("estimate") / F.col("actual")
+        return both.withColumns({"ratio": F.round(ratio, 4), "q_error": F.round(F.greatest(ratio, 1 / ratio), 4)})
+
+    return run
+
+
+for _q, _g in (("q1", "G1"), ("q4", "G1"), ("q1", "G3"), ("q4", "G3")):
+    _rows = [f"SELECT '{n}' AS engine, (SELECT arg_max(rows, step) FROM ({estimates_sql(_q, _g)}) WHERE model = '{m}') AS estimate, (SELECT CAST(sum(rows) AS BIGINT) FROM ({partials_sql(n, _q, _g)})) AS actual" for n, m in (("bfs", "expansion"), ("wedge", "uniform"))]
+    add(f"estimate_error_{_q}_{_g}", estimate_errors(_q, _g), f"SELECT engine, estimate, actual, round(estimate / actual, 4) AS ratio, round(greatest(estimate / actual, actual / estimate), 4) AS q_error FROM ({' UNION ALL '.join(_rows)})")

@@ -159,6 +159,27 @@ def test_evolution_with_large_ids(spark):
     assert {tuple(r) for r in apps.evolution(spark.createDataFrame(rows, "period int, u long, v long")).collect()} == {(2001, 1), (2003, 1)}
 
 
+def test_truss_peels(spark):
+    """A complete graph of four stays; a triangle that loses its only support goes with the peeling."""
+    g = list(itertools.combinations(range(4), 2)) + [(3, 4), (3, 5), (4, 5), (4, 6), (5, 6), (3, 6), (6, 7), (5, 7)]
+    want = {frozenset(e) for e in g}
+    while True:
+        inside = {e for e in want if sum(all(frozenset((v, w)) in want for v in e) for w in range(8)) >= 2}
+        if inside == want:
+            break
+        want = inside
+    assert {frozenset(r) for r in apps.truss(frame(spark, g), 4).collect()} == want and len(want) < len(g)
+
+
+def test_motif_scores(spark):
+    """Degrees stay under rewiring, and a graph of cliques has more triangles than its rewired copies."""
+    g = [(a + 5 * c, b + 5 * c) for c in range(6) for a, b in K5]
+    df = order.kept(frame(spark, g), "edges")
+    assert {tuple(r) for r in order.degrees(apps.rewire(df, 3)).collect()} == {tuple(r) for r in order.degrees(df).collect()}
+    row = apps.motif_scores(df, ["triangle"], samples=2).first()
+    assert row.n == 60 and row["mean"] < 60
+
+
 def test_isolated_and_empty(spark):
     none = spark.createDataFrame([], "u long, v long")
     for name in ("triangle", "house", "star4"):
