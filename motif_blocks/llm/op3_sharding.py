@@ -30,6 +30,7 @@ from .common import CLEANUP, delete, free_name, fresh_path, parallelism, table
 
 ARRIVAL_ROWS = 250  # rows of one arrival
 TARGET_BYTES = 64 << 20  # bytes of text of a finished shard
+TASK_BYTES = 64 << 20  # of text for each task that writes
 FANOUT = 4  # runs of one tier that are worth a merge
 OWN = ("arrival", "shard", "write_id")
 MANIFEST = "write_id string, shard string, bytes long, docs long, tier int, first_arrival long"
@@ -76,13 +77,15 @@ class ShardStore:
 
     # data
 
-    def _write(self, df: DataFrame, keys: int) -> str:
-        """Immutable files data/write_id=.../shard=...; one task holds whole shards."""
+    def _write(self, df: DataFrame, sizes: DataFrame) -> str:
+        """Immutable files data/write_id=.../shard=...; one task holds whole shards, of about ``TASK_BYTES`` in all."""
+        keys, total = sizes.agg(F.count(F.lit(1)), F.sum("bytes")).first()
+        tasks = max(1, min(keys, max(4 * parallelism(self.spark), -(-(total or 0) // TASK_BYTES))))
         write_id, conf = uuid.uuid4().hex, self.spark.conf
         before = conf.get(CLEANUP, None)
         conf.set(CLEANUP, "true")
         try:
-            out = df.repartition(max(1, min(keys, 4 * parallelism(self.spark))), "shard")
+            out = df.repartition(tasks, "shard")
             out.write.option("compression", "zstd").partitionBy("shard").parquet(f"{self.root}/data/write_id={write_id}")
         finally:
             conf.unset(CLEANUP) if before is None else conf.set(CLEANUP, before)
@@ -118,8 +121,7 @@ class ShardStore:
             if known.setdefault(f.name.lower(), f.dataType).simpleString() != f.dataType.simpleString():
                 raise ValueError(f"column {f.name} is {known[f.name.lower()].simpleString()} in the store")
         schema = StructType([*schema, *(f for f in tagged.drop("shard").schema if f.name.lower() not in {x.name.lower() for x in schema})])
-        keys = sizes.count()
-        write_id = self._write(tagged, keys)
+        write_id = self._write(tagged, sizes)
         new = sizes.select(F.lit(write_id).alias("write_id"), "shard", "bytes", "docs", tier_of("bytes").alias("tier"), F.col("arrival").alias("first_arrival"))
         return self._commit(self.manifest(v).union(new) if v else new, v + 1, schema)
 
@@ -136,12 +138,12 @@ class ShardStore:
         v = self.version()
         plan = self.plan(target, fanout)
         merged = plan.groupBy("into", "tier").agg(F.sum("bytes").alias("bytes"), F.sum("docs").alias("docs"), F.min("first_arrival").alias("first_arrival"))
-        if not (keys := merged.count()):
+        if not merged.head(1):
             return v
         files = self._files(plan, v)
         into = free_name(files, "into")
         moved = files.join(plan.select("write_id", "shard", F.col("into").alias(into)), ["write_id", "shard"]).drop("write_id", "shard").withColumnRenamed(into, "shard")
-        write_id = self._write(moved, keys)
+        write_id = self._write(moved, merged)
         stay = self.manifest(v).join(plan.select("write_id", "shard"), ["write_id", "shard"], "left_anti").select("write_id", "shard", "bytes", "docs", "tier", "first_arrival")
         new = merged.select(F.lit(write_id).alias("write_id"), F.col("into").alias("shard"), "bytes", "docs", tier_of("bytes").alias("tier"), "first_arrival")
         return self._commit(stay.union(new), v + 1, self.schema(v))
