@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-KEYS = ["count_house_G6", "match_square_G6", "count_square_G5", "base_wedge_q4_G1", "slices_house_G6", "blockreads_q4_G1_b15", "partials_wedge_q5_G6", "estimates_q4_G1", "rounds_square_G6", "induced4_G6", "blocks_G1", "join_asof", "stream_session"]
+KEYS = ["count_house_G6", "match_square_G6", "count_square_G5", "base_wedge_q4_G1", "slices_house_G6", "blockreads_q4_G1_b15", "partials_wedge_q5_G6", "estimates_q4_G1", "rounds_square_G3", "induced4_G6", "blocks_G1", "join_asof", "stream_session"]
 
 
 @pytest.fixture(scope="module")
