@@ -17,15 +17,15 @@ def canonical(df: DataFrame, a: str, b: str) -> DataFrame:
     return df.filter(F.col(a) != F.col(b)).select(F.least(a, b).alias("u"), F.greatest(a, b).alias("v")).distinct()
 
 
-def pairs_in_groups(df: DataFrame, group: list[str | Column], member: str, at_most: int | None = None) -> DataFrame:
-    """(u, v) for members that share a group, once for each group; groups over ``at_most`` members are left out.
+def pairs_in_groups(df: DataFrame, group: list[str | Column], member: str) -> DataFrame:
+    """(u, v) for members that share a group, once for each group.
 
-    One shuffle gathers a group's distinct members; its pairs are unfolded from the sorted array.
+    The distinct members meet themselves in a sort-merge join, which streams a group of any size and which adaptive execution
+    can split; no group is held in a row.
     """
-    sets = df.groupBy(*group).agg(F.sort_array(F.collect_set(member)).alias("m"))
-    if at_most is not None:
-        sets = sets.filter(F.size("m") <= at_most)
-    return sets.filter(F.size("m") > 1).select(F.explode("m").alias("u"), "m").select("u", F.explode(F.filter("m", lambda x: x > F.col("u"))).alias("v"))
+    keys = [f"g{k}" for k in range(len(group))]
+    held = df.select(*(F.col(g).alias(k) if isinstance(g, str) else g.alias(k) for g, k in zip(group, keys, strict=True)), F.col(member).alias("u")).filter("u is not null").distinct()
+    return held.hint("merge").join(held.withColumnRenamed("u", "v"), keys).filter("u < v").select("u", "v")
 
 
 def orders_of(spark: SparkSession, d: str, year: int | None = 1998) -> DataFrame:
@@ -88,8 +88,9 @@ def page_link(spark: SparkSession, d: str) -> DataFrame:
     return links.join(ids, "target").select(F.col("page_id").alias("u"), (F.col("t") + top).alias("v"))
 
 
-def page_cocite(spark: SparkSession, d: str, at_most: int = 10) -> DataFrame:
-    return pairs_in_groups(hrefs(spark, d), ["target"], "page_id", at_most).distinct()
+def page_cocite(spark: SparkSession, d: str) -> DataFrame:
+    """Pages that link to a common target, however many pages do."""
+    return pairs_in_groups(hrefs(spark, d), ["target"], "page_id").distinct()
 
 
 def geography(spark: SparkSession, d: str) -> DataFrame:
@@ -100,16 +101,18 @@ def geography(spark: SparkSession, d: str) -> DataFrame:
     return canonical(n.union(s).union(c), "u", "v")
 
 
-def near_copy(spark: SparkSession, d: str, at_most: int = 50) -> DataFrame:
-    """Documents that share a trimmed line of 40 characters or more; lines in more than ``at_most`` documents link nothing here."""
+def near_copy(spark: SparkSession, d: str) -> DataFrame:
+    """Documents that share a trimmed line of 40 characters or more."""
     lines = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("l")).select("doc_id", F.trim("l").alias("l")).filter(F.length("l") >= 40)
-    return pairs_in_groups(lines.select("doc_id", F.md5("l").alias("h")), ["h"], "doc_id", at_most).distinct()
+    return pairs_in_groups(lines.select("doc_id", F.md5("l").alias("h")), ["h"], "doc_id").distinct()
 
 
 def speaker_chain(spark: SparkSession, d: str) -> DataFrame:
-    """Turns of a conversation, each joined to the next; a turn is conv_id * 64 + turn."""
-    t = table(spark, d, "conversations").select("conv_id", "turn").filter("turn < 63").distinct()
-    return t.join(t.select("conv_id", (F.col("turn") - 1).alias("turn")), ["conv_id", "turn"]).select((F.col("conv_id") * 64 + F.col("turn")).alias("u"), (F.col("conv_id") * 64 + F.col("turn") + 1).alias("v"))
+    """Turns of a conversation, each joined to the next; vertices are numbered in the order of (conv_id, turn)."""
+    from ..operators.order import dense_ids
+
+    t = dense_ids(table(spark, d, "conversations").select("conv_id", "turn").dropna().distinct(), ["conv_id", "turn"], "u")
+    return t.join(t.select("conv_id", (F.col("turn") - 1).alias("turn"), F.col("u").alias("v")), ["conv_id", "turn"]).select("u", "v")
 
 
 def sampled(edges: DataFrame, percent: int) -> DataFrame:
@@ -136,10 +139,10 @@ SQL: dict[str, str] = {
     "G3": _pairs.format(m="user_id", g="m", t="(SELECT DISTINCT user_id, date_trunc('minute', ts) AS m FROM events)"),
     "G4": "SELECT a.vec_id AS u, b.vec_id AS v FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) >= 0.25",
     "G5": f"SELECT page_id AS u, dense_rank() OVER (ORDER BY target) + (SELECT max(page_id) FROM pages) AS v FROM {_hrefs} h",
-    "G6": f"WITH h AS {_hrefs}, k AS (SELECT target FROM h GROUP BY target HAVING count(*) <= 10), t AS (SELECT h.* FROM h JOIN k USING (target)) " + _pairs.format(m="page_id", g="target", t="t"),
+    "G6": _pairs.format(m="page_id", g="target", t=_hrefs),
     "G7": "SELECT CAST(4 * n_regionkey AS BIGINT) AS u, CAST(4 * n_nationkey + 1 AS BIGINT) AS v FROM nation WHERE 4 * n_regionkey < 4 * n_nationkey + 1 UNION SELECT CAST(4 * n_nationkey + 1 AS BIGINT), CAST(4 * n_regionkey AS BIGINT) FROM nation WHERE 4 * n_regionkey > 4 * n_nationkey + 1 UNION SELECT least(4 * s_nationkey + 1, 4 * s_suppkey + 2), greatest(4 * s_nationkey + 1, 4 * s_suppkey + 2) FROM supplier UNION SELECT least(4 * c_nationkey + 1, 4 * c_custkey + 3), greatest(4 * c_nationkey + 1, 4 * c_custkey + 3) FROM customer",
-    "G8": "WITH l AS (SELECT DISTINCT doc_id, md5(trim(x)) AS h FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS x FROM documents) WHERE length(trim(x)) >= 40), k AS (SELECT h FROM l GROUP BY h HAVING count(*) <= 50), t AS (SELECT l.* FROM l JOIN k USING (h)) " + _pairs.format(m="doc_id", g="h", t="t"),
-    "G9": "WITH t AS (SELECT DISTINCT conv_id, turn FROM conversations WHERE turn < 63) SELECT a.conv_id * 64 + a.turn AS u, a.conv_id * 64 + a.turn + 1 AS v FROM t a JOIN t b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
+    "G8": _pairs.format(m="doc_id", g="h", t="(SELECT doc_id, md5(trim(x)) AS h FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS x FROM documents) WHERE length(trim(x)) >= 40)"),
+    "G9": "WITH t AS (SELECT conv_id, turn, row_number() OVER (ORDER BY conv_id, turn) AS id FROM (SELECT DISTINCT conv_id, turn FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL)) SELECT a.id AS u, b.id AS v FROM t a JOIN t b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
 }
 for _g in ("G1", "G2"):
     SQL[f"{_g}a"] = SQL[_g].replace(" WHERE year(o_orderdate) = 1998", "")

@@ -12,6 +12,7 @@ from motif_blocks.operators import blocks, budget, engine, growth, held, large_d
 from motif_blocks.plans.pattern import parse
 from motif_blocks.plans.plan import prepare
 from motif_blocks.plans.symmetry import automorphisms
+from motif_blocks.sources import graphs
 
 K5 = list(itertools.combinations(range(5), 2))
 K33 = [(a, b) for a in range(3) for b in range(3, 6)]
@@ -205,3 +206,9 @@ def test_walk_over_slices(spark, name, total, mode, merge):
     if name == "triangle":
         rows = w.schedule().collect()
         assert {r.level for r in rows} == {1, 2} and all(r.candidates <= 9 for r in rows)
+
+
+def test_pairs_of_common_groups(spark):
+    rows = [("hot", k) for k in range(60)] + [("hot", 7), ("hot", None), (None, 1), (None, 2), ("pair", 3), ("pair", 4), ("one", 5)]
+    got = graphs.pairs_in_groups(spark.createDataFrame(rows, "g string, m long"), ["g"], "m").collect()
+    assert Counter(map(tuple, got)) == Counter([*itertools.combinations(range(60), 2), (3, 4)])
