@@ -597,7 +597,7 @@ add("failures_G1", failures, f"SELECT engine, pattern, CAST(coalesce(min(step) F
 
 
 def estimate_errors(q: str, g: str):
-    """Estimate and actual rows of the last step of both strategies, their ratio and the larger of the ratio and its inverse."""
+    """Estimate and actual rows of the last step of both strategies, their ratio and the larger of the ratio and its inverse; null where one is zero."""
 
     def run(spark: SparkSession, d: str) -> DataFrame:
         pairs = []
@@ -606,12 +606,12 @@ def estimate_errors(q: str, g: str):
             act = partials(name, q, g)(spark, d).agg(F.sum("rows").alias("actual"))
             pairs.append(est.crossJoin(act).select(F.lit(name).alias("engine"), "estimate", "actual"))
         both = reduce(DataFrame.unionByName, pairs)
-        ratio = F.col("estimate") / F.col("actual")
-        return both.withColumns({"ratio": F.round(ratio, 4), "q_error": F.round(F.greatest(ratio, 1 / ratio), 4)})
+        ratio, inverse = F.try_divide("estimate", "actual"), F.try_divide("actual", "estimate")
+        return both.withColumns({"ratio": F.round(ratio, 4), "q_error": F.round(F.when(ratio.isNotNull() & inverse.isNotNull(), F.greatest(ratio, inverse)), 4)})
 
     return run
 
 
 for _q, _g in (("q1", "G1"), ("q4", "G1"), ("q1", "G3"), ("q4", "G3")):
     _rows = [f"SELECT '{n}' AS engine, (SELECT arg_max(rows, step) FROM ({estimates_sql(_q, _g)}) WHERE model = '{m}') AS estimate, (SELECT CAST(sum(rows) AS BIGINT) FROM ({partials_sql(n, _q, _g)})) AS actual" for n, m in (("bfs", "expansion"), ("wedge", "uniform"))]
-    add(f"estimate_error_{_q}_{_g}", estimate_errors(_q, _g), f"SELECT engine, estimate, actual, round(estimate / actual, 4) AS ratio, round(greatest(estimate / actual, actual / estimate), 4) AS q_error FROM ({' UNION ALL '.join(_rows)})")
+    add(f"estimate_error_{_q}_{_g}", estimate_errors(_q, _g), f"SELECT engine, estimate, actual, round(estimate / nullif(actual, 0), 4) AS ratio, CASE WHEN estimate > 0 AND actual > 0 THEN round(greatest(estimate / actual, actual / estimate), 4) END AS q_error FROM ({' UNION ALL '.join(_rows)})")
