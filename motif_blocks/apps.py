@@ -42,7 +42,7 @@ def clustering_local(edges: DataFrame) -> DataFrame:
 def clustering_global(edges: DataFrame) -> DataFrame:
     """One row: triangles, cherries, transitivity (three triangles a closed cherry), average of the local coefficients."""
     return clustering_local(edges).agg(
-        (F.sum("n") / 3).cast("long").alias("triangles"), F.sum(F.col("deg") * (F.col("deg") - 1) / 2).cast("long").alias("cherries"),
+        engine.whole(F.sum("n"), 3).alias("triangles"), F.sum(engine.whole(F.col("deg") * (F.col("deg") - 1), 2)).alias("cherries"),
         F.round(F.sum("n") / F.sum(F.col("deg") * (F.col("deg") - 1) / 2), 6).alias("transitivity"), F.round(F.avg("coefficient"), 4).alias("average"),
     )
 

@@ -15,7 +15,7 @@ from .plans.symmetry import automorphisms
 def moments(edges: DataFrame, top: int = 4) -> DataFrame:
     """One row: n, m, s1..s<top> = sums of powers of degrees."""
     powers = [F.sum(F.expr("*".join(["cast(deg as decimal(38,0))"] * j))).cast("double").alias(f"s{j}") for j in range(1, top + 1)]
-    return degrees(edges).agg(F.count(F.lit(1)).alias("n"), (F.sum("deg") / 2).cast("long").alias("m"), *powers)
+    return degrees(edges).agg(F.count(F.lit(1)).alias("n"), F.call_function("div", F.sum("deg"), F.lit(2).cast("long")).alias("m"), *powers)
 
 
 def expansion(mom: dict, p: Pattern) -> list[float]:

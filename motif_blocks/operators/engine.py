@@ -111,6 +111,11 @@ def complete(plan: MatchPlan, df: DataFrame, store: Store) -> DataFrame:
     return df.select(*(c for c in df.columns if c[0] not in "kc"), *(f"k{v}" for v in plan.pattern.vertices))
 
 
+def whole(a: Column, by: int) -> Column:
+    """Integer division: counts go past 2^53, where doubles skip numbers."""
+    return F.call_function("div", a, F.lit(by).cast("long"))
+
+
 def completions(plan: MatchPlan, df: DataFrame, store: Store) -> DataFrame:
     """Adds n, the number of completions of each core match, without unfolding more than is needed.
 
@@ -126,9 +131,8 @@ def completions(plan: MatchPlan, df: DataFrame, store: Store) -> DataFrame:
     alike = len({(plan.pattern.neighbours[u], frozenset((c, (c, u) in plan.precedences, (u, c) in plan.precedences) for c in plan.core)) for u in out}) == 1
     if len(out) > 1 and ordered and alike:
         n, t = size(f"c{out[0]}"), len(out)
-        ways = reduce(lambda a, i: a * (n - i), range(t), F.lit(1).cast("long"))
-        fact = reduce(lambda a, b: a * b, range(1, t + 1))
-        return df.withColumn("n", (ways / fact).cast("long")).drop(*(f"c{u}" for u in out))
+        ways = reduce(lambda a, i: whole(a * (n - i), i + 1), range(t), F.lit(1).cast("long"))
+        return df.withColumn("n", ways).drop(*(f"c{u}" for u in out))
     if len(out) == 2 and not {(out[0], out[1]), (out[1], out[0])} & plan.precedences:
         a, b = (f"c{u}" for u in out)
         return df.withColumn("n", size(a) * size(b) - size(F.array_intersect(a, b))).drop(a, b)
@@ -157,7 +161,7 @@ def square_count(store: Store) -> DataFrame:
     is below the last vertex, so that the wedges are at most the edges times the square root of their number, and no list is held.
     """
     far = store.up.select(F.col("s").alias("m"), F.col("d").alias("top")).join(store.arcs.toDF("m", "end"), "m").filter("end < top")
-    return far.groupBy("top", "end").agg(F.count(F.lit(1)).alias("t")).filter("t > 1").select((F.col("t") * (F.col("t") - 1) / 2).cast("long").alias("n"))
+    return far.groupBy("top", "end").agg(F.count(F.lit(1)).alias("t")).filter("t > 1").select(whole(F.col("t") * (F.col("t") - 1), 2).alias("n"))
 
 
 def _is_square(plan: MatchPlan) -> bool:

@@ -1,6 +1,7 @@
 """Enumeration against plain search on tiny graphs, and the invariants of slices, blocks and budgets."""
 
 import itertools
+import math
 import random
 from collections import Counter
 
@@ -212,3 +213,9 @@ def test_pairs_of_common_groups(spark):
     rows = [("hot", k) for k in range(60)] + [("hot", 7), ("hot", None), (None, 1), (None, 2), ("pair", 3), ("pair", 4), ("one", 5)]
     got = graphs.pairs_in_groups(spark.createDataFrame(rows, "g string, m long"), ["g"], "m").collect()
     assert Counter(map(tuple, got)) == Counter([*itertools.combinations(range(60), 2), (3, 4)])
+
+
+def test_counts_past_what_doubles_hold(spark):
+    leaves = 399_983
+    star = order.store(spark.range(1, leaves + 1).selectExpr("0L AS u", "id AS v"))
+    assert engine.count(prepare("star4"), star).first()[0] == math.comb(leaves, 3)
