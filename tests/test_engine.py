@@ -219,3 +219,11 @@ def test_counts_past_what_doubles_hold(spark):
     leaves = 399_983
     star = order.store(spark.range(1, leaves + 1).selectExpr("0L AS u", "id AS v"))
     assert engine.count(prepare("star4"), star).first()[0] == math.comb(leaves, 3)
+
+
+def test_block_order_across_ranges(spark):
+    """The last record before a border counts, not the largest block of its range; nor the smallest after it."""
+    n = 1 << 16
+    rows = [(1010, n - 6, 0), (10, n - 1, 0), (11, n, 0), (1012, n + 4, 0), (12, n + 5, 0), (2000, 2 * n - 1, 1), (13, 2 * n, 0), (3, 2 * n + 1, 0)]
+    got = blocks.check_monotone(spark.createDataFrame(rows, "block long, vid long, piece int")).collect()
+    assert {(r.vid, r.block) for r in got} == {(n - 1, 10), (n + 5, 12), (2 * n, 13), (2 * n + 1, 3)} and len(got) == 4
