@@ -9,7 +9,7 @@ import pytest
 
 from motif_blocks import apps, estimate, measures
 from motif_blocks.baselines import joins, searches
-from motif_blocks.operators import blocks, budget, engine, growth, held, large_degree, order, slices, walk
+from motif_blocks.operators import blocks, budget, cells, engine, growth, held, large_degree, order, slices, walk
 from motif_blocks.plans.pattern import parse
 from motif_blocks.plans.plan import prepare
 from motif_blocks.plans.symmetry import automorphisms
@@ -227,3 +227,27 @@ def test_block_order_across_ranges(spark):
     rows = [(1010, n - 6, 0), (10, n - 1, 0), (11, n, 0), (1012, n + 4, 0), (12, n + 5, 0), (2000, 2 * n - 1, 1), (13, 2 * n, 0), (3, 2 * n + 1, 0)]
     got = blocks.check_monotone(spark.createDataFrame(rows, "block long, vid long, piece int")).collect()
     assert {(r.vid, r.block) for r in got} == {(n - 1, 10), (n + 5, 12), (2 * n, 13), (2 * n + 1, 3)} and len(got) == 4
+
+
+@pytest.mark.parametrize("held,share", [(1 << 24, None), (7, 1), (20, 3)])
+def test_triangles_in_cells(spark, monkeypatch, held, share):
+    """Cells give each triangle once, with lists of both lengths, and a list goes to no part twice."""
+    edges = rand(30, 200, 5)
+    st = order.store(frame(spark, edges))
+    monkeypatch.setattr(cells, "LONG", 6)
+    want = sorted(map(tuple, engine.keyed(prepare("triangle"), st).collect()))
+    got = sorted(map(tuple, cells.triangles(st, True, held, share).collect()))
+    assert got == want and cells.triangles(st, False, held, share).agg({"n": "sum"}).first()[0] == len(want) > 100
+    rows = cells._dealt(st, held, share)
+    assert rows.filter("passing").groupBy("cell", "v").count().filter("count > 1").count() == 0
+
+
+def test_large_store_takes_cells(spark, monkeypatch):
+    monkeypatch.setattr(order, "MANY", 10)
+    big, none = order.store(frame(spark, K5), once=True), order.store(frame(spark, [(1, 2)]), once=True)
+    assert big.large and not none.large and none.up.count() == 1
+    assert engine.count(prepare("triangle"), big).first().n == 10 == engine.match(prepare("triangle"), big).distinct().count()
+    assert {tuple(sorted(r)) for r in engine.match(prepare("triangle"), big).collect()} == set(itertools.combinations(range(5), 3))
+    assert not any("Join" in line for line in engine.count(prepare("triangle"), big)._jdf.queryExecution().executedPlan().toString().splitlines())
+    assert engine.count(prepare("triangle"), order.Store(none.up, True)).first().n == 0
+    assert cells.count_triangles(order.Store(none.up.filter("s < 0"), True)).first().n == 0
