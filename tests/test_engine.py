@@ -251,3 +251,16 @@ def test_large_store_takes_cells(spark, monkeypatch):
     assert not any("Join" in line for line in engine.count(prepare("triangle"), big)._jdf.queryExecution().executedPlan().toString().splitlines())
     assert engine.count(prepare("triangle"), order.Store(none.up, True)).first().n == 0
     assert cells.count_triangles(order.Store(none.up.filter("s < 0"), True)).first().n == 0
+
+
+@pytest.mark.parametrize("block", [None, 4])
+def test_similar_vectors_once(spark, tmp_path, block):
+    """Repeated rows and any blocks give each pair once, without a shuffle of pairs."""
+    ids, r = [*range(20), 3, 7, 7], random.Random(1)
+    vecs = {k: [r.gauss(0, 1) for _ in range(4)] for k in range(20)}
+    spark.createDataFrame([(k, vecs[k]) for k in ids] + [(None, [1.0] * 4), (99, None)], "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    cos = lambda x, y: sum(a * b for a, b in zip(x, y, strict=True)) / math.sqrt(sum(a * a for a in x) * sum(b * b for b in y))
+    df = graphs.vector_similar(spark, str(tmp_path), block=block)
+    want = sorted((a, b) for a, b in itertools.combinations(range(20), 2) if cos(vecs[a], vecs[b]) >= 0.25)
+    assert sorted(map(tuple, df.collect())) == want and len(want) > 20
+    assert "HashAggregate" not in df._jdf.queryExecution().executedPlan().toString()
