@@ -85,6 +85,17 @@ def test_classes(spark, copied):
         assert all(k & (1 << twins.SIZE_BITS) - 1 == sum(rep == r for r, _ in members) for k, rep in keys.items())
 
 
+@pytest.mark.parametrize(("name", "met"), [("square", [1]), ("triangle", []), ("house", [])])
+def test_lists_meet_once(spark, copied, name, met):
+    """Rows that lists are joined to: the two ends of squares only, once for each shape class."""
+    st, (plan, _) = workloads.copies(spark, copied, "G3"), twins.inner(prepare(name))
+    df, left = engine.combined(plan, st)
+    ends = [f"k{v}" for v in plan.core if v not in met]
+    assert left == met and sorted(df.columns) == sorted([*ends, "n"])
+    if met:
+        assert df.count() <= len(plan.classes) * df.select(*ends).distinct().count()
+
+
 @pytest.mark.parametrize("name", ["square", "house", "tailed", "cycle5"])
 def test_rows_of_classes(spark, name):
     """Groups of two, from none to three copies of a member; rows of classes stand for the rows of the plain graph."""
