@@ -1,14 +1,16 @@
 """Graphs of classes: the same results as SQL over tables with copies, and whole jobs whose rows would fill any disk."""
 
 import math
+import random
 
 import duckdb
 import pytest
 
 import __spark_entry__ as entry
 from motif_blocks import workloads
-from motif_blocks.baselines.partials import free_of_order
+from motif_blocks.baselines.partials import free_of_order, step_rows
 from motif_blocks.operators import engine, order, twins
+from motif_blocks.plans import symmetry
 from motif_blocks.plans.pattern import parse
 from motif_blocks.plans.plan import prepare
 from motif_blocks.sources import graphs
@@ -45,6 +47,19 @@ def test_steps_and_engines_of_a_complete_graph(spark, alike):
     assert not entry.queries()["set_except_engines"](spark, alike).count()
 
 
+def test_tailed_step_is_counted(spark, alike):
+    """The second step of the wedge join of 4-cliques, which the order of single users decides."""
+    step = [1, 2, 3, 4], [(1, 2), (1, 3), (2, 3), (2, 4)], symmetry.precedences(parse("clique4"))
+    assert step_rows(workloads.copies(spark, alike, "G3"), *step).first().rows == math.comb(N, 4)
+    r = random.Random(3)
+    sets = [tuple(r.sample(range(6), r.choice((1, 2, 2)))) for _ in range(7)]
+    own = {u: r.choice(sets) for u in r.sample(range(1, 1000), 29)}  # in classes of one degree ids decide, and they are mixed
+    adj = {u: {v for v in own if v != u and set(own[u]) & set(own[v])} for u in own}
+    at = {u: (len(adj[u]), u) for u in own}
+    want = sum(at[a] < at[b] < at[c] < at[d] for b in own for c in adj[b] for a in adj[b] & adj[c] for d in adj[b])
+    assert step_rows(twins.store(spark.createDataFrame([(u, g) for u, gs in own.items() for g in gs], "m long, g long"), "g", "m", 1.0), *step).first().rows == want > 0
+
+
 def test_past_long(spark):
     """A count that no long holds is a decimal."""
     n = 20000
