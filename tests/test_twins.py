@@ -9,10 +9,11 @@ import pytest
 import __spark_entry__ as entry
 from motif_blocks import workloads
 from motif_blocks.baselines.partials import free_of_order, step_rows
-from motif_blocks.operators import engine, order, twins
+from motif_blocks.operators import budget, engine, order, twins, walk, walk_classes
 from motif_blocks.plans import symmetry
 from motif_blocks.plans.pattern import parse
 from motif_blocks.plans.plan import prepare
+from motif_blocks.session import exists
 from motif_blocks.sources import graphs
 
 from .test_oracles import plain
@@ -91,6 +92,54 @@ def test_same_as_sql(spark, copied, key):
     assert sorted(map(plain, got.select(cols).collect())) == sorted(map(plain, want))
 
 
+@pytest.mark.parametrize("key", ["walk_merged_q5_G3", "walk_nomerge_q5_G3"])
+def test_walk_counts(spark, alike, copied, key):
+    """Houses are counted slice by slice, by classes, and resident ones in the order of single users."""
+    assert entry.queries()[key](spark, alike).first().n == WHOLE["house"]
+    con = duckdb.connect()
+    con.execute("SET timezone = 'UTC'")
+    con.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{copied}/events.parquet/*.parquet')")
+    (want,) = con.execute(f"SELECT n, resident FROM ({entry.oracle_sql()[key]}) q").fetchall()
+    got = entry.queries()[key](spark, copied).first()
+    assert (got.n, got.resident) == want and 0 < want[1] < want[0]
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_house_walk_in_mixed_order(spark, seed):
+    """Classes of one degree, whose members are mixed in the order, in small slices."""
+    r = random.Random(seed)
+    sets = [tuple(r.sample(range(7), r.choice((1, 2, 2, 3)))) for _ in range(8)]
+    own = {u: r.choice(sets) for u in r.sample(range(1, 1000), 30)}
+    adj = {u: {v for v in own if v != u and set(own[u]) & set(own[v])} for u in own}
+    ranks = {u: i for i, u in enumerate(sorted((u for u in own if adj[u]), key=lambda u: (len(adj[u]), u)))}
+    blocks = -(-len(ranks) // 2)
+    first = budget.split(max(4, blocks * 60 // 100), 3)[0]
+    at = {u: i // 2 // first for u, i in ranks.items()}
+    n = resident = 0
+    for b in ranks:
+        for a in adj[b]:
+            for c in adj[b] - {a}:
+                if ranks[a] < ranks[b]:
+                    x, y = (adj[a] & adj[c]) - {b}, (adj[a] & adj[b]) - {c}
+                    k = len(x) * len(y) - len(x & y)
+                    n, resident = n + k, resident + k * (at[a] == at[b] == at[c])
+    st = twins.store(spark.createDataFrame([(u, g) for u, gs in own.items() for g in gs], "m long, g long"), "g", "m", 1.0)
+    run = walk_classes.HouseWalk(prepare("house"), st, 2, 60)
+    rows = run.counted().collect()
+    assert len(rows) == len(run.slices) > 1
+    assert (sum(q.n for q in rows), sum(q.resident for q in rows)) == (n, resident) and 0 < resident < n
+
+
+def test_counted_walk_makes_no_rows(spark, sf):
+    e = graphs.edges(spark, sf, "G6")
+    ranks = order.rank_vertices(e)
+    run = walk.Walk(prepare("house"), walk.write_blocks(order.relabel(e, ranks), ranks.count(), 4), 5)
+    got = {q.slice: (q.n, q.resident) for q in run.counted().collect()}
+    assert not exists(spark, run.sink)
+    rows = run.run().collect()
+    assert len(rows) == sum(n for n, _ in got.values()) and all(got[s] == (sum(q.slice == s for q in rows), sum(q.slice == s and q.resident for q in rows)) for s in got)
+
+
 def test_classes(spark, copied):
     for g in graphs.SHARED:
         st = workloads.copies(spark, copied, g)
