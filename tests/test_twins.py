@@ -140,6 +140,21 @@ def test_counted_walk_makes_no_rows(spark, sf):
     assert len(rows) == sum(n for n, _ in got.values()) and all(got[s] == (sum(q.slice == s for q in rows), sum(q.slice == s and q.resident for q in rows)) for s in got)
 
 
+@pytest.mark.parametrize("key", ["count_lists_square_G3", "walk_merged_q5_G3", "estimate_error_q4_G3"])
+def test_single_members_as_classes(spark, monkeypatch, key):
+    """A crowded graph without copies goes over classes of one."""
+    d = "/root/testdata/sf0.01"
+    monkeypatch.setattr(workloads, "PATHS", 1)
+    assert workloads.copies(spark, d, "G3") is None and workloads.crowded(spark, d, "G3") is not None
+    con = duckdb.connect()
+    con.execute("SET timezone = 'UTC'")
+    con.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{d}/events.parquet')")
+    got = entry.queries()[key](spark, d)
+    cols = sorted(got.columns)
+    want = con.execute(f"SELECT {', '.join(cols)} FROM ({entry.oracle_sql()[key]}) q").fetchall()
+    assert sorted(map(plain, got.select(cols).collect())) == sorted(map(plain, want))
+
+
 def test_classes(spark, copied):
     for g in graphs.SHARED:
         st = workloads.copies(spark, copied, g)
