@@ -155,6 +155,34 @@ def test_single_members_as_classes(spark, monkeypatch, key):
     assert sorted(map(plain, got.select(cols).collect())) == sorted(map(plain, want))
 
 
+@pytest.mark.parametrize("key", ["match_square_G3", "match_house_G3"])
+def test_matches_are_made_where_they_are_read(spark, alike, copied, key):
+    """The rows of SQL; and first rows of a complete graph, of which there are more than any disk holds."""
+    got, con = entry.queries()[key](spark, copied), duckdb.connect()
+    con.execute("SET timezone = 'UTC'")
+    con.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{copied}/events.parquet/*.parquet')")
+    cols = sorted(got.columns)
+    want = con.execute(f"SELECT {', '.join(cols)} FROM ({entry.oracle_sql()[key]}) q").fetchall()
+    assert sorted(map(plain, got.select(cols).collect())) == sorted(map(plain, want)) and want
+    rows = entry.queries()[key](spark, alike).take(5)
+    assert len(set(rows)) == 5 and all(len(set(r)) == len(r) and r.u1 < r.u2 for r in rows)
+
+
+@pytest.mark.parametrize("rows", [50, 1 << 20])
+@pytest.mark.parametrize("name", ["square", "house", "tailed", "cycle5"])
+def test_unfolded_rows(spark, name, rows, monkeypatch):
+    """The rows of the plain graph, with members of classes of one degree mixed in the order: in small batches, and by joins."""
+    monkeypatch.setattr(twins, "ROWS", rows)
+    r = random.Random(5)
+    sets = [tuple(r.sample(range(6), r.choice((1, 2, 2)))) for _ in range(7)]
+    held = spark.createDataFrame([(u, g) for u in r.sample(range(1, 1000), 16) for g in r.choice(sets)], "m long, g long")
+    st, flat, plan = twins.store(held, "g", "m", 1.0), order.store(graphs.pairs_in_groups(held, ["g"], "m").distinct()), prepare(name)
+    core = engine.core_matches(plan, st)
+    assert core.count() == core.distinct().count()
+    want = sorted(engine.match(plan, flat).collect())
+    assert sorted(engine.match(plan, st).collect()) == want and want
+
+
 def test_classes(spark, copied):
     for g in graphs.SHARED:
         st = workloads.copies(spark, copied, g)
