@@ -110,3 +110,7 @@ def test_approxcover_of_a_crowd(spark, crowd, everywhere):
 def test_sparse_graphs_stay_as_they_are(spark, held):
     df = spark.createDataFrame(held, "g long, m long")
     assert dense.store(df, "g", "m") is None and dense.store(df, "g", "m", most=10, pairs=1) is None
+
+
+def test_lists_of_a_crowd(spark, crowd, everywhere):
+    assert same_as_sql(spark, crowd, "count_lists_square_G3")
