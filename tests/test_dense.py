@@ -114,3 +114,7 @@ def test_sparse_graphs_stay_as_they_are(spark, held):
 
 def test_lists_of_a_crowd(spark, crowd, everywhere):
     assert same_as_sql(spark, crowd, "count_lists_square_G3")
+
+
+def test_steps_of_a_crowd(spark, crowd, everywhere):
+    assert same_as_sql(spark, crowd, "estimate_error_q4_G3")
