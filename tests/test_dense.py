@@ -118,3 +118,12 @@ def test_lists_of_a_crowd(spark, crowd, everywhere):
 
 def test_steps_of_a_crowd(spark, crowd, everywhere):
     assert same_as_sql(spark, crowd, "estimate_error_q4_G3")
+
+
+def test_kernel_of_a_crowd(spark, crowd, everywhere):
+    assert same_as_sql(spark, crowd, "kernel_G3_G6")
+
+
+@pytest.mark.parametrize("name", ["cherry", "path4", "star4", "tailed", "chordal", "clique4"])
+def test_small_patterns_in_small_strips(small, edges, name):
+    assert engine.count(prepare(name), small).first().n == engine.count(prepare(name), order.store(edges, once=True)).first().n > 0
