@@ -10,7 +10,7 @@ import pytest
 
 import __spark_entry__ as entry
 from motif_blocks import workloads
-from motif_blocks.operators import dense, engine, order
+from motif_blocks.operators import dense, engine, order, twins, walk_classes
 from motif_blocks.plans.plan import prepare
 
 from .test_oracles import plain
@@ -127,3 +127,16 @@ def test_kernel_of_a_crowd(spark, crowd, everywhere):
 @pytest.mark.parametrize("name", ["cherry", "path4", "star4", "tailed", "chordal", "clique4"])
 def test_small_patterns_in_small_strips(small, edges, name):
     assert engine.count(prepare(name), small).first().n == engine.count(prepare(name), order.store(edges, once=True)).first().n > 0
+
+
+@pytest.mark.parametrize("key", ["walk_merged_q5_G3", "walk_nomerge_q5_G3"])
+def test_walk_of_a_crowd(spark, crowd, everywhere, key):
+    assert same_as_sql(spark, crowd, key)
+
+
+def test_walk_in_small_strips(spark, small, held):
+    """Slices as those of the walk over classes."""
+    classes = walk_classes.HouseWalk(prepare("house"), twins.store(spark.createDataFrame(held, "g long, m long"), "g", "m", 1.0), 8, 40)
+    run = dense.HouseWalk(prepare("house"), small, 8, 40)
+    want = sorted((r.slice, r.n, r.resident) for r in classes.counted().collect())
+    assert sorted((r.slice, r.n, r.resident) for r in run.counted().collect()) == want and len(want) == len(run.slices) > 2 and sum(r[2] for r in want)
