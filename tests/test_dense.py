@@ -140,3 +140,7 @@ def test_walk_in_small_strips(spark, small, held):
     run = dense.HouseWalk(prepare("house"), small, 8, 40)
     want = sorted((r.slice, r.n, r.resident) for r in classes.counted().collect())
     assert sorted((r.slice, r.n, r.resident) for r in run.counted().collect()) == want and len(want) == len(run.slices) > 2 and sum(r[2] for r in want)
+
+
+def test_triangles_of_a_crowd(spark, crowd, everywhere):
+    assert same_as_sql(spark, crowd, "count_triangle_G3")
